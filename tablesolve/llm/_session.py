@@ -10,8 +10,8 @@ from pyspark.sql import DataFrame, SparkSession
 BROADCAST_ROWS = 200_000
 
 
-def cut(df: DataFrame, spark: SparkSession) -> DataFrame:
-    """The same rows, written to the shared checkpoint folder; a later failure restarts from there.
+def shared_folder(spark: SparkSession) -> str:
+    """The session's checkpoint folder, which all executors share.
 
     A folder of this machine is used only where none is set and Spark runs in this one process.
     """
@@ -23,6 +23,12 @@ def cut(df: DataFrame, spark: SparkSession) -> DataFrame:
                 raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
             shared = tempfile.mkdtemp(prefix="checkpoint-")
         context.setCheckpointDir(shared)
+    return context.getCheckpointDir()
+
+
+def cut(df: DataFrame, spark: SparkSession) -> DataFrame:
+    """The same rows, written to the shared folder; a later failure restarts from there."""
+    shared_folder(spark)
     return df.checkpoint(eager=True)
 
 

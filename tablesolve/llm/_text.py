@@ -59,7 +59,12 @@ def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
 
 
 def text_bytes(column: pa.Array | pa.ChunkedArray) -> tuple[np.ndarray, np.ndarray]:
-    """The UTF-8 bytes of a text column and the len + 1 offsets of its rows; null is empty."""
+    """The UTF-8 bytes of a text column and the len + 1 offsets of its rows; null is empty.
+
+    Bytes with their offsets are also taken as they are.
+    """
+    if isinstance(column, tuple):
+        return column
     if isinstance(column, pa.ChunkedArray):
         column = column.combine_chunks()
     if isinstance(column, pa.ChunkedArray):

@@ -7,13 +7,17 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tablesolve.llm import bpe, decontaminate, exact_dedup, language_id, url_filter
+from tablesolve.llm import bpe, decontaminate, exact_dedup, language_id, ngram_join, substring_dedup, url_filter
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op3_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substring_dedup.remove_repeats(_table(spark, sf_dir, "documents"), spark)
+
+
 def op4_bpe_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.round_trip(_table(spark, sf_dir, "documents"), bpe.vocabulary_path())
 
@@ -37,8 +41,12 @@ def op9_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.exact_groups(_table(spark, sf_dir, "documents"), spark)
 
 
+def op10_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ngram_join.jaccard_components(_table(spark, sf_dir, "documents"), spark, 4, 85, 100)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    own = [op4_bpe_tree, op5_decontaminate, op6_language_id, op8_url_filter, op9_exact_dedup]
+    own = [op3_substring_dedup, op4_bpe_tree, op5_decontaminate, op6_language_id, op8_url_filter, op9_exact_dedup, op10_ngram_join]
     return {f.__name__: f for f in own}
 
 
