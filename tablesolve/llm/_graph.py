@@ -1,12 +1,17 @@
-"""Connected components of an edge table, by contraction on executors."""
+"""Connected components of an edge table, and of rows that meet in buckets, on executors."""
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from tablesolve.llm._session import cut
 
+#: Rounds with the best connected member as pivot before what is left is compared in full.
+ROUNDS = 3
+
 
 def components(edges: DataFrame, spark: SparkSession) -> DataFrame:
     """id and label (the smallest id of its component) for every vertex of the edges (a, b).
@@ -33,3 +38,56 @@ def components(edges: DataFrame, spark: SparkSession) -> DataFrame:
 def _follow(labels: DataFrame, point: DataFrame) -> DataFrame:
     out = labels.join(point.withColumnRenamed("id", "label"), "label", "left")
     return out.select("id", F.coalesce("top", "label").alias("label"))
+
+
+def resolve(member: DataFrame, edges: DataFrame, tried: DataFrame | None, verify: Callable[[DataFrame], DataFrame], spark: SparkSession, carry: list[str] | None = None) -> DataFrame:
+    """Labels of the components of all links between members of a bucket.
+
+    member: key, id and columns to carry for each row of a bucket; edges: links that are known;
+    tried: pairs that were compared. Buckets with more than one component are compared with their
+    best connected member, a few times, and then in full, but for pairs of one component.
+    verify gets distinct pairs a < b with the carried columns as a_x and b_x.
+    """
+    carry = carry or []
+    if edges.isEmpty():
+        labels = member.select("id", F.col("id").alias("label")).limit(0)
+    else:
+        labels = components(edges, spark)
+    for k in range(ROUNDS + 1):
+        more = cut(_open_pairs(member, labels, edges, tried, carry, k == ROUNDS), spark)
+        if more.isEmpty():
+            continue
+        tried = more.select("a", "b") if tried is None else tried.union(more.select("a", "b"))
+        found = verify(more)
+        if not found.isEmpty():
+            edges = edges.union(found)
+            labels = components(edges, spark)
+    return labels
+
+
+def bucket_components(member: DataFrame, verify: Callable[[DataFrame], DataFrame], spark: SparkSession, carry: list[str]) -> DataFrame:
+    """Labels where nothing was compared yet: each bucket begins with its smallest member as pivot."""
+    none = member.select(F.col("id").alias("a"), F.col("id").alias("b")).limit(0)
+    return resolve(member, cut(none, spark), None, verify, spark, carry)
+
+
+def _open_pairs(member: DataFrame, labels: DataFrame, edges: DataFrame, tried: DataFrame | None, carry: list[str], whole: bool) -> DataFrame:
+    """Pairs that share a key, lie in different components and were not compared."""
+    named = member.join(labels, "id", "left").withColumn("label", F.coalesce("label", "id"))
+    split = named.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).filter("lo <> hi").select("key")
+    named = named.join(split, "key")
+    if whole:
+        left, right = named, named
+        fits = (F.col("a_label") != F.col("b_label")) & (F.col("a") < F.col("b"))
+    else:
+        degree = edges.union(edges.select("b", "a")).groupBy(F.col("a").alias("id")).agg(F.count(F.lit(1)).alias("degree"))
+        ranked = named.join(degree, "id", "left").withColumn("degree", -F.coalesce("degree", F.lit(0)))
+        pivot = ranked.groupBy("key").agg(F.min(F.struct("degree", "id", "label", *carry)).alias("top")).select("key", "top.id", "top.label", *(f"top.{c}" for c in carry))
+        left, right = pivot, named
+        fits = F.col("a_label") != F.col("b_label")
+    sides = [t.select("key", F.col("id").alias(c), F.col("label").alias(f"{c}_label"), *(F.col(x).alias(f"{c}_{x}") for x in carry)) for t, c in ((left, "a"), (right, "b"))]
+    pairs = sides[0].join(sides[1], "key").filter(fits)
+    turn = F.col("a") < F.col("b")
+    ends = [F.when(turn, F.col(f"{x}{s}")).otherwise(F.col(f"{y}{s}")).alias(f"{x}{s}") for x, y in ("ab", "ba") for s in ("", *(f"_{c}" for c in carry))]
+    pairs = pairs.select(*ends).dropDuplicates(["a", "b"])
+    return pairs if tried is None else pairs.join(tried, ["a", "b"], "left_anti")
