@@ -87,7 +87,10 @@ class Words:
 
     def __init__(self, column, kind: str = "white", lower: bool = False):
         self.data, self.at = text_bytes(column)
-        inside = (_white() if kind == "white" else _alnum())[self.data]
+        table = _white() if kind == "white" else _alnum()
+        if kind == "letters":
+            table[0x30:0x3A] = False
+        inside = table[self.data]
         if lower:
             self.data = _lower()[self.data]
         edge = np.zeros(len(self.data) + 1, dtype=bool)

@@ -21,14 +21,12 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tablesolve.llm._graph import components
+from tablesolve.llm._graph import resolve
 from tablesolve.llm._session import cut, partitions
 from tablesolve.llm._text import Words, mix, slices
 
 #: Members up to which all pairs of a signature are compared at once.
 SMALL = 4
-#: Rounds with the best connected member as pivot before what is left is compared in full.
-ROUNDS = 3
 _DOC, _SAME, _PAIR, _MEMBER = 0, 1, 2, 3
 _ROWS = "kind int, key long, a long, b long"
 
@@ -267,44 +265,13 @@ def jaccard_components(docs: DataFrame, spark: SparkSession, n: int = 5, num: in
     rows = cut(signed.repartition(parts, "lot").select("shard", "blob").mapInArrow(_match(), _ROWS), spark)
     edges = rows.filter(f"kind = {_SAME}").select("a", "b")
     tried = cut(rows.filter(f"kind = {_PAIR}").select("a", "b").distinct(), spark)
-    edges = edges.union(_verify(tried, docs, spark, n, num, den))
-    labels = components(edges, spark)
-    member = rows.filter(f"kind = {_MEMBER}").select("key", F.col("a").alias("id"))
-    if not member.isEmpty():
-        member = cut(member.distinct(), spark)
-        for k in range(ROUNDS + 1):
-            more = cut(_open_pairs(member, labels, edges, tried, whole=k == ROUNDS), spark)
-            if more.isEmpty():
-                if k < ROUNDS:
-                    continue
-                break
-            tried = tried.union(more)
-            found = _verify(more, docs, spark, n, num, den)
-            if not found.isEmpty():
-                edges = edges.union(found)
-                labels = components(edges, spark)
+    edges = cut(edges.union(_verify(tried, docs, spark, n, num, den)), spark)
+    member = rows.filter(f"kind = {_MEMBER}").select("key", F.col("a").alias("id")).distinct()
+    labels = resolve(cut(member, spark), edges, tried, lambda pairs: _verify(pairs, docs, spark, n, num, den), spark)
     out = rows.filter(f"kind = {_DOC}").select(F.col("a").alias("doc_id"), F.col("b").alias("n_shingles"))
     return out.join(labels.withColumnRenamed("id", "doc_id"), "doc_id", "left").select("doc_id", "n_shingles", F.coalesce("label", "doc_id").alias("component_id"))
 
 
-def _open_pairs(member: DataFrame, labels: DataFrame, edges: DataFrame, tried: DataFrame, whole: bool) -> DataFrame:
-    """Pairs that share a key, lie in different components and were not compared: with the key's
-    best connected member only, or all of them."""
-    named = member.join(labels, "id", "left").select("key", "id", F.coalesce("label", "id").alias("label"))
-    split = named.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).filter("lo <> hi").select("key")
-    named = named.join(split, "key")
-    if whole:
-        other = named.select("key", F.col("id").alias("b"), F.col("label").alias("other"))
-        pairs = named.withColumnRenamed("id", "a").join(other, "key").filter("label <> other and a < b")
-    else:
-        degree = edges.union(edges.select("b", "a")).groupBy(F.col("a").alias("id")).agg(F.count(F.lit(1)).alias("degree"))
-        ranked = named.join(degree, "id", "left").withColumn("rank", F.struct(F.coalesce("degree", F.lit(0)).alias("degree"), (-F.col("id")).alias("id"), "label"))
-        pivot = ranked.groupBy("key").agg(F.max("rank").alias("top")).select("key", (-F.col("top.id")).alias("a"), F.col("top.label").alias("other"))
-        pairs = named.withColumnRenamed("id", "b").join(pivot, "key").filter("label <> other")
-    pairs = pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-    return pairs.join(tried, ["a", "b"], "left_anti")
-
-
 def brute_force(docs: list[tuple], n: int, num: int, den: int) -> list[tuple]:
     """The same by comparing all pairs, for tests."""
     import re

@@ -7,13 +7,21 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tablesolve.llm import bpe, decontaminate, exact_dedup, language_id, ngram_join, substring_dedup, url_filter
+from tablesolve.llm import bpe, decontaminate, exact_dedup, language_id, line_dedup, ngram_join, pii, secret_scan, substring_dedup, url_filter
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op1_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secret_scan.scan_secrets(_table(spark, sf_dir, "documents"), spark)
+
+
+def op2_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.report(pii.scan(_table(spark, sf_dir, "documents"), spark))
+
+
 def op3_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return substring_dedup.remove_repeats(_table(spark, sf_dir, "documents"), spark)
 
@@ -32,6 +40,10 @@ def op6_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", language_id.held_out(F.col("doc_id")).alias("held_out"), "lang_pred", "score", "ambiguous")
 
 
+def op7_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_dedup.line_classes(_table(spark, sf_dir, "documents"), spark)
+
+
 def op8_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     pages = _table(spark, sf_dir, "pages").select("page_id", "url")
     return url_filter.filter_urls(pages, url_filter.listed_urls(pages, url_filter.LISTED_LABELS), spark, url_filter.RULES)
@@ -46,7 +58,7 @@ def op10_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    own = [op3_substring_dedup, op4_bpe_tree, op5_decontaminate, op6_language_id, op8_url_filter, op9_exact_dedup, op10_ngram_join]
+    own = [op1_secret_scan, op2_pii, op3_substring_dedup, op4_bpe_tree, op5_decontaminate, op6_language_id, op7_line_dedup, op8_url_filter, op9_exact_dedup, op10_ngram_join]
     return {f.__name__: f for f in own}
 
 
