@@ -154,10 +154,16 @@ def take_ranges(data: np.ndarray, start: np.ndarray, stop: np.ndarray) -> tuple[
     size = stop - start
     at = np.zeros(len(size) + 1, np.int64)
     np.cumsum(size, out=at[1:])
-    if not len(size) or not at[-1]:
-        return np.zeros(0, np.uint8), at
-    view = pa.LargeListViewArray.from_arrays(pa.array(start.astype(np.int64)), pa.array(size.astype(np.int64)), pa.array(data))
-    return view.flatten().to_numpy(zero_copy_only=False), at
+    out = np.empty(at[-1], np.uint8)
+    i = 0
+    while i < len(size):  # bytes of a block at a time, so that their places need little memory
+        j = max(i + 1, int(np.searchsorted(at, at[i] + _BLOCK, side="right")) - 1)
+        if j == i + 1:
+            out[at[i] : at[j]] = data[start[i] : stop[i]]
+        else:
+            out[at[i] : at[j]] = data[np.arange(at[j] - at[i]) + np.repeat(start[i:j] - at[i:j] + at[i], size[i:j])]
+        i = j
+    return out, at
 
 
 def binary_column(data: np.ndarray, at: np.ndarray, kind: pa.DataType | None = None) -> pa.Array:

@@ -1,8 +1,8 @@
 """BPE encoding and decoding with tree concatenation for long unsplit text.
 
-Texts of ordinary length go to the tokenizers library as they are. A long text is split
-where the library itself would split it; a single stretch that it would not split is cut
-into leaves, the leaves are encoded in parallel, and neighbours are joined in a tree: a
+White space always splits, so each distinct word of a slice is encoded once. A long word is
+split where the library itself would split it; a single stretch that it would not split is
+cut into leaves, the leaves are encoded in parallel, and neighbours are joined in a tree: a
 window around each join is encoded again, and grows until it shares a token with either
 side. Every pair of neighbouring tokens of the joined sequence then stands side by side
 in some encoding made by the library, which makes the sequence the encoding of the whole.
@@ -18,17 +18,19 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from tablesolve.llm._text import slices
+from tablesolve.llm._fm import expand
+from tablesolve.llm._text import Words, slices, take_ranges
 
-#: Characters of a text from which it is encoded in parts, and of a part.
-LONG = 1 << 16
+#: Characters of a word from which it is encoded in parts, and of a part.
 LEAF = 1 << 12
+#: Words whose ids a worker keeps from slice to slice.
+KEPT = 1 << 19
 #: Characters on either side of a join in the first window.
 WINDOW = 32
 
 
 class TreeEncoder:
-    def __init__(self, path: str, long: int = LONG, leaf: int = LEAF, window: int = WINDOW):
+    def __init__(self, path: str, leaf: int = LEAF, window: int = WINDOW):
         from tokenizers import Tokenizer, normalizers
 
         self.whole = Tokenizer.from_file(path)
@@ -42,17 +44,55 @@ class TreeEncoder:
         added = [(t.content, i) for i, t in self.whole.get_added_tokens_decoder().items()]
         self.special = dict(added)
         self.marks = re.compile("|".join(re.escape(x) for x, _ in sorted(added, key=lambda t: -len(t[0])))) if added else None
-        self.long, self.leaf, self.window = long, leaf, window
-
-    def encode(self, texts: list[str]) -> list[np.ndarray]:
-        """Ids of each text, as the library gives them for the whole text."""
-        out: list = [None] * len(texts)
-        short = [i for i, t in enumerate(texts) if len(t) < self.long]
-        for i, e in zip(short, self.whole.encode_batch_fast([texts[i] for i in short], add_special_tokens=False), strict=True):
-            out[i] = np.array(e.ids, np.uint32)
-        for i, t in enumerate(texts):
+        self.leaf, self.window = leaf, window
+
+        self.known = np.zeros(0, np.uint64)
+        self.ids, self.at = np.zeros(0, np.uint32), np.zeros(1, np.int64)
+        tokens = [self.whole.id_to_token(i) or "" for i in range(max(self.whole.get_vocab().values()) + 1)]
+        self.joined = self.whole.decoder is None and self.whole.decode([0, 1, 0], skip_special_tokens=False) == " ".join(tokens[i] for i in (0, 1, 0))
+        self.token_at = np.cumsum([0, *(len(t.encode()) + 1 for t in tokens)])
+        self.token_bytes = np.frombuffer("".join(t + " " for t in tokens).encode(), np.uint8)
+
+    def encode(self, column) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts one after another and the texts' limits among them.
+
+        Words are told apart by 64-bit fingerprints.
+        """
+        words = Words(column)
+        own, first, word = np.unique(words.hashes(), return_index=True, return_inverse=True)
+        if len(self.known) > KEPT:
+            self.known, self.ids, self.at = self.known[:0], self.ids[:0], self.at[:1]
+        new = np.flatnonzero(~np.isin(own, self.known, assume_unique=True))
+        if len(new):
+            view = words.data.tobytes()
+            parts = self._words([view[s:e].decode() for s, e in zip(words.starts[first[new]], words.ends[first[new]], strict=True)])
+            size = np.concatenate([np.diff(self.at), [len(p) for p in parts]])
+            known = np.concatenate([self.known, own[new]])
+            start = np.cumsum(size) - size
+            order = np.argsort(known)
+            place, _ = expand(start[order], (start + size)[order])
+            self.ids = np.concatenate([self.ids, *parts])[place]
+            self.known, self.at = known[order], np.concatenate([[0], np.cumsum(size[order])])
+        spot = np.searchsorted(self.known, own)[word]
+        place, _ = expand(self.at[spot], self.at[spot + 1])
+        total = np.concatenate([[0], np.cumsum(self.at[spot + 1] - self.at[spot])])
+        return self.ids[place], total[words.first]
+
+    def _words(self, words: list[str]) -> list[np.ndarray]:
+        """Ids of each word. Ordinary words share one text, with an added token between them."""
+        out: list = [None] * len(words)
+        plain = [i for i, w in enumerate(words) if len(w) <= self.leaf and self.marks and not self.marks.search(w)]
+        mark, code = next(iter(self.special.items()), ("", -1))
+        for k in range(0, len(plain), 256):
+            group = plain[k : k + 256]
+            ids = np.array(self.whole.encode(mark.join(words[i] for i in group), add_special_tokens=False).ids, np.uint32)
+            parts = np.split(ids, np.flatnonzero(ids == code))
+            if len(parts) == len(group):
+                for j, (i, p) in enumerate(zip(group, parts, strict=True)):
+                    out[i] = p[1:] if j else p
+        for i, w in enumerate(words):
             if out[i] is None:
-                out[i] = self._long(t)
+                out[i] = self._long(w) if len(w) > self.leaf else np.array(self.whole.encode(w, add_special_tokens=False).ids, np.uint32)
         return out
 
     def _long(self, text: str) -> np.ndarray:
@@ -127,24 +167,27 @@ class TreeEncoder:
                 return tuple(x[: head[0]] + m[head[1] : tail[1]] + y[tail[0] :] for x, m, y in zip(left, mid, right, strict=True))
             reach *= 2
 
-    def decode(self, ids: np.ndarray) -> str:
-        return self.whole.decode(ids.tolist(), skip_special_tokens=False)
+    def decode(self, ids: np.ndarray, at: np.ndarray) -> list[bytes]:
+        """The library's decoding of each text's ids; without a decoder it is tokens and spaces."""
+        if not self.joined:
+            return [self.whole.decode(ids[a:b].tolist(), skip_special_tokens=False).encode() for a, b in zip(at[:-1], at[1:], strict=True)]
+        data, limit = take_ranges(self.token_bytes, self.token_at[ids], self.token_at[ids.astype(np.int64) + 1])
+        view, limit = data.tobytes(), limit[at]
+        return [view[a : max(a, b - 1)] for a, b in zip(limit[:-1], limit[1:], strict=True)]
 
 
 def _coded(path: str, digest: bool):
     def run(batches):
         coder = TreeEncoder(path)
-        for batch in slices(batches, most=1 << 20):
-            ids = coder.encode([t or "" for t in batch.column("text").to_pylist()])
-            doc = batch.column("doc_id").cast(pa.int64())
-            size = pa.array([len(x) for x in ids], pa.int64())
+        for batch in slices(batches):
+            ids, at = coder.encode(batch.column("text"))
+            doc, size = batch.column("doc_id").cast(pa.int64()), pa.array(np.diff(at))
             if digest:
-                sha = [pa.array([hashlib.sha256(x).hexdigest() for x in xs]) for xs in ((x.astype("<u4").tobytes() for x in ids), (coder.decode(x).encode() for x in ids))]
+                raw = [ids[a:b].astype("<u4").tobytes() for a, b in zip(at[:-1], at[1:], strict=True)]
+                sha = [pa.array([hashlib.sha256(x).hexdigest() for x in xs], pa.string()) for xs in (raw, coder.decode(ids, at))]
                 yield pa.RecordBatch.from_arrays([doc, size, *sha], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
             else:
-                at = np.concatenate([[0], np.cumsum([len(x) for x in ids])]).astype(np.int32)
-                flat = np.concatenate([np.zeros(0, np.int32), *(x.astype(np.int32) for x in ids)])
-                yield pa.RecordBatch.from_arrays([doc, size, pa.ListArray.from_arrays(at, flat)], ["doc_id", "n_tokens", "ids"])
+                yield pa.RecordBatch.from_arrays([doc, size, pa.ListArray.from_arrays(at.astype(np.int32), ids.astype(np.int32))], ["doc_id", "n_tokens", "ids"])
 
     return run
 
