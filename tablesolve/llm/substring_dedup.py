@@ -9,8 +9,9 @@ suffixes is repeated, and its occurrences are located by sampled suffix position
 
 Input slices are the unit of exchange: a slice sends each of its distinct pieces once and gets
 back, for each, the windows that start in an earlier document, so a passage that a third of
-all documents share costs one piece for each slice. Slices are cut from the input
-partitions; the input must give the same partitions when it is read again, as files do.
+all documents share costs one piece for each slice. The texts themselves are read again at the
+end, so the input must give the same partitions each time, as files do; a slice that is not
+found again stops the job.
 """
 
 from __future__ import annotations
@@ -21,17 +22,18 @@ import pickle
 import numpy as np
 import pyarrow as pa
 import zstandard
-from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 
 from tablesolve.llm._fm import FMIndex, expand
 from tablesolve.llm._session import partitions
-from tablesolve.llm._text import Words, binary_column, mix, run_hashes, slices, take_ranges
+from tablesolve.llm._text import Words, binary_column, mix, run_hashes, slices, take_ranges, text_bytes
 
 #: Words of a window, and of the runs whose least fingerprint is its minimizer.
 WINDOW, INNER = 13, 3
 #: Bytes of text in a slice.
 SLICE = 8 << 20
+#: Compression of what is exchanged.
+LEVEL = 3
 _ODD = mix(np.arange(11, 11 + INNER, dtype=np.uint64)) | np.uint64(1)
 
 
@@ -73,17 +75,20 @@ class Pieces:
         return take_ranges(w.data, w.starts[self.start[which]], w.ends[self.stop[which] - 1])
 
 
+def _key(ids: np.ndarray) -> int:
+    """Names a slice by its documents."""
+    return int(mix(ids.view(np.uint64)).sum().astype(np.int64)) if len(ids) else 0
+
+
 def _spread(window: int, shards: int):
-    """For each slice: a blob of distinct pieces for each shard, and one blob of its texts."""
+    """For each slice a blob of its distinct pieces for each shard."""
 
     def run(batches):
-        press = zstandard.ZstdCompressor(level=1)
-        task = TaskContext.get().partitionId()
-        for number, batch in enumerate(slices(batches, most=SLICE)):
+        press = zstandard.ZstdCompressor(level=LEVEL)
+        for batch in slices(batches, most=SLICE):
             ids = batch.column("doc_id").cast(pa.int64()).to_numpy(zero_copy_only=False)
             words = Words(batch.column("text"))
             pieces = Pieces(words, window)
-            key = (task << 32) | number
             n = len(pieces.first)
             least, most = np.full(n, np.iinfo(np.int64).max), np.full(n, np.iinfo(np.int64).min)
             doc = ids[words.row[pieces.start]]
@@ -97,9 +102,7 @@ def _spread(window: int, shards: int):
                 own = order[edge[s] : edge[s + 1]]
                 data, at = pieces.text(pieces.first[own])
                 blobs.append(press.compress(pickle.dumps((own.astype(np.uint32), least[own], most[own], np.diff(at).astype(np.uint32), data.tobytes()), protocol=5)))
-            blobs.append(press.compress(pickle.dumps((ids, words.at, words.data.tobytes()), protocol=5)))
-            lot = [*full.tolist(), key % shards]
-            yield pa.RecordBatch.from_arrays([pa.array(lot, pa.int64()), pa.array([*full.tolist(), -1], pa.int64()), pa.array([key] * len(lot), pa.int64()), pa.array(blobs, pa.binary())], ["lot", "shard", "slice", "blob"])
+            yield pa.RecordBatch.from_arrays([pa.array(full, pa.int64()), pa.array([_key(ids)] * len(full), pa.int64()), pa.array(blobs, pa.binary())], ["shard", "slice", "blob"])
 
     return run
 
@@ -149,7 +152,7 @@ def _repeats(words: Words, least: np.ndarray, kind: np.ndarray, first: np.ndarra
 
 
 def _search(window: int):
-    """Index and search each shard; texts of slices pass through."""
+    """Index and search each shard; the hits of each slice."""
 
     def shard(rows: list[tuple[int, bytes]], plain, press):
         parts = [(key, *pickle.loads(plain.decompress(blob))) for key, blob in rows]
@@ -179,20 +182,26 @@ def _search(window: int):
         yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array([False] * len(keys)), pa.array(blobs, pa.binary())], ["slice", "texts", "blob"])
 
     def run(batches):
-        plain, press = zstandard.ZstdDecompressor(), zstandard.ZstdCompressor(level=1)
+        plain, press = zstandard.ZstdDecompressor(), zstandard.ZstdCompressor(level=LEVEL)
         held: dict[int, list] = {}
         for batch in batches:
             for s, key, blob in zip(*(batch.column(c).to_pylist() for c in ("shard", "slice", "blob")), strict=True):
-                if s < 0:
-                    yield pa.RecordBatch.from_arrays([pa.array([key], pa.int64()), pa.array([True]), pa.array([blob], pa.binary())], ["slice", "texts", "blob"])
-                else:
-                    held.setdefault(s, []).append((key, blob))
+                held.setdefault(s, []).append((key, blob))
         while held:
             yield from shard(held.popitem()[1], plain, press)
 
     return run
 
 
+def _texts(batches):
+    press = zstandard.ZstdCompressor(level=LEVEL)
+    for batch in slices(batches, most=SLICE):
+        ids = batch.column("doc_id").cast(pa.int64()).to_numpy(zero_copy_only=False)
+        data, at = text_bytes(batch.column("text"))
+        blob = press.compress(pickle.dumps((ids, at, data.tobytes()), protocol=5))
+        yield pa.RecordBatch.from_arrays([pa.array([_key(ids)], pa.int64()), pa.array([True]), pa.array([blob], pa.binary())], ["slice", "texts", "blob"])
+
+
 def _kept(window: int, with_text: bool):
     """Per document: its words without those of windows that start in an earlier document."""
 
@@ -240,6 +249,8 @@ def _kept(window: int, with_text: bool):
         while texts:
             key, blob = texts.popitem()
             yield finish(blob, found.pop(key, []), plain)
+        if found:
+            raise RuntimeError("the documents were partitioned differently when they were read again")
 
     return run
 
@@ -254,9 +265,11 @@ def remove_repeats(docs: DataFrame, spark: SparkSession, window: int = WINDOW, w
     parts = partitions(spark)
     shards = 4 * parts
     last = "kept string" if with_text else "kept_sha256 string"
-    out = docs.select("doc_id", "text").mapInArrow(_spread(window, shards), "lot long, shard long, slice long, blob binary")
-    out = out.repartition(parts, "lot").select("shard", "slice", "blob").mapInArrow(_search(window), "slice long, texts boolean, blob binary")
-    return out.repartition(parts, "slice").mapInArrow(_kept(window, with_text), f"doc_id long, n_words long, n_removed long, {last}")
+    docs, kind = docs.select("doc_id", "text"), "slice long, texts boolean, blob binary"
+    pieces = docs.mapInArrow(_spread(window, shards), "shard long, slice long, blob binary")
+    hits = pieces.repartition(parts, "shard").mapInArrow(_search(window), kind)
+    both = docs.mapInArrow(_texts, kind).unionByName(hits)
+    return both.repartition(parts, "slice").mapInArrow(_kept(window, with_text), f"doc_id long, n_words long, n_removed long, {last}")
 
 
 def brute_force(docs: list[tuple], window: int = WINDOW) -> list[tuple]:
