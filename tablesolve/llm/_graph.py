@@ -54,7 +54,11 @@ def resolve(member: DataFrame, edges: DataFrame, tried: DataFrame | None, verify
     else:
         labels = components(edges, spark)
     for k in range(ROUNDS + 1):
-        more = cut(_open_pairs(member, labels, edges, tried, carry, k == ROUNDS), spark)
+        named = cut(_split(member, labels), spark)
+        if named.isEmpty():
+            break
+        member = named.drop("label")
+        more = cut(_open_pairs(named, edges, tried, carry, k == ROUNDS), spark)
         if more.isEmpty():
             continue
         tried = more.select("a", "b") if tried is None else tried.union(more.select("a", "b"))
@@ -71,11 +75,15 @@ def bucket_components(member: DataFrame, verify: Callable[[DataFrame], DataFrame
     return resolve(member, cut(none, spark), None, verify, spark, carry)
 
 
-def _open_pairs(member: DataFrame, labels: DataFrame, edges: DataFrame, tried: DataFrame | None, carry: list[str], whole: bool) -> DataFrame:
-    """Pairs that share a key, lie in different components and were not compared."""
+def _split(member: DataFrame, labels: DataFrame) -> DataFrame:
+    """Rows, with their labels, of the buckets that hold more than one component."""
     named = member.join(labels, "id", "left").withColumn("label", F.coalesce("label", "id"))
     split = named.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).filter("lo <> hi").select("key")
-    named = named.join(split, "key")
+    return named.join(split, "key")
+
+
+def _open_pairs(named: DataFrame, edges: DataFrame, tried: DataFrame | None, carry: list[str], whole: bool) -> DataFrame:
+    """Pairs that share a key, lie in different components and were not compared."""
     if whole:
         left, right = named, named
         fits = (F.col("a_label") != F.col("b_label")) & (F.col("a") < F.col("b"))

@@ -120,7 +120,7 @@ def _sign(n: int, num: int, den: int, shards: int):
     """Signatures of a slice, in one blob for each shard, and the rows that are known already."""
 
     def run(batches):
-        cutter, enum = Shingles(n), PartEnum(num, den)
+        cutter, enum, press = Shingles(n), PartEnum(num, den), zstandard.ZstdCompressor(level=1)
         for batch in slices(batches):
             ids = batch.column("doc_id").cast(pa.int64()).to_numpy(zero_copy_only=False)
             sets = cutter.sets(batch.column("text"))
@@ -159,16 +159,18 @@ def _sign(n: int, num: int, den: int, shards: int):
                 rows.append((_MEMBER, key[member], ids[doc[member]], 0))
                 pair = np.unique(np.stack([rep[member], ids[doc[member]]]), axis=1)
                 rows.append((_PAIR, 0, *pair[:, pair[0] != pair[1]]))
-            # the top bit of the place tells that the key has members that stay here
-            place = (doc | (large.astype(np.int64) << 31)).astype(np.uint32)
+            # the low bit of the place tells that the key has members that stay here
+            place = 2 * doc + large
             key, place = key[lead], place[lead]
             edge = np.searchsorted(key, np.arange(shards + 1, dtype=np.int64) << 32)
             full = np.flatnonzero(np.diff(edge))
             blobs = []
             for s in full:
                 p = place[edge[s] : edge[s + 1]]
-                used, at = np.unique(p & np.uint32(0x7FFFFFFF), return_inverse=True)
-                blobs.append(pickle.dumps((key[edge[s] : edge[s + 1]].astype(np.uint32), at.astype(np.uint32) | (p & np.uint32(0x80000000)), ids[used]), protocol=5))
+                used, at = np.unique(p >> 1, return_inverse=True)
+                used = np.diff(ids[used], prepend=0).tobytes()
+                small = np.uint16 if len(ids) < 1 << 15 else np.uint32
+                blobs.append(pickle.dumps((key[edge[s] : edge[s + 1]].astype(np.uint32), (2 * at + (p & 1)).astype(small), press.compress(used)), protocol=5))
             blobs.append(pickle.dumps(rows, protocol=5))
             lot = int(ids.sum() % shards)
             yield pa.RecordBatch.from_arrays([pa.array([*full.tolist(), lot], pa.int32()), pa.array([*full.tolist(), -1], pa.int32()), pa.array(blobs, pa.binary())], ["lot", "shard", "blob"])
@@ -182,8 +184,9 @@ def _match():
     def shard(number: int, blobs: list[bytes]):
         parts = [pickle.loads(x) for x in blobs]
         sig = np.concatenate([p[0] for p in parts])
-        doc = np.concatenate([p[2][p[1] & np.uint32(0x7FFFFFFF)] for p in parts])
-        held = np.concatenate([(p[1] >> np.uint32(31)).astype(bool) for p in parts])
+        plain = zstandard.ZstdDecompressor()
+        doc = np.concatenate([np.cumsum(np.frombuffer(plain.decompress(p[2]), np.int64))[p[1] >> 1] for p in parts])
+        held = np.concatenate([(p[1] & 1).astype(bool) for p in parts])
         order, start, size = _groups(sig)
         keep = np.repeat(size > 1, size)
         order = order[keep]
@@ -220,7 +223,7 @@ def _match():
 
 
 def _packed(batches):
-    press = zstandard.ZstdCompressor(level=1)
+    press = zstandard.ZstdCompressor(level=3)
     for batch in batches:
         texts = [press.compress((t or "").encode()) for t in batch.column("text").to_pylist()]
         yield pa.RecordBatch.from_arrays([batch.column("doc_id").cast(pa.int64()), pa.array(texts, pa.binary())], ["id", "packed"])
@@ -242,13 +245,10 @@ def _checked(n: int, num: int, den: int):
     return run
 
 
-def _verify(pairs: DataFrame, docs: DataFrame, spark: SparkSession, n: int, num: int, den: int) -> DataFrame:
+def _verify(pairs: DataFrame, texts: DataFrame, spark: SparkSession, n: int, num: int, den: int) -> DataFrame:
     """The pairs (a, b) whose shingle sets are similar enough, by exact intersection."""
-    wanted = pairs.select("a", F.col("b").alias("id")).union(pairs.select("a", F.col("a").alias("id"))).distinct()
-    packed = docs.select("doc_id", "text").mapInArrow(_packed, "id long, packed binary")
-    held = cut(packed.join(wanted, "id"), spark)
-    lead = held.filter("id = a").select("a", F.col("packed").alias("packed_a"))
-    both = held.filter("id <> a").withColumnRenamed("id", "b").join(lead.hint("merge"), "a")
+    both = texts.withColumnRenamed("id", "b").join(pairs, "b")
+    both = both.join(texts.withColumnsRenamed({"id": "a", "packed": "packed_a"}).hint("merge"), "a")
     return cut(both.select("a", "b", "packed_a", "packed").mapInArrow(_checked(n, num, den), "a long, b long"), spark)
 
 
@@ -265,9 +265,17 @@ def jaccard_components(docs: DataFrame, spark: SparkSession, n: int = 5, num: in
     rows = cut(signed.repartition(parts, "lot").select("shard", "blob").mapInArrow(_match(), _ROWS), spark)
     edges = rows.filter(f"kind = {_SAME}").select("a", "b")
     tried = cut(rows.filter(f"kind = {_PAIR}").select("a", "b").distinct(), spark)
-    edges = cut(edges.union(_verify(tried, docs, spark, n, num, den)), spark)
-    member = rows.filter(f"kind = {_MEMBER}").select("key", F.col("a").alias("id")).distinct()
-    labels = resolve(cut(member, spark), edges, tried, lambda pairs: _verify(pairs, docs, spark, n, num, den), spark)
+    member = rows.filter(f"kind = {_MEMBER}").select("key", F.col("a").alias("id"))
+    known = member.select("id").union(tried.select("a")).union(tried.select("b")).distinct()
+    # the texts of all that is ever compared, read once
+    texts = docs.select("doc_id", "text").mapInArrow(_packed, "id long, packed binary").join(known, "id")
+    texts = cut(texts, spark)
+
+    def verify(pairs: DataFrame) -> DataFrame:
+        return _verify(pairs, texts, spark, n, num, den)
+
+    edges = cut(edges.union(verify(tried)), spark)
+    labels = resolve(member, edges, tried, verify, spark)
     out = rows.filter(f"kind = {_DOC}").select(F.col("a").alias("doc_id"), F.col("b").alias("n_shingles"))
     return out.join(labels.withColumnRenamed("id", "doc_id"), "doc_id", "left").select("doc_id", "n_shingles", F.coalesce("label", "doc_id").alias("component_id"))
 
