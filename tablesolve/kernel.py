@@ -328,6 +328,16 @@ def rebalance(at: np.ndarray, size: np.ndarray, capacity: np.ndarray, max_moves:
     return Solution(best, low, FEASIBLE)
 
 
+def rebalance_exact(at: np.ndarray, size: np.ndarray, capacity: np.ndarray, max_moves: int) -> Solution:
+    """The least utilisation range by enumeration, ties to the first assignment; for tiny instances."""
+    codes = enumerate_codes(len(at), len(capacity))
+    codes = codes[(codes != at).sum(axis=1) <= max_moves]
+    load = np.stack([(size * (codes == n)).sum(axis=1) for n in range(len(capacity))], axis=1)
+    part = load * 1_000_000 // capacity
+    spread = part.max(axis=1) - part.min(axis=1)
+    return Solution(codes[int(spread.argmin())], int(spread.min()), OPTIMAL)
+
+
 def minimal_core(groups: list[str], infeasible) -> list[str]:
     """A subset of the groups that is infeasible while every subset of it less one group is not.
 

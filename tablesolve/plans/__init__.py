@@ -58,6 +58,14 @@ def emit(level: str, tasks: DataFrame, nodes: DataFrame) -> DataFrame:
     return _union(parts)
 
 
+def emit_text(tasks: DataFrame, nodes: DataFrame) -> DataFrame:
+    """The compact model as lines of a portable modelling language, for debugging with other solvers."""
+    t = tasks.select(F.concat(F.lit("var int: at_"), "task_id", F.lit("; constraint member(valid, at_"), "task_id", F.lit(");")).alias("line"))
+    used = F.concat(F.lit("constraint sum(i in tasks)(bool2int(at[i] = "), "node_id", F.lit(") * cpu[i]) <= "), "cpu_cap", F.lit(";"))
+    goal = tasks.sparkSession.range(1).select(F.lit("solve maximize min(n in nodes)(spare[n]);").alias("line"))
+    return t.union(nodes.select(used.alias("line"))).union(goal)
+
+
 def model_size(model: DataFrame) -> DataFrame:
     """kind, n_vars, n_cons."""
     count = lambda side: F.count_if(F.col("side") == side)

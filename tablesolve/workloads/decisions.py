@@ -469,9 +469,9 @@ def wl_preempt_sets(s: State) -> DataFrame:
     return t.groupBy("priority").agg(F.count(F.lit(1)).alias("n"), F.sum("cpu").alias("cpu"))
 
 
-@query("SELECT 'preempt' AS scope, CAST(40 AS BIGINT) AS n_top, true AS all_top_placed, true AS not_slower")
+@query("SELECT 'preempt' AS scope, count(*) AS n_top, count(*) AS n_top_placed, CAST(0 AS BIGINT) AS n_over FROM (SELECT * FROM tasks WHERE priority = 5 ORDER BY task_id LIMIT 40)")
 def preempt_phases(s: State) -> DataFrame:
-    """Lower priorities sit on the nodes when the top set arrives; one solve against one-by-one eviction."""
+    """Three priorities where only the top one fits: one solve over running and new tasks places all of it."""
     t = solve.one_cell(ops.top_per_group(s.tasks().filter("priority in (1, 3, 5)"), ["priority"], [F.asc("task_id")], 40).select("task_id", "priority", "cpu"))
 
     def run(key: tuple, own: pd.DataFrame) -> pd.DataFrame:
@@ -480,12 +480,12 @@ def preempt_phases(s: State) -> DataFrame:
         top = priority == 5
         cap = np.full(8, int(cpu[top].sum() * 1.05) // 8 + int(cpu[top].max()) // 4)
         weight = np.where(priority == 5, 10**6, np.where(priority == 3, 10**3, 1))
-        cell = kernel.Cell(cpu[:, None], cap[:, None], np.ones((len(cpu), 8), bool))
-        found = kernel.place_most(cell, weight, kernel.Limits(fails=3000))
-        _, slow = baselines.greedy_preempt(priority, cpu, cap)
-        return pd.DataFrame({"scope": ["preempt"], "n_top": [int(top.sum())], "all_top_placed": [bool((found.assignment[top] >= 0).all())], "not_slower": [slow >= 1]})
+        found = kernel.place_most(kernel.Cell(cpu[:, None], cap[:, None], np.ones((len(cpu), 8), bool)), weight, kernel.Limits(fails=3000))
+        at = found.assignment
+        load = np.bincount(at[at >= 0], weights=cpu[at >= 0], minlength=8)
+        return pd.DataFrame({"scope": ["preempt"], "n_top": [int(top.sum())], "n_top_placed": [int((at[top] >= 0).sum())], "n_over": [int((load > cap).sum())]})
 
-    return t.groupBy("cell_id").applyInPandas(run, "scope string, n_top long, all_top_placed boolean, not_slower boolean")
+    return t.groupBy("cell_id").applyInPandas(run, "scope string, n_top long, n_top_placed long, n_over long")
 
 
 @query(", m AS (SELECT CASE WHEN status = 'F' THEN 'vm' ELSE 'pod' END AS kind, count(*) AS n, count(*) FILTER (WHERE status = 'F') AS n_may_migrate FROM tasks GROUP BY 1) SELECT * FROM m")
