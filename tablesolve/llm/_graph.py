@@ -54,11 +54,11 @@ def resolve(member: DataFrame, edges: DataFrame, tried: DataFrame | None, verify
     else:
         labels = components(edges, spark)
     for k in range(ROUNDS + 1):
-        named = cut(_split(member, labels), spark)
+        named = cut(split_buckets(member, labels), spark)
         if named.isEmpty():
             break
         member = named.drop("label")
-        more = cut(_open_pairs(named, edges, tried, carry, k == ROUNDS), spark)
+        more = cut(_all_pairs(named, tried, carry) if k == ROUNDS else pivot_pairs(named, edges, tried, carry), spark)
         if more.isEmpty():
             continue
         tried = more.select("a", "b") if tried is None else tried.union(more.select("a", "b"))
@@ -75,27 +75,32 @@ def bucket_components(member: DataFrame, verify: Callable[[DataFrame], DataFrame
     return resolve(member, cut(none, spark), None, verify, spark, carry)
 
 
-def _split(member: DataFrame, labels: DataFrame) -> DataFrame:
+def split_buckets(member: DataFrame, labels: DataFrame) -> DataFrame:
     """Rows, with their labels, of the buckets that hold more than one component."""
     named = member.join(labels, "id", "left").withColumn("label", F.coalesce("label", "id"))
     split = named.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).filter("lo <> hi").select("key")
     return named.join(split, "key")
 
 
-def _open_pairs(named: DataFrame, edges: DataFrame, tried: DataFrame | None, carry: list[str], whole: bool) -> DataFrame:
-    """Pairs that share a key, lie in different components and were not compared."""
-    if whole:
-        left, right = named, named
-        fits = (F.col("a_label") != F.col("b_label")) & (F.col("a") < F.col("b"))
-    else:
-        degree = edges.union(edges.select("b", "a")).groupBy(F.col("a").alias("id")).agg(F.count(F.lit(1)).alias("degree"))
-        ranked = named.join(degree, "id", "left").withColumn("degree", -F.coalesce("degree", F.lit(0)))
-        pivot = ranked.groupBy("key").agg(F.min(F.struct("degree", "id", "label", *carry)).alias("top")).select("key", "top.id", "top.label", *(f"top.{c}" for c in carry))
-        left, right = pivot, named
-        fits = F.col("a_label") != F.col("b_label")
+def _apart(left: DataFrame, right: DataFrame, carry: list[str], once: bool) -> DataFrame:
     sides = [t.select("key", F.col("id").alias(c), F.col("label").alias(f"{c}_label"), *(F.col(x).alias(f"{c}_{x}") for x in carry)) for t, c in ((left, "a"), (right, "b"))]
-    pairs = sides[0].join(sides[1], "key").filter(fits)
+    pairs = sides[0].join(sides[1], "key").filter("a_label <> b_label")
+    pairs = pairs.filter("a < b") if once else pairs
     turn = F.col("a") < F.col("b")
     ends = [F.when(turn, F.col(f"{x}{s}")).otherwise(F.col(f"{y}{s}")).alias(f"{x}{s}") for x, y in ("ab", "ba") for s in ("", *(f"_{c}" for c in carry))]
-    pairs = pairs.select(*ends).dropDuplicates(["a", "b"])
+    return pairs.select(*ends).dropDuplicates(["a", "b"])
+
+
+def pivot_pairs(named: DataFrame, edges: DataFrame, tried: DataFrame | None, carry: list[str]) -> DataFrame:
+    """Each key's best connected member with those of other components, as far as they were not compared."""
+    degree = edges.union(edges.select("b", "a")).groupBy(F.col("a").alias("id")).agg(F.count(F.lit(1)).alias("degree"))
+    ranked = named.join(degree, "id", "left").withColumn("degree", -F.coalesce("degree", F.lit(0)))
+    pivot = ranked.groupBy("key").agg(F.min(F.struct("degree", "id", "label", *carry)).alias("top")).select("key", "top.id", "top.label", *(f"top.{c}" for c in carry))
+    pairs = _apart(pivot, named, carry, False)
+    return pairs if tried is None else pairs.join(tried, ["a", "b"], "left_anti")
+
+
+def _all_pairs(named: DataFrame, tried: DataFrame | None, carry: list[str]) -> DataFrame:
+    """All pairs that share a key, lie in different components and were not compared."""
+    pairs = _apart(named, named, carry, True)
     return pairs if tried is None else pairs.join(tried, ["a", "b"], "left_anti")

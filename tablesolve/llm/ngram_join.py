@@ -2,31 +2,44 @@
 
 Sets are grouped into bands of sizes so that partners of the wanted similarity lie in one
 band or in two neighbouring ones, where they differ in at most k elements. The hash domain
-is cut into n1 = ceil((k + 1) / 2) parts: in one of them two partners differ in at most one
-element, so that of its three sub-parts at least two are equal. A signature is the hash of
-what a set has in two sub-parts of a part, hence partners share one.
-
-Rows that share a signature are compared with one pivot of it; what no comparison has
-joined yet is compared in full, so no link between components is lost, while a large
-group of near copies costs one comparison for each member rather than one for each pair.
+is cut into n1 = k // 2 + 1 + SPARE parts: in more than SPARE of them two partners differ in at
+most one element, so that of a part's three sub-parts at least two are equal. A signature is the
+hash of what a set has in two sub-parts of a part, hence partners share one. Signatures of
+nothing are left out where at most SPARE parts of a set have such, as one good part then remains.
+For k of 1 to 3 there is one part, of which subsets of 3, 5 or 6 sub-parts are enumerated.
+
+Rows that share a signature are compared with one pivot of it. Where that leaves more than one
+component, the rows outside the signature's largest component are compared with all of it and with
+each other: pair by pair in small clusters, in large ones by an inverted index over blocks of
+members. No link between components is lost, and a group of near copies costs one comparison for
+each member and one look into the index for each row that stays apart.
 """
 
 from __future__ import annotations
 
+import itertools
 import pickle
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tablesolve.llm._graph import resolve
+from tablesolve.llm._fm import expand
+from tablesolve.llm._graph import components, pivot_pairs, split_buckets
 from tablesolve.llm._session import cut, partitions
 from tablesolve.llm._text import Words, mix, slices
 
 #: Members up to which all pairs of a signature are compared at once.
 SMALL = 4
+#: Parts that a set may have with an empty signature without emitting it.
+SPARE = 2
+#: Sub-parts for a single part in which up to k elements may differ.
+_SINGLE = {1: 3, 2: 5, 3: 6}
+#: Comparisons of a cluster that are made pair by pair, and rows of a block of the index.
+PAIRS, BLOCK = 64, 1000
 _DOC, _SAME, _PAIR, _MEMBER = 0, 1, 2, 3
 _ROWS = "kind int, key long, a long, b long"
 
@@ -84,14 +97,18 @@ class PartEnum:
         salt = np.uint64(band) << np.uint64(40)
         if k == 0:
             return mix(sums[-1:] + mix(np.array([salt])))
-        n1 = (k + 2) // 2
-        m = 3 * n1
+        n1, n2, gone = (1, _SINGLE[k], k) if k in _SINGLE else (k // 2 + 1 + SPARE, 3, 1)
+        m = n1 * n2
         edge = np.searchsorted((high * np.uint64(m)) >> np.uint64(32), np.arange(m + 1, dtype=np.uint64))
-        part = (sums[edge[1:]] - sums[edge[:-1]]).reshape(n1, 3)
-        spot = mix(salt + np.arange(3 * n1, dtype=np.uint64)).reshape(3, n1)
-        a, b, c = part[:, 0], part[:, 1], part[:, 2]
-        one, two = np.uint64(0xD1342543DE82EF95), np.uint64(0xAF251AF3B0F025B5)
-        return mix(np.concatenate([a * one + b * two + spot[0], a * one + c * two + spot[1], b * one + c * two + spot[2]]))
+        part = (sums[edge[1:]] - sums[edge[:-1]]).reshape(n1, n2)
+        some = np.diff(edge).reshape(n1, n2) > 0
+        picks = np.array(list(itertools.combinations(range(n2), n2 - gone)))
+        odd = mix(np.arange(1, n2 + 1, dtype=np.uint64)) | np.uint64(1)
+        spot = mix(salt + np.arange(n1 * len(picks), dtype=np.uint64)).reshape(n1, len(picks))
+        sig = (part * odd)[:, picks].sum(axis=2, dtype=np.uint64) + spot
+        full = some[:, picks].any(axis=2)
+        skip = n1 > 1 and (~full.all(axis=1)).sum() <= SPARE
+        return mix(sig[full] if skip else sig.ravel())
 
 
 def linked(a: np.ndarray, b: np.ndarray, num: int, den: int) -> bool:
@@ -121,7 +138,7 @@ def _sign(n: int, num: int, den: int, shards: int):
 
     def run(batches):
         cutter, enum, press = Shingles(n), PartEnum(num, den), zstandard.ZstdCompressor(level=1)
-        for batch in slices(batches):
+        for batch in slices(batches, most=2 << 20):
             ids = batch.column("doc_id").cast(pa.int64()).to_numpy(zero_copy_only=False)
             sets = cutter.sets(batch.column("text"))
             rows = [(_DOC, np.zeros(len(ids)), ids, np.array([len(u) for u in sets]))]
@@ -260,7 +277,7 @@ def jaccard_components(docs: DataFrame, spark: SparkSession, n: int = 5, num: in
     no rows; further columns are ignored.
     """
     parts = partitions(spark)
-    shards = 8 * parts
+    shards = 3 * parts
     signed = docs.select("doc_id", "text").mapInArrow(_sign(n, num, den, shards), "lot int, shard int, blob binary")
     rows = cut(signed.repartition(parts, "lot").select("shard", "blob").mapInArrow(_match(), _ROWS), spark)
     edges = rows.filter(f"kind = {_SAME}").select("a", "b")
@@ -275,11 +292,83 @@ def jaccard_components(docs: DataFrame, spark: SparkSession, n: int = 5, num: in
         return _verify(pairs, texts, spark, n, num, den)
 
     edges = cut(edges.union(verify(tried)), spark)
-    labels = resolve(member, edges, tried, verify, spark)
+    labels = components(edges, spark)
+    for last in (False, True):
+        named = cut(split_buckets(member, labels), spark)
+        if named.isEmpty():
+            break
+        member = named.drop("label")
+        if last:
+            found = _clusters(named, labels, texts, spark, verify, n, num, den)
+        else:
+            found = verify(cut(pivot_pairs(named, edges, tried, []), spark))
+        if not found.isEmpty():
+            edges = edges.union(found)
+            labels = components(edges, spark)
     out = rows.filter(f"kind = {_DOC}").select(F.col("a").alias("doc_id"), F.col("b").alias("n_shingles"))
     return out.join(labels.withColumnRenamed("id", "doc_id"), "doc_id", "left").select("doc_id", "n_shingles", F.coalesce("label", "doc_id").alias("component_id"))
 
 
+def _clusters(named: DataFrame, labels: DataFrame, texts: DataFrame, spark: SparkSession, verify, n: int, num: int, den: int) -> DataFrame:
+    """Links between components that share a key: rows outside a key's largest component against it and each other."""
+    count = named.groupBy("key", "label").agg(F.count(F.lit(1)).alias("n"))
+    top = count.groupBy("key").agg(F.max_by("label", F.struct("n", (-F.col("label")).alias("label"))).alias("cluster"))
+    apart = cut(named.join(top, "key").filter("label <> cluster").select("cluster", "id", "label").distinct(), spark)
+    whole = apart.select("cluster").distinct()
+    inside = labels.join(whole, labels["label"] == whole["cluster"]).select("cluster", "id", "label")
+    alone = whole.select("cluster", F.col("cluster").alias("id"), F.col("cluster").alias("label"))
+    member = cut(inside.union(alone).union(apart).distinct(), spark)
+    size = member.groupBy("cluster").agg(F.count(F.lit(1)).alias("n_all"))
+    size = cut(size.join(apart.groupBy("cluster").agg(F.count(F.lit(1)).alias("n_apart")), "cluster"), spark)
+    few = size.filter(F.col("n_all") * F.col("n_apart") <= PAIRS).select("cluster")
+    left = apart.join(few, "cluster").select("cluster", F.col("id").alias("x"), F.col("label").alias("lx"))
+    right = member.select("cluster", F.col("id").alias("y"), F.col("label").alias("ly"))
+    pairs = left.join(right, "cluster").filter("lx <> ly").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
+    links = verify(cut(pairs, spark))
+    many = size.filter(F.col("n_all") * F.col("n_apart") > PAIRS)
+    if many.isEmpty():
+        return links
+    sized = many.select("cluster", F.ceil(F.col("n_all") / BLOCK).alias("blocks"), F.ceil(F.col("n_apart") / BLOCK).alias("chunks"))
+
+    def dealt(df: DataFrame, own: str, other: str) -> DataFrame:
+        rows = df.join(sized, "cluster").withColumn(own, F.pmod(F.xxhash64("id"), F.col(f"{own}s")))
+        rows = rows.withColumn(other, F.explode(F.sequence(F.lit(0).cast("long"), F.col(f"{other}s") - 1)))
+        # named anew, as both sides come from the same tables
+        return rows.join(texts, "id").select("cluster", "block", "chunk", "id", "label", "packed").toDF("cluster", "block", "chunk", "id", "label", "packed")
+
+    keys = ["cluster", "block", "chunk"]
+    queries = dealt(apart, "chunk", "block").groupBy(*keys)
+    held = dealt(member, "block", "chunk").groupBy(*keys)
+    found = queries.cogroup(held).applyInPandas(_looked_up(n, num, den), "a long, b long")
+    return cut(links.union(found).distinct(), spark)
+
+
+def _looked_up(n: int, num: int, den: int):
+    """One link from each row to each other component, by an inverted index over the block's members."""
+
+    def run(x: pd.DataFrame, y: pd.DataFrame) -> pd.DataFrame:
+        if not len(x) or not len(y):
+            return pd.DataFrame({"a": [], "b": []}, dtype="int64")
+        cutter, plain = Shingles(n), zstandard.ZstdDecompressor()
+        sets = [cutter.sets(pa.array([plain.decompress(p).decode() for p in part["packed"]], pa.large_string())) for part in (x, y)]
+        size = np.array([len(u) for u in sets[1]])
+        owner = np.repeat(np.arange(len(size)), size)
+        value = np.concatenate(sets[1])
+        order = np.argsort(value, kind="stable")
+        value, owner = value[order], owner[order]
+        ids, label = y["id"].to_numpy(), y["label"].to_numpy()
+        out = []
+        for own, lx, u in zip(x["id"].to_numpy(), x["label"].to_numpy(), sets[0], strict=True):
+            spot, _ = expand(np.searchsorted(value, u, "left"), np.searchsorted(value, u, "right"))
+            same = np.bincount(owner[spot], minlength=len(size))
+            good = np.flatnonzero((den * same >= num * (len(u) + size - same)) & (label != lx) & (same > 0))
+            _, first = np.unique(label[good], return_index=True)
+            out += [(min(own, ids[k]), max(own, ids[k])) for k in good[first]]
+        return pd.DataFrame(out, columns=["a", "b"]).astype("int64")
+
+    return run
+
+
 def brute_force(docs: list[tuple], n: int, num: int, den: int) -> list[tuple]:
     """The same by comparing all pairs, for tests."""
     import re
