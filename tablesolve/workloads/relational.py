@@ -11,11 +11,9 @@ from tablesolve.functions import matches
 from tablesolve.scenario import State, priority
 from tablesolve.workloads._registry import query
 
-one = F.lit(1)
-
 
 def n_rows(name: str = "n"):
-    return F.count(one).alias(name)
+    return F.count(F.lit(1)).alias(name)
 
 
 # --- scans, projections, filters ---------------------------------------------------------------
