@@ -11,8 +11,10 @@ For k of 1 to 3 there is one part, of which subsets of 3, 5 or 6 sub-parts are e
 Rows that share a signature are compared with one pivot of it. Where that leaves more than one
 component, the rows outside the signature's largest component are compared with all of it and with
 each other: pair by pair in small clusters, in large ones by an inverted index over blocks of
-members. No link between components is lost, and a group of near copies costs one comparison for
-each member and one look into the index for each row that stays apart.
+members. Compared pairs first meet by sketches of their sets, which rule out most of those that
+do not link and none of the others; only the rest get their texts. No link between components is
+lost, and a group of near copies costs one comparison for each member and one look into the index
+for each row that stays apart.
 """
 
 from __future__ import annotations
@@ -38,8 +40,10 @@ SMALL = 4
 SPARE = 2
 #: Sub-parts for a single part in which up to k elements may differ.
 _SINGLE = {1: 3, 2: 5, 3: 6}
-#: Comparisons of a cluster that are made pair by pair, and rows of a block of the index.
-PAIRS, BLOCK = 64, 1000
+#: Comparisons of a cluster that are made pair by pair, and rows of a block of the index and of sketches.
+PAIRS, BLOCK, SKETCH_BLOCK = 64, 1000, 8000
+#: Buckets of a sketch at most; larger sets have fewer than one bucket an element.
+SKETCH_BITS = 1 << 16
 _DOC, _SAME, _PAIR, _MEMBER = 0, 1, 2, 3
 _ROWS = "kind int, key long, a long, b long"
 
@@ -239,11 +243,44 @@ def _match():
     return run
 
 
-def _packed(batches):
-    press = zstandard.ZstdCompressor(level=3)
-    for batch in batches:
-        texts = [press.compress((t or "").encode()) for t in batch.column("text").to_pylist()]
-        yield pa.RecordBatch.from_arrays([batch.column("doc_id").cast(pa.int64()), pa.array(texts, pa.binary())], ["id", "packed"])
+def _sketch(u: np.ndarray) -> bytes:
+    """For each bucket of a set, whether it holds an odd number of elements; one to two buckets an element."""
+    m = min(SKETCH_BITS, 64 << max(0, (len(u) - 1).bit_length() - 6))
+    odd = np.bincount((u & np.uint64(m - 1)).astype(np.int64), minlength=m) & 1
+    return np.packbits(odd.astype(np.uint8), bitorder="little").tobytes()
+
+
+def may_link(a: bytes, b: bytes, size_a: int, size_b: int, num: int, den: int) -> bool:
+    """False only for sets that do not link: they differ in at least as many elements as their sketches in bits."""
+    if den * min(size_a, size_b) < num * max(size_a, size_b):
+        return False
+    x, y = (np.frombuffer(s, np.uint64) for s in (a, b))
+    m = min(len(x), len(y))
+    # of half as many buckets, each is the sum of two
+    x, y = (np.bitwise_xor.reduce(s.reshape(-1, m), axis=0) for s in (x, y))
+    return (den + num) * int(np.bitwise_count(x ^ y).sum()) <= (den - num) * (size_a + size_b)
+
+
+def _packed(n: int):
+    def run(batches):
+        cutter, press = Shingles(n), zstandard.ZstdCompressor(level=3)
+        for batch in slices(batches):
+            sets = cutter.sets(batch.column("text"))
+            texts = [press.compress((t or "").encode()) for t in batch.column("text").to_pylist()]
+            columns = [batch.column("doc_id").cast(pa.int64()), pa.array([len(u) for u in sets], pa.int64()), pa.array([_sketch(u) for u in sets], pa.binary()), pa.array(texts, pa.binary())]
+            yield pa.RecordBatch.from_arrays(columns, ["id", "size", "sketch", "packed"])
+
+    return run
+
+
+def _sieved(num: int, den: int):
+    def run(batches):
+        for batch in batches:
+            sides = [batch.column(c).to_pylist() for c in ("sketch_a", "sketch", "size_a", "size")]
+            good = [may_link(*row, num, den) for row in zip(*sides, strict=True)]
+            yield pa.RecordBatch.from_arrays([batch.column("a"), batch.column("b")], ["a", "b"]).filter(pa.array(good, pa.bool_()))
+
+    return run
 
 
 def _checked(n: int, num: int, den: int):
@@ -263,10 +300,16 @@ def _checked(n: int, num: int, den: int):
 
 
 def _verify(pairs: DataFrame, texts: DataFrame, spark: SparkSession, n: int, num: int, den: int) -> DataFrame:
-    """The pairs (a, b) whose shingle sets are similar enough, by exact intersection."""
-    both = texts.withColumnRenamed("id", "b").join(pairs, "b")
-    both = both.join(texts.withColumnsRenamed({"id": "a", "packed": "packed_a"}).hint("merge"), "a")
-    return cut(both.select("a", "b", "packed_a", "packed").mapInArrow(_checked(n, num, den), "a long, b long"), spark)
+    """The pairs (a, b) whose shingle sets are similar enough: what the sketches leave, by exact intersection."""
+
+    def attached(pairs: DataFrame, columns: list[str]) -> DataFrame:
+        both = texts.select(F.col("id").alias("b"), *columns).join(pairs, "b")
+        lead = texts.select(F.col("id").alias("a"), *(F.col(c).alias(f"{c}_a") for c in columns))
+        return both.join(lead.hint("merge"), "a")
+
+    sieved = attached(pairs, ["size", "sketch"]).filter(F.least("size", "size_a") * den >= F.greatest("size", "size_a") * num)
+    sieved = cut(sieved.select("a", "b", "size_a", "size", "sketch_a", "sketch").mapInArrow(_sieved(num, den), "a long, b long"), spark)
+    return cut(attached(sieved, ["packed"]).select("a", "b", "packed_a", "packed").mapInArrow(_checked(n, num, den), "a long, b long"), spark)
 
 
 def jaccard_components(docs: DataFrame, spark: SparkSession, n: int = 5, num: int = 80, den: int = 100) -> DataFrame:
@@ -285,7 +328,7 @@ def jaccard_components(docs: DataFrame, spark: SparkSession, n: int = 5, num: in
     member = rows.filter(f"kind = {_MEMBER}").select("key", F.col("a").alias("id"))
     known = member.select("id").union(tried.select("a")).union(tried.select("b")).distinct()
     # the texts of all that is ever compared, read once
-    texts = docs.select("doc_id", "text").mapInArrow(_packed, "id long, packed binary").join(known, "id")
+    texts = docs.select("doc_id", "text").mapInArrow(_packed(n), "id long, size long, sketch binary, packed binary").join(known, "id")
     texts = cut(texts, spark)
 
     def verify(pairs: DataFrame) -> DataFrame:
@@ -325,24 +368,64 @@ def _clusters(named: DataFrame, labels: DataFrame, texts: DataFrame, spark: Spar
     right = member.select("cluster", F.col("id").alias("y"), F.col("label").alias("ly"))
     pairs = left.join(right, "cluster").filter("lx <> ly").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
     links = verify(cut(pairs, spark))
-    many = size.filter(F.col("n_all") * F.col("n_apart") > PAIRS)
+    many = cut(size.filter(F.col("n_all") * F.col("n_apart") > PAIRS), spark)
     if many.isEmpty():
         return links
-    sized = many.select("cluster", F.ceil(F.col("n_all") / BLOCK).alias("blocks"), F.ceil(F.col("n_apart") / BLOCK).alias("chunks"))
 
-    def dealt(df: DataFrame, own: str, other: str) -> DataFrame:
+    def dealt(df: DataFrame, sized: DataFrame, own: str, other: str, columns: list[str]) -> DataFrame:
         rows = df.join(sized, "cluster").withColumn(own, F.pmod(F.xxhash64("id"), F.col(f"{own}s")))
         rows = rows.withColumn(other, F.explode(F.sequence(F.lit(0).cast("long"), F.col(f"{other}s") - 1)))
         # named anew, as both sides come from the same tables
-        return rows.join(texts, "id").select("cluster", "block", "chunk", "id", "label", "packed").toDF("cluster", "block", "chunk", "id", "label", "packed")
-
-    keys = ["cluster", "block", "chunk"]
-    queries = dealt(apart, "chunk", "block").groupBy(*keys)
-    held = dealt(member, "block", "chunk").groupBy(*keys)
-    found = queries.cogroup(held).applyInPandas(_looked_up(n, num, den), "a long, b long")
+        names = ["cluster", "block", "chunk", "id", "label", *columns]
+        return rows.join(texts, "id").select(*names).toDF(*names)
+
+    def met(apart: DataFrame, member: DataFrame, sizes: DataFrame, most: int, columns: list[str], look, schema: str) -> DataFrame:
+        sized = sizes.select("cluster", F.ceil(F.col("n_all") / most).alias("blocks"), F.ceil(F.col("n_apart") / most).alias("chunks"))
+        keys = ["cluster", "block", "chunk"]
+        queries = dealt(apart, sized, "chunk", "block", columns).groupBy(*keys)
+        return queries.cogroup(dealt(member, sized, "block", "chunk", columns).groupBy(*keys)).applyInPandas(look, schema)
+
+    # by sketches first: only rows that may link get their texts
+    spots = met(apart, member, many, SKETCH_BLOCK, ["size", "sketch"], _likely(num, den), "cluster long, id long, label long, asks boolean")
+    spots = cut(spots.distinct(), spark)
+    asking, asked = spots.filter("asks").drop("asks"), spots.filter("not asks").drop("asks")
+    left = asking.groupBy("cluster").agg(F.count(F.lit(1)).alias("n_apart")).join(asked.groupBy("cluster").agg(F.count(F.lit(1)).alias("n_all")), "cluster")
+    found = met(asking, asked, left, BLOCK, ["packed"], _looked_up(n, num, den), "a long, b long")
     return cut(links.union(found).distinct(), spark)
 
 
+def _likely(num: int, den: int):
+    """The rows on both sides whose sketches do not rule out a link to another component."""
+
+    def run(x: pd.DataFrame, y: pd.DataFrame) -> pd.DataFrame:
+        none = pd.DataFrame({"cluster": [], "id": [], "label": [], "asks": []}).astype({"cluster": "int64", "id": "int64", "label": "int64", "asks": "bool"})
+        if not len(x) or not len(y):
+            return none
+        # by size, so that what fits a row's size is one stretch of each width
+        y = y.sort_values("size", kind="stable").reset_index(drop=True)
+        width = y["sketch"].str.len().to_numpy() // 8
+        levels = {int(w): (spot := np.flatnonzero(width == w), y["size"].to_numpy()[spot], y["label"].to_numpy()[spot], np.frombuffer(b"".join(y["sketch"].iloc[spot]), np.uint64).reshape(-1, w)) for w in np.unique(width)}
+        folded: dict[tuple[int, int], np.ndarray] = {}
+        asks, asked = np.zeros(len(x), bool), np.zeros(len(y), bool)
+        for k, (size, label, sketch) in enumerate(zip(x["size"].to_numpy(), x["label"].to_numpy(), x["sketch"], strict=True)):
+            own = np.frombuffer(sketch, np.uint64)
+            for w, (spot, sizes, labels, table) in levels.items():
+                lo, hi = np.searchsorted(sizes, -(-num * size // den), "left"), np.searchsorted(sizes, size * den // num, "right")
+                if lo >= hi:
+                    continue
+                m = min(w, len(own))
+                if (w, m) not in folded:
+                    folded[w, m] = np.bitwise_xor.reduce(table.reshape(len(table), -1, m), axis=1)
+                bits = np.bitwise_count(folded[w, m][lo:hi] ^ np.bitwise_xor.reduce(own.reshape(-1, m), axis=0)).sum(axis=1, dtype=np.int64)
+                good = ((den + num) * bits <= (den - num) * (size + sizes[lo:hi])) & (labels[lo:hi] != label)
+                asks[k] |= good.any()
+                asked[spot[lo:hi][good]] = True
+        out = [t.loc[some, ["cluster", "id", "label"]].assign(asks=side) for t, some, side in ((x, asks, True), (y, asked, False)) if some.any()]
+        return pd.concat(out) if out else none
+
+    return run
+
+
 def _looked_up(n: int, num: int, den: int):
     """One link from each row to each other component, by an inverted index over the block's members."""
 

@@ -249,6 +249,22 @@ def test_partners_share_a_signature():
                 assert len(np.intersect1d(enum.signatures(a), enum.signatures(b)))
 
 
+def test_sketches_keep_links():
+    rng = np.random.default_rng(8)
+    draw = lambda k: rng.integers(0, 1 << 63, k, dtype=np.uint64)
+    apart = 0
+    for size in (0, 1, 5, 63, 64, 65, 300, 2000, 70_000):
+        for share in (0.0, 0.5, 0.79, 0.8, 0.81, 0.9, 1.0):
+            both = draw(round(size * 2 * share / (1 + share)))
+            a, b = (np.unique(np.concatenate([both, draw(size - len(both))])) for _ in range(2))
+            may = ngram_join.may_link(ngram_join._sketch(a), ngram_join._sketch(b), len(a), len(b), 80, 100)
+            assert may or not ngram_join.linked(a, b, 80, 100)
+            apart += not may
+    assert apart > 5
+    a = draw(100)
+    assert ngram_join.may_link(ngram_join._sketch(a), ngram_join._sketch(a[:80]), 100, 80, 80, 100)
+
+
 def test_empty_tables(spark):
     df = frame(spark, [(1, "x")]).limit(0)
     bench = spark.createDataFrame([], "item_id long, text string")
