@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
 
 import numpy as np
@@ -10,7 +11,7 @@ import pyarrow.compute as pc
 import xxhash
 
 #: Bytes of text that are handled at once, unless one text alone is longer.
-SLICE_BYTES = 4 << 20
+SLICE_BYTES = 2 << 20
 _BLOCK = 1 << 20
 _BASE = 0x9E3779B97F4A7C15
 _ONE = np.uint64(1)
@@ -170,8 +171,18 @@ def binary_column(data: np.ndarray, at: np.ndarray, kind: pa.DataType | None = N
     return pa.Array.from_buffers(kind or pa.large_binary(), len(at) - 1, [None, pa.py_buffer(at.astype(np.int64)), pa.py_buffer(np.ascontiguousarray(data))])
 
 
+def release() -> None:
+    """Gives back to the machine what a worker has freed, as Spark keeps workers from stage to stage."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):  # not glibc
+        pass
+
+
 def slices(batches: Iterator[pa.RecordBatch], text: str = "text", most: int = SLICE_BYTES) -> Iterator[pa.RecordBatch]:
     """Batches cut so that each holds at most that many bytes of text, or one row."""
+    release()
     for batch in batches:
         if not batch.num_rows:
             continue
@@ -182,3 +193,4 @@ def slices(batches: Iterator[pa.RecordBatch], text: str = "text", most: int = SL
             hi = max(lo + 1, int(np.searchsorted(total, total[lo] + most, side="right")) - 1)
             yield batch.slice(lo, hi - lo)
             lo = hi
+        release()

@@ -11,6 +11,7 @@ in some encoding made by the library, which makes the sequence the encoding of t
 from __future__ import annotations
 
 import bisect
+import functools
 import hashlib
 import re
 
@@ -31,16 +32,9 @@ WINDOW = 32
 
 class TreeEncoder:
     def __init__(self, path: str, leaf: int = LEAF, window: int = WINDOW):
-        from tokenizers import Tokenizer, normalizers
-
-        self.whole = Tokenizer.from_file(path)
-        self.part = Tokenizer.from_file(path)
-        for tok in (self.whole, self.part):
-            tok.no_truncation()
-            tok.no_padding()
+        self.path = path
+        self.whole = self._tokenizer()
         self.normalise = (lambda s, f=self.whole.normalizer: f.normalize_str(s)) if self.whole.normalizer else (lambda s: s)
-        self.part.normalizer = normalizers.Sequence([])
-        self.part.encode_special_tokens = True
         added = [(t.content, i) for i, t in self.whole.get_added_tokens_decoder().items()]
         self.special = dict(added)
         self.marks = re.compile("|".join(re.escape(x) for x, _ in sorted(added, key=lambda t: -len(t[0])))) if added else None
@@ -53,6 +47,24 @@ class TreeEncoder:
         self.token_at = np.cumsum([0, *(len(t.encode()) + 1 for t in tokens)])
         self.token_bytes = np.frombuffer("".join(t + " " for t in tokens).encode(), np.uint8)
 
+    def _tokenizer(self):
+        from tokenizers import Tokenizer
+
+        tok = Tokenizer.from_file(self.path)
+        tok.no_truncation()
+        tok.no_padding()
+        return tok
+
+    @functools.cached_property
+    def part(self):
+        """For parts of normalised text; only long words need it."""
+        from tokenizers import normalizers
+
+        tok = self._tokenizer()
+        tok.normalizer = normalizers.Sequence([])
+        tok.encode_special_tokens = True
+        return tok
+
     def encode(self, column) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all texts one after another and the texts' limits among them.
 
