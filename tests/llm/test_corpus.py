@@ -197,6 +197,37 @@ def test_line_dedup(spark, docs):
     assert any(not r[4] for r in got)
 
 
+def test_line_dedup_links_by_edit_similarity(spark):
+    """Recall against edit similarity alone, in lines of 5 to 40 words that differ by a letter, a word or more."""
+    rng = random.Random(3)
+    letters = "abcdefghijklmnopqrstuvwxyz"
+    word = lambda: "".join(rng.choice(letters) for _ in range(rng.randrange(2, 10)))
+    rows, kinds = [], []
+    for n in (5, 10, 20, 40):
+        for kind in ("letter", "word", "tenth of letters", "sixth of letters") * 40:
+            a = [word() for _ in range(n)]
+            b = list(a)
+            if kind == "word":
+                b[rng.randrange(n)] = word()
+            b = list(" ".join(b))
+            for _ in range({"letter": 1, "word": 0, "sixth of letters": len(b) // 6}.get(kind, len(b) // 10)):
+                k = rng.choice([i for i, c in enumerate(b) if c != " "])
+                b[k] = rng.choice(letters)
+            rows += [(2 * len(kinds), " ".join(a)), (2 * len(kinds) + 1, "".join(b))]
+            kinds.append((n, kind))
+    got = {r.doc_id: r.class_doc for r in line_dedup.line_classes(frame(spark, rows), spark).collect()}
+    share: dict = {}
+    for k, kind in enumerate(kinds):
+        want = {r[0]: r[2] for r in line_dedup.brute_force(rows[2 * k : 2 * k + 2])}
+        if want[2 * k] == want[2 * k + 1]:
+            share.setdefault(kind, []).append(got[2 * k] == got[2 * k + 1])
+    print({kind: (len(x), sum(x) / len(x)) for kind, x in share.items()})
+    share = {kind: sum(x) / len(x) for kind, x in share.items()}
+    # edits of letters all over a line leave few of its n-grams: the README gives the recall
+    assert all(x >= 0.95 for (n, kind), x in share.items() if kind == "letter" or kind == "word" and n > 5)
+    assert all(x >= 0.65 for (_, kind), x in share.items() if kind in ("word", "tenth of letters"))
+
+
 def test_simhash_of_long_and_short_lines(spark, monkeypatch):
     df = spark.createDataFrame([(list(range(n)),) for n in (1, 2, 5, 64, 333)], "x array<long>").select(F.transform("x", lambda v: F.xxhash64(v)).alias("h"))
     for packed in (32_000, 4):
