@@ -228,6 +228,13 @@ def test_line_dedup_links_by_edit_similarity(spark):
     assert all(x >= 0.65 for (_, kind), x in share.items() if kind in ("word", "tenth of letters"))
 
 
+def test_line_dedup_of_short_lines(spark):
+    rows = [(1, "Read more\n\n---\n版权所有\nOK"), (2, "read more!\n\n---\n版权所有。\nok\n保留所有权利请勿转载本文内容"), (3, "保留所有权利请勿转载本文内容")]
+    got = sorted(map(tuple, line_dedup.line_classes(frame(spark, rows), spark).collect()))
+    assert [(d, k) for d, k, *_, kept in got if not kept] == [(2, 0), (2, 3), (2, 4), (3, 0)]
+    assert got == sorted(line_dedup.brute_force(rows))
+
+
 def test_simhash_of_long_and_short_lines(spark, monkeypatch):
     df = spark.createDataFrame([(list(range(n)),) for n in (1, 2, 5, 64, 333)], "x array<long>").select(F.transform("x", lambda v: F.xxhash64(v)).alias("h"))
     for packed in (32_000, 4):
