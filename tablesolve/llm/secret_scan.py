@@ -6,10 +6,11 @@ ask whether it could be a random string of that encoding: chi-squared uniformity
 alphabet, the number of runs above and below the middle, and serial correlation. The battery's
 value is the least of the three p-values, corrected for their number.
 
-Structured tokens can pass such tests by chance, short ones more often. So tokens without a
-digit, which are words and names, serve as decoys: for each band of lengths the threshold is the
-lowest one at which the decoys' passing rate, applied to the band's candidates, foresees at most
-a share of FALSE_SHARE false discoveries. A band without evidence discovers nothing.
+Structured tokens can pass such tests by chance, short ones more often. How often is told by
+generated decoys: words and numbers strung together in several styles, DECOYS of them for each
+kind of token and band of lengths. A band's threshold is the lowest one at which the decoys'
+passing rate, applied to the band's candidates, foresees at most a share of FALSE_SHARE false
+discoveries. So a band has evidence whatever other tokens the table holds.
 """
 
 from __future__ import annotations
@@ -33,6 +34,19 @@ FALSE_SHARE = 0.05
 BANDS = [20, 24, 28, 32, 40, 48, 64, 96, 128]
 #: Steps of the histogram of p-values.
 STEPS = 100
+#: Styles of decoys: case of words, what joins them, and per cent of words with a number.
+STYLES = [("lower", "", 0), ("title", "", 0), ("upper", "_", 0), ("lower", "-", 0), ("title", "/", 0), ("lower", "", 40), ("title", "", 40), ("upper", "_", 40), ("lower", "-", 40), ("lower", "/", 40)]
+#: Generated decoys of each style and band.
+DECOYS = 500
+#: Words of decoys: frequent ones of several languages, and of names in programs and paths.
+_WORDS = """the and that with from this which have were their there about would other these people after first because between
+under through before during without general information development international government university community application
+administration configuration environment authentication connection database service server client request response handler manager
+factory builder controller component interface document content index image style script source static public private system user
+account session message error value number string object function method class module package version release update install build
+test data file path name type list item page view model table column field query result report status order product customer price
+und der die das nicht eine werden verfahren entwicklung gesellschaft regierung wirtschaft verbindung einstellung les des une pour
+dans avec sont developpement gouvernement entreprise los las una para como desarrollo gobierno informacion sistema""".split()
 _TOKEN = rf"[A-Za-z0-9+/_=-]{{{SHORTEST},}}"
 _DIGIT, _LOWER, _UPPER = "0123456789", "abcdefghijklmnopqrstuvwxyz", "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
 
@@ -103,23 +117,49 @@ def _band(n: Column) -> Column:
     return out
 
 
-def thresholds(tokens: DataFrame) -> dict[int, int]:
-    """The lowest histogram step for each band at which false discoveries stay below FALSE_SHARE.
+def decoys(spark: SparkSession) -> DataFrame:
+    """token: structured strings of each style, from the shortest to the longest band.
 
-    What is gathered has one row for each band, step and side, however large the corpus.
+    Which words follow each other depends on the token's number alone, so the same decoys are made
+    every time. A style is a case of words, what joins them and how often a number comes after one.
     """
-    counts = tokens.groupBy("band", "decoy", F.floor(F.least(F.col("p"), F.lit(0.999)) * STEPS).cast("int").alias("step")).count().collect()
+    lengths = [n for low, high in zip(BANDS, [*BANDS[1:], 2 * BANDS[-1]], strict=True) for n in (low, (low + high) // 2)]
+    rows = spark.range(len(STYLES) * len(lengths) * (DECOYS // 2), numPartitions=8)
+    which = lambda *parts: F.xxhash64(F.col("id"), *map(F.lit, parts))
+    case, glue, often = (F.element_at(F.array(*(F.lit(style[c]) for style in STYLES)), (F.col("id") % len(STYLES) + 1).cast("int")) for c in range(3))
+    size = F.element_at(F.array(*map(F.lit, lengths)), (F.floor(F.col("id") / len(STYLES)) % len(lengths) + 1).cast("int"))
+    rows = rows.select("id", case.alias("case"), glue.alias("glue"), often.alias("often"), size.alias("size"), F.array(*map(F.lit, _WORDS)).alias("words"))
+    pieces = []
+    for k in range(40):
+        word = F.element_at("words", (F.pmod(which("w", k), F.lit(len(_WORDS))) + 1).cast("int"))
+        word = F.when(F.col("case") == "upper", F.upper(word)).when(F.col("case") == "title", F.initcap(word)).otherwise(word)
+        number = F.when(F.pmod(which("n", k), F.lit(100)) < F.col("often"), F.pmod(which("d", k), F.lit(10_000)).cast("string")).otherwise("")
+        pieces.append(F.concat(word, number))
+    return rows.select(F.substring(F.array_join(F.array(*pieces), "\x00"), 1, 4 * BANDS[-1]).alias("t"), "glue", "size").select(F.expr("substring(replace(t, chr(0), glue), 1, size)").alias("token"))
+
+
+def _kind(token: Column) -> Column:
+    """Tokens with digits and without are controlled apart, so that words do not raise the threshold of keys."""
+    return token.rlike("[0-9]").cast("int")
+
+
+def _steps(tokens: DataFrame) -> dict[tuple[int, int], list[int]]:
+    """A histogram of p for each kind and band: one row each and step is gathered, however large the table."""
+    out: dict = {}
+    for r in tokens.groupBy("kind", "band", F.floor(F.least(F.col("p"), F.lit(0.999)) * STEPS).cast("int").alias("step")).count().collect():
+        out.setdefault((r["kind"], r["band"]), [0] * STEPS)[r["step"]] += r["count"]
+    return out
+
+
+def thresholds(tokens: DataFrame, spark: SparkSession) -> dict[tuple[int, int], int]:
+    """The lowest step for each kind and band at which false discoveries stay below FALSE_SHARE."""
+    null = _steps(_battery(decoys(spark)).select("p", _kind(F.col("token")).alias("kind"), _band(F.char_length("token")).alias("band")))
     out = {}
-    for band in range(len(BANDS)):
-        own = {d: [0] * STEPS for d in (True, False)}
-        for r in counts:
-            if r["band"] == band:
-                own[r["decoy"]][r["step"]] += r["count"]
-        decoys, all_ = sum(own[True]), sum(own[False])
+    for own, found in _steps(tokens).items():
+        made, all_ = null.get(own, [0] * STEPS), sum(found)
         for step in range(1, STEPS):
-            passed, taken = sum(own[True][step:]), sum(own[False][step:])
-            if taken and (passed + 0.5) / (decoys + 1) * all_ <= FALSE_SHARE * taken:
-                out[band] = step
+            if sum(found[step:]) and (sum(made[step:]) + 0.5) / (sum(made) + 1) * all_ <= FALSE_SHARE * sum(found[step:]):
+                out[own] = step
                 break
     return out
 
@@ -138,12 +178,12 @@ def scan_secrets(docs: DataFrame, spark: SparkSession) -> DataFrame:
     found = cut(found.withColumn("tokens", F.filter("tokens", lambda t: ~clash(t))), spark)
     tokens = _battery(found.select("doc_id", F.explode("tokens").alias("t")).select("doc_id", "t.start", "t.stop", "t.token"))
     mixed = F.col("token").rlike("[0-9]") & F.col("token").rlike("[A-Za-z]")
-    tokens = tokens.filter(mixed | ~F.col("token").rlike("[0-9]"))
-    tokens = cut(tokens.select("doc_id", "start", "stop", "p", (~mixed).alias("decoy"), _band(F.char_length("token")).alias("band")), spark)
+    tokens = tokens.filter(mixed)
+    tokens = cut(tokens.select("doc_id", "start", "stop", "p", _kind(F.col("token")).alias("kind"), _band(F.char_length("token")).alias("band")), spark)
     limit = F.lit(None).cast("int")
-    for band, step in thresholds(tokens).items():
-        limit = F.when(F.col("band") == band, step).otherwise(limit)
-    random = tokens.filter(~F.col("decoy") & (F.floor(F.least(F.col("p"), F.lit(0.999)) * STEPS) >= limit))
+    for (kind, band), step in thresholds(tokens, spark).items():
+        limit = F.when((F.col("kind") == kind) & (F.col("band") == band), step).otherwise(limit)
+    random = tokens.filter(F.floor(F.least(F.col("p"), F.lit(0.999)) * STEPS) >= limit)
     random = random.groupBy("doc_id").agg(F.collect_list(F.struct("start", F.lit(3).alias("kind"), "stop")).alias("random"))
     plain = F.transform("base", lambda b: F.struct(b["start"].alias("start"), b["kind"].alias("kind"), b["stop"].alias("stop")))
     out = found.select("doc_id", F.array_sort(plain).alias("base")).join(random, "doc_id", "left")

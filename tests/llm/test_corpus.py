@@ -68,6 +68,16 @@ def test_secret_battery_tells_random_from_structured(spark):
     assert not found - set(range(60))
 
 
+def test_long_random_keys_without_decoys(spark):
+    rng = random.Random(4)
+    alphabet = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/"
+    rows = [(k, "see " + "".join(rng.choice(alphabet) for _ in range(63)) + "7 here") for k in range(10)]
+    rows += [(100 + k, f"see {t} here") for k, t in enumerate(["release1" * 8, "module/version12/module/version13/module/version14/module/version15"])]
+    found = {r.doc_id for r in secret_scan.scan_secrets(frame(spark, rows), spark).filter("n_random > 0").collect()}
+    assert len(found) >= 9 and not found & {100, 101}
+    assert secret_scan.scan_secrets(frame(spark, rows[:1]), spark).first().n_random == 1
+
+
 def test_pii(spark, docs, hard):
     more = [(10**6, "x 1.2.3.4 999.1.1.1 4111 1111 1111 1111 +1 (988) 555-2485 a@b.c+d@e.fg 0000000000001.2.3.4")]
     more += [(10**6 + k, "common, zebracorn ann@x.example.com") for k in range(1, 4)]
