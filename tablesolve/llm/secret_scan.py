@@ -35,7 +35,7 @@ BANDS = [20, 24, 28, 32, 40, 48, 64, 96, 128]
 #: Steps of the histogram of p-values.
 STEPS = 100
 #: Styles of decoys: case of words, what joins them, and per cent of words with a number.
-STYLES = [("lower", "", 0), ("title", "", 0), ("upper", "_", 0), ("lower", "-", 0), ("title", "/", 0), ("lower", "", 40), ("title", "", 40), ("upper", "_", 40), ("lower", "-", 40), ("lower", "/", 40)]
+STYLES = [("lower", "", 0), ("upper", "", 0), ("title", "", 0), ("upper", "_", 0), ("lower", "-", 0), ("title", "/", 0), ("lower", "", 40), ("title", "", 40), ("upper", "_", 40), ("lower", "-", 40), ("lower", "/", 40)]
 #: Generated decoys of each style and band.
 DECOYS = 500
 #: Words of decoys: frequent ones of several languages, and of names in programs and paths.
@@ -75,10 +75,13 @@ def _tail(z: Column) -> Column:
 
 
 def alphabet(token: Column) -> Column:
-    """The inferred encoding's symbols in order: hex, base32, one case with digits, base62 or base64."""
+    """The inferred encoding's symbols in order: hex, letters of one case or two, base32, one case with digits, base62 or base64."""
     return (
         F.when(token.rlike("^[0-9a-f]+$"), _DIGIT + _LOWER[:6])
         .when(token.rlike("^[0-9A-F]+$"), _DIGIT + _UPPER[:6])
+        .when(token.rlike("^[A-Z]+=*$"), _UPPER)
+        .when(token.rlike("^[a-z]+=*$"), _LOWER)
+        .when(token.rlike("^[A-Za-z]+=*$"), _UPPER + _LOWER)
         .when(token.rlike("^[A-Z2-7]+=*$"), _UPPER + "234567")
         .when(token.rlike("^[a-z0-9]+$"), _DIGIT + _LOWER)
         .when(token.rlike("^[A-Z0-9]+$"), _DIGIT + _UPPER)
@@ -139,8 +142,8 @@ def decoys(spark: SparkSession) -> DataFrame:
 
 
 def _kind(token: Column) -> Column:
-    """Tokens with digits and without are controlled apart, so that words do not raise the threshold of keys."""
-    return token.rlike("[0-9]").cast("int")
+    """Tokens with digits, letters of one case and others are controlled apart, so that words do not raise the threshold of keys."""
+    return F.when(token.rlike("[0-9]"), 0).when(token.rlike("^([a-z]+|[A-Z]+)=*$"), 1).when(token.rlike("^[A-Za-z]+=*$"), 2).otherwise(3)
 
 
 def _steps(tokens: DataFrame) -> dict[tuple[int, int], list[int]]:
@@ -177,8 +180,6 @@ def scan_secrets(docs: DataFrame, spark: SparkSession) -> DataFrame:
     clash = lambda t: F.exists("base", lambda b: (b["start"] < t["stop"]) & (t["start"] < b["stop"]))
     found = cut(found.withColumn("tokens", F.filter("tokens", lambda t: ~clash(t))), spark)
     tokens = _battery(found.select("doc_id", F.explode("tokens").alias("t")).select("doc_id", "t.start", "t.stop", "t.token"))
-    mixed = F.col("token").rlike("[0-9]") & F.col("token").rlike("[A-Za-z]")
-    tokens = tokens.filter(mixed)
     tokens = cut(tokens.select("doc_id", "start", "stop", "p", _kind(F.col("token")).alias("kind"), _band(F.char_length("token")).alias("band")), spark)
     limit = F.lit(None).cast("int")
     for (kind, band), step in thresholds(tokens, spark).items():

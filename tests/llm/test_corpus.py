@@ -78,6 +78,17 @@ def test_long_random_keys_without_decoys(spark):
     assert secret_scan.scan_secrets(frame(spark, rows[:1]), spark).first().n_random == 1
 
 
+def test_random_keys_without_digits(spark):
+    rng = random.Random(6)
+    letters = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz"
+    keys = ["".join(rng.choice(a) for _ in range(n)) for a, n in ((letters, 24), (letters, 44), (letters[26:], 64), (letters + "+/", 44)) for _ in range(10)]
+    plain = ["internationalizationconfigurationenvironmentmanagement", "ApplicationServerConnectionHandlerFactoryBuilder", "docs/general/information/about/the/university/community"] * 4
+    rows = [(k, f"see {t} here") for k, t in enumerate(keys + plain)]
+    found = {r.doc_id for r in secret_scan.scan_secrets(frame(spark, rows), spark).filter("n_random > 0").collect()}
+    print([len(found & set(range(k, k + 10))) for k in range(0, 40, 10)])
+    assert len(found & set(range(40))) >= 34 and not found - set(range(40))
+
+
 def test_pii(spark, docs, hard):
     more = [(10**6, "x 1.2.3.4 999.1.1.1 4111 1111 1111 1111 +1 (988) 555-2485 a@b.c+d@e.fg 0000000000001.2.3.4")]
     more += [(10**6 + k, "common, zebracorn ann@x.example.com") for k in range(1, 4)]
