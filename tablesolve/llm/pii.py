@@ -1,11 +1,12 @@
 """Sanitisation of personal data, with terms that reveal it found from corpus statistics.
 
 Addresses, card and phone numbers are found by pattern; each distinct value is a protected
-entity. Words near an entity are candidate terms. With p(e) the share of documents that hold the
+entity. All words of a document are candidate terms of its entities. With p(e) the share of documents that hold the
 entity and p(e|t) its share among those that hold the term, a term discloses
 log(p(e|t)/p(e)) / log(1/p(e)) of the entity's information, 1 if it gives it away. A term that
-was seen beside the entity in two or more documents and discloses at least a threshold is
-generalised to its first letters, or removed beyond a second threshold.
+was seen with the entity in two or more documents and discloses at least a threshold is
+generalised to its first letter, or removed beyond a second threshold, wherever it stands in a
+document that holds the entity.
 """
 
 from __future__ import annotations
@@ -23,19 +24,18 @@ from tablesolve.llm._session import cut
 from tablesolve.llm._text import Words, slices
 
 KINDS = ["email", "ip", "card", "phone", "term"]
-#: Words on either side of an entity that are candidate terms, and characters that are looked at.
-NEAR, REACH = 6, 160
 #: Shares of an entity's information from which a term is generalised, and removed.
 GENERALISE, REMOVE = 0.8, 0.95
-#: Documents in which a term must stand beside the entity.
+#: Documents in which a term must occur with the entity; of one document, every word seen nowhere else would disclose.
 SUPPORT = 2
+_PAIRS = 500_000
 
 # The patterns of the base matches.
 EMAIL = r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+"
 IP = r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)"
 CARD = r"[0-9]([\x20-]?[0-9])+"
 PHONE = r"\+[0-9][\x20().0-9-]+[0-9]"
-TERM = r"[A-Za-z\x80-\U0010FFFF]{4,}"
+TERM = r"[A-Za-z\x80-\U0010FFFF]+"
 
 
 def luhn(digits: str) -> bool:
@@ -63,41 +63,56 @@ def entities(text: str) -> list[tuple[int, int, int]]:
     return out
 
 
-def _terms(text: str, spans: list[tuple[int, int, int]]) -> list[tuple[int, str, int, int]]:
-    """(entity's index, term, start, stop) of the words near each entity that are in no entity."""
-    out = []
-    for i, (_, s, e) in enumerate(spans):
-        lo, hi = max(0, s - REACH), min(len(text), e + REACH)
-        before = [m for m in re.finditer(TERM, text[lo:s]) if lo == 0 or m.start() > 0][-NEAR:]
-        after = [m for m in re.finditer(TERM, text[e:hi]) if hi == len(text) or m.end() < hi - e][:NEAR]
-        for base, m in [(lo, m) for m in before] + [(e, m) for m in after]:
-            a, b = base + m.start(), base + m.end()
-            if not any(x < b and a < y for _, x, y in spans):
-                out.append((i, m[0], a, b))
-    return out
+def _terms(text: str, spans: list[tuple[int, int, int]]) -> list[tuple[str, int, int]]:
+    """(term, start, stop) of the words that are in no entity."""
+    cover = bytearray(len(text))
+    for _, s, e in spans:
+        cover[s:e] = b"\x01" * (e - s)
+    return [(m[0], *m.span()) for m in re.finditer(TERM, text) if cover.find(1, *m.span()) < 0]
+
+
+def _codes(terms: list[tuple[str, int, int]]) -> np.ndarray:
+    return Words(pa.array([t[0] for t in terms], pa.large_string()), "letters", lower=True).hashes().astype(np.int64)
 
 
-_NEAR = "entity long, term long, start int, stop int"
-_FOUND = f"doc_id long, base array<struct<kind:int,start:int,stop:int>>, near array<struct<{_NEAR.replace(' ', ':').replace(',:', ',')}>>"
+_FOUND = "doc_id long, base array<struct<kind:int,start:int,stop:int>>, names array<long>"
 
 
 def _find(batches):
     span = pa.struct([("kind", pa.int32()), ("start", pa.int32()), ("stop", pa.int32())])
-    close = pa.struct([("entity", pa.int64()), ("term", pa.int64()), ("start", pa.int32()), ("stop", pa.int32())])
     for batch in slices(batches):
-        base, near = [], []
+        base, names = [], []
         for text in batch.column("text").to_pylist():
             text = text or ""
             spans = entities(text)
             base.append([{"kind": k, "start": s, "stop": e} for k, s, e in spans])
-            own = []
-            if spans:
-                names = [xxhash.xxh64_intdigest(re.sub(r"[^a-z0-9@.]", "", text[s:e].lower()), seed=k) for k, s, e in spans]
-                terms = _terms(text, spans)
-                codes = Words(pa.array([t for _, t, _, _ in terms], pa.large_string()), "alnum", lower=True).hashes().astype(np.int64)
-                own = [{"entity": names[i] - (1 << 63), "term": int(c), "start": a, "stop": b} for (i, _, a, b), c in zip(terms, codes, strict=True)]
-            near.append(own)
-        yield pa.RecordBatch.from_arrays([batch.column("doc_id").cast(pa.int64()), pa.array(base, pa.list_(span)), pa.array(near, pa.list_(close))], ["doc_id", "base", "near"])
+            names.append(sorted({xxhash.xxh64_intdigest(re.sub(r"[^a-z0-9@.]", "", text[s:e].lower()), seed=k) - (1 << 63) for k, s, e in spans}))
+        yield pa.RecordBatch.from_arrays([batch.column("doc_id").cast(pa.int64()), pa.array(base, pa.list_(span)), pa.array(names, pa.list_(pa.int64()))], ["doc_id", "base", "names"])
+
+
+def _together(batches):
+    """entity, term of each document, once each."""
+    for batch in slices(batches):
+        for text, names in zip(batch.column("text").to_pylist(), batch.column("names").to_pylist(), strict=True):
+            term = np.unique(_codes(_terms(text or "", entities(text or ""))))
+            step = max(1, _PAIRS // max(1, len(term)))
+            for k in range(0, len(names), step):
+                own = np.array(names[k : k + step], np.int64)
+                yield pa.RecordBatch.from_arrays([pa.array(np.repeat(own, len(term))), pa.array(np.tile(term, len(own)))], ["entity", "term"])
+
+
+def _places(batches):
+    """doc_id and every occurrence of the terms that are told of its entities."""
+    mark = pa.struct([("start", pa.int32()), ("stop", pa.int32()), ("disclosure", pa.float64())])
+    for batch in slices(batches):
+        out = []
+        for text, told in zip(batch.column("text").to_pylist(), batch.column("told").to_pylist(), strict=True):
+            most: dict = {}
+            for x in told:
+                most[x["term"]] = max(most.get(x["term"], 0.0), x["disclosure"])
+            terms = _terms(text or "", entities(text or ""))
+            out.append([{"start": a, "stop": b, "disclosure": most[c]} for (_, a, b), c in zip(terms, _codes(terms).tolist(), strict=True) if c in most])
+        yield pa.RecordBatch.from_arrays([batch.column("doc_id").cast(pa.int64()), pa.array(out, pa.list_(mark))], ["doc_id", "terms"])
 
 
 def _frequency(batches):
@@ -116,8 +131,7 @@ def _frequency(batches):
 
     for batch in slices(batches):
         words = Words(batch.column("text"), "letters", lower=True)
-        good = words.ends - words.starts >= 4
-        h, row = words.hashes()[good], words.row[good]
+        h, row = words.hashes(), words.row
         if not len(h):
             continue
         order = np.argsort(h, kind="stable")
@@ -138,15 +152,18 @@ def disclosing(docs: DataFrame, found: DataFrame) -> DataFrame:
 
     Counted over all documents; an entity that every document holds has nothing to disclose.
     """
-    near = found.select("doc_id", F.explode("near").alias("x")).select("doc_id", "x.entity", "x.term").distinct()
-    pairs = near.groupBy("entity", "term").agg(F.count(F.lit(1)).alias("both")).filter(F.col("both") >= SUPPORT)
-    holds = near.select("doc_id", "entity").distinct().groupBy("entity").agg(F.count(F.lit(1)).alias("n_entity"))
-    term = docs.select("text").mapInArrow(_frequency, "term long, n long").groupBy("term").agg(F.sum("n").alias("n_term"))
     total = F.lit(float(max(1, found.count())))
+    names = found.select("doc_id", F.explode("names").alias("entity"))
+    # one document's entity has no pair with enough support
+    holds = names.groupBy("entity").agg(F.count(F.lit(1)).alias("n_entity")).filter((F.col("n_entity") >= SUPPORT) & (F.col("n_entity") < total))
+    own = names.join(holds, "entity").groupBy("doc_id").agg(F.collect_list("entity").alias("names"))
+    pairs = docs.join(own, "doc_id").select("text", "names").mapInArrow(_together, "entity long, term long")
+    pairs = pairs.groupBy("entity", "term").agg(F.count(F.lit(1)).alias("both")).filter(F.col("both") >= SUPPORT)
+    term = docs.select("text").mapInArrow(_frequency, "term long, n long").groupBy("term").agg(F.sum("n").alias("n_term"))
     known = pairs.join(holds, "entity").join(term, "term")
     given = F.least(F.lit(1.0), F.col("both") / F.greatest("n_term", "both"))
     share = 1 - F.log(given) / F.log(F.col("n_entity") / total)
-    return known.filter(F.col("n_entity") < total).select("entity", "term", share.alias("disclosure")).filter(F.col("disclosure") >= GENERALISE)
+    return known.select("entity", "term", share.alias("disclosure")).filter(F.col("disclosure") >= GENERALISE)
 
 
 def scan(docs: DataFrame, spark: SparkSession) -> DataFrame:
@@ -158,9 +175,10 @@ def scan(docs: DataFrame, spark: SparkSession) -> DataFrame:
     docs = docs.select("doc_id", "text")
     found = cut(docs.mapInArrow(_find, _FOUND), spark)
     told = disclosing(docs, found)
-    near = found.select("doc_id", F.explode("near").alias("x")).select("doc_id", "x.*")
-    hits = near.join(told, ["entity", "term"]).groupBy("doc_id", "start", "stop").agg(F.max("disclosure").alias("disclosure"))
-    hits = hits.groupBy("doc_id").agg(F.array_sort(F.collect_list(F.struct("start", "stop", "disclosure"))).alias("terms"))
+    told = told.groupBy("entity").agg(F.collect_list(F.struct("term", "disclosure")).alias("told"))
+    names = found.select("doc_id", F.explode("names").alias("entity"))
+    told = names.join(told, "entity").groupBy("doc_id").agg(F.flatten(F.collect_list("told")).alias("told"))
+    hits = docs.join(told, "doc_id").mapInArrow(_places, "doc_id long, terms array<struct<start:int,stop:int,disclosure:double>>")
     none = F.array().cast("array<struct<start:int,stop:int,disclosure:double>>")
     return found.select("doc_id", "base").join(hits, "doc_id", "left").withColumn("terms", F.coalesce("terms", none))
 
@@ -204,22 +222,25 @@ def report(found: DataFrame) -> DataFrame:
 def brute_force(docs: list[tuple]) -> list[tuple]:
     """Base counts and digest, and the number of disclosing terms, by plain counting, for tests."""
     import math
+    from collections import Counter
 
     fold = {i: chr(i + 32) for i in range(65, 91)}
     spans = {d: entities(t or "") for d, t in docs}
-    words = {d: {w.translate(fold) for w in re.findall(r"[A-Za-z\x80-\U0010FFFF]+", t or "") if len(w.encode()) >= 4} for d, t in docs}
+    words = {d: {w.translate(fold) for w in re.findall(TERM, t or "")} for d, t in docs}
+    frequency = Counter(w for own in words.values() for w in own)
     near, holds = {}, {}
     for d, t in docs:
-        for i, w, a, b in _terms(t or "", spans[d]):
-            k, s, e = spans[d][i]
-            name = (k, re.sub(r"[^a-z0-9@.]", "", t[s:e].lower()))
-            near.setdefault((name, w.translate(fold)), set()).add((d, a, b))
+        for name in {(k, re.sub(r"[^a-z0-9@.]", "", t[s:e].lower())) for k, s, e in spans[d]}:
             holds.setdefault(name, set()).add(d)
+            for w, a, b in _terms(t or "", spans[d]):
+                near.setdefault((name, w.translate(fold)), set()).add((d, a, b))
     hits: dict = {d: set() for d in spans}
     for (name, w), spots in near.items():
         both = len({d for d, _, _ in spots})
-        n_term = max(both, sum(w in own for own in words.values()))
         n = len(holds[name])
+        if both < SUPPORT:
+            continue
+        n_term = max(both, frequency[w])
         if both >= SUPPORT and n < len(docs) and 1 - math.log(min(1, both / n_term)) / math.log(n / len(docs)) >= GENERALISE:
             for d, a, b in spots:
                 hits[d].add((a, b))

@@ -101,6 +101,15 @@ def test_pii(spark, docs, hard):
     assert clean[10**6 + 1] == "common,  [EMAIL]"
 
 
+def test_pii_far_and_repeated_terms(spark):
+    gap = "some common word " * 40
+    rows = [(k, f"Zebracorn ann@x.example.com {gap}Zebracorn {gap}李小 Bo") for k in range(3)] + [(10 + k, gap) for k in range(60)]
+    clean = {r.doc_id: r.text for r in pii.sanitise(frame(spark, rows), spark).collect()}
+    assert clean[0] == f" [EMAIL] {gap} {gap} " and clean[10] == gap
+    got = sorted((r[0], *r[1:6], r.n_terms) for r in pii.report(pii.scan(frame(spark, rows), spark)).collect())
+    assert got == sorted(pii.brute_force(rows))
+
+
 def test_substring_dedup(spark, docs, hard):
     for rows in (hard, docs):
         got = sorted(map(tuple, substring_dedup.remove_repeats(frame(spark, rows), spark).collect()))
