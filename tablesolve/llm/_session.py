@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
+import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -26,10 +28,33 @@ def shared_folder(spark: SparkSession) -> str:
     return context.getCheckpointDir()
 
 
+def _path(spark: SparkSession, name: str):
+    path = spark._jvm.org.apache.hadoop.fs.Path(name)
+    return path, path.getFileSystem(spark._jsc.hadoopConfiguration())
+
+
 def cut(df: DataFrame, spark: SparkSession) -> DataFrame:
-    """The same rows, written to the shared folder; a later failure restarts from there."""
-    shared_folder(spark)
-    return df.checkpoint(eager=True)
+    """The same rows, written as a table to the shared folder; a later failure restarts from there.
+
+    The table goes when it is released, or else when the driver ends.
+    """
+    folder = f"{shared_folder(spark)}/cut-{uuid.uuid4().hex}"
+    df.write.option("compression", "zstd").parquet(folder)
+    path, files = _path(spark, folder)
+    files.deleteOnExit(path)
+    out = spark.read.schema(df.schema).parquet(folder)
+    out._folder = folder
+    return out
+
+
+def release(spark: SparkSession, *frames: DataFrame | None) -> None:
+    """Deletes tables that ``cut`` wrote and nothing reads any more, and lets Spark drop the shuffles behind them."""
+    for df in frames:
+        if folder := getattr(df, "_folder", None):
+            path, files = _path(spark, folder)
+            files.delete(path, True)
+    gc.collect()
+    spark._jvm.System.gc()
 
 
 def partitions(spark: SparkSession) -> int:

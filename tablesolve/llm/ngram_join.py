@@ -31,7 +31,7 @@ from pyspark.sql import functions as F
 
 from tablesolve.llm._fm import expand
 from tablesolve.llm._graph import components, pivot_pairs, split_buckets
-from tablesolve.llm._session import cut, partitions
+from tablesolve.llm._session import cut, partitions, release
 from tablesolve.llm._text import Words, mix, slices
 
 #: Members up to which all pairs of a signature are compared at once.
@@ -41,7 +41,7 @@ SPARE = 2
 #: Sub-parts for a single part in which up to k elements may differ.
 _SINGLE = {1: 3, 2: 5, 3: 6}
 #: Comparisons of a cluster that are made pair by pair, and rows of a block of the index and of sketches.
-PAIRS, BLOCK, SKETCH_BLOCK = 64, 1000, 8000
+PAIRS, BLOCK, SKETCH_BLOCK = 64, 500, 1000
 #: Buckets of a sketch at most; larger sets have fewer than one bucket an element.
 SKETCH_BITS = 1 << 16
 _DOC, _SAME, _PAIR, _MEMBER = 0, 1, 2, 3
@@ -309,7 +309,10 @@ def _verify(pairs: DataFrame, texts: DataFrame, spark: SparkSession, n: int, num
 
     sieved = attached(pairs, ["size", "sketch"]).filter(F.least("size", "size_a") * den >= F.greatest("size", "size_a") * num)
     sieved = cut(sieved.select("a", "b", "size_a", "size", "sketch_a", "sketch").mapInArrow(_sieved(num, den), "a long, b long"), spark)
-    return cut(attached(sieved, ["packed"]).select("a", "b", "packed_a", "packed").mapInArrow(_checked(n, num, den), "a long, b long"), spark)
+    release(spark)
+    found = cut(attached(sieved, ["packed"]).select("a", "b", "packed_a", "packed").mapInArrow(_checked(n, num, den), "a long, b long"), spark)
+    release(spark, sieved)
+    return found
 
 
 def jaccard_components(docs: DataFrame, spark: SparkSession, n: int = 5, num: int = 80, den: int = 100) -> DataFrame:
@@ -323,6 +326,7 @@ def jaccard_components(docs: DataFrame, spark: SparkSession, n: int = 5, num: in
     shards = 3 * parts
     signed = docs.select("doc_id", "text").mapInArrow(_sign(n, num, den, shards), "lot int, shard int, blob binary")
     rows = cut(signed.repartition(parts, "lot").select("shard", "blob").mapInArrow(_match(), _ROWS), spark)
+    release(spark)
     edges = rows.filter(f"kind = {_SAME}").select("a", "b")
     tried = cut(rows.filter(f"kind = {_PAIR}").select("a", "b").distinct(), spark)
     member = rows.filter(f"kind = {_MEMBER}").select("key", F.col("a").alias("id"))
@@ -330,11 +334,14 @@ def jaccard_components(docs: DataFrame, spark: SparkSession, n: int = 5, num: in
     # the texts of all that is ever compared, read once
     texts = docs.select("doc_id", "text").mapInArrow(_packed(n), "id long, size long, sketch binary, packed binary").join(known, "id")
     texts = cut(texts, spark)
+    release(spark)
 
     def verify(pairs: DataFrame) -> DataFrame:
         return _verify(pairs, texts, spark, n, num, den)
 
-    edges = cut(edges.union(verify(tried)), spark)
+    first = verify(tried)
+    edges = cut(edges.union(first), spark)
+    release(spark, first)
     labels = components(edges, spark)
     for last in (False, True):
         named = cut(split_buckets(member, labels), spark)
@@ -344,10 +351,14 @@ def jaccard_components(docs: DataFrame, spark: SparkSession, n: int = 5, num: in
         if last:
             found = _clusters(named, labels, texts, spark, verify, n, num, den)
         else:
-            found = verify(cut(pivot_pairs(named, edges, tried, []), spark))
+            pairs = cut(pivot_pairs(named, edges, tried), spark)
+            found = verify(pairs)
+            release(spark, pairs, tried)
         if not found.isEmpty():
             edges = edges.union(found)
-            labels = components(edges, spark)
+            older, labels = labels, components(edges, spark)
+            release(spark, older)
+    release(spark, texts)
     out = rows.filter(f"kind = {_DOC}").select(F.col("a").alias("doc_id"), F.col("b").alias("n_shingles"))
     return out.join(labels.withColumnRenamed("id", "doc_id"), "doc_id", "left").select("doc_id", "n_shingles", F.coalesce("label", "doc_id").alias("component_id"))
 
@@ -367,8 +378,10 @@ def _clusters(named: DataFrame, labels: DataFrame, texts: DataFrame, spark: Spar
     left = apart.join(few, "cluster").select("cluster", F.col("id").alias("x"), F.col("label").alias("lx"))
     right = member.select("cluster", F.col("id").alias("y"), F.col("label").alias("ly"))
     pairs = left.join(right, "cluster").filter("lx <> ly").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
-    links = verify(cut(pairs, spark))
+    pairs = cut(pairs, spark)
+    links = verify(pairs)
     many = cut(size.filter(F.col("n_all") * F.col("n_apart") > PAIRS), spark)
+    release(spark, pairs)
     if many.isEmpty():
         return links
 

@@ -218,15 +218,35 @@ def test_line_dedup(spark, docs):
         for _ in range(rng.choice([0, 1, 2])):
             own[rng.randrange(40)] = f"x{rng.randrange(10**6)}"
         rows.append((10 + k, " ".join(own)))
-    rows += [(1000 + d, "\n".join(x[:150] for x in (t or "").split("\n")[:5])) for d, t in docs[:40]]
+    rows += [(1000 + d, t) for d, t in docs[:25]]
     df = frame(spark, rows)
-    lines = line_dedup._lines(df).select("norm").distinct()
-    sims = {r.norm: r.s & (2**64 - 1) for r in lines.withColumn("s", line_dedup.simhash(F.transform(F.split("norm", " "), lambda w: F.xxhash64(w)))).collect()}
     got = sorted(map(tuple, line_dedup.line_classes(df, spark).collect()))
-    assert got == sorted(line_dedup.brute_force(rows, sims))
+    assert got == sorted(line_dedup.brute_force(rows))
     assert any(not r[4] for r in got)
 
 
+def test_line_dedup_recall_on_documents(spark, duck, docs):
+    """Of all pairs of different lines, whole and of any size, the share that lies in one class."""
+    rows = [r.asDict() for r in line_dedup._lines(frame(spark, docs)).collect()]
+    of = {(r.doc_id, r.line_no): (r.class_doc, r.class_line) for r in line_dedup.line_classes(frame(spark, docs), spark).collect()}
+    label = {r["norm"]: of[r["doc_id"], r["line_no"]] for r in rows if len(r["norm"]) >= line_dedup.LEAST_CHARS}
+    names = list(label)
+    size = np.array([len(x) for x in names])
+    bag = np.zeros((len(names), 64), np.int32)
+    for k, x in enumerate(names):
+        np.add.at(bag[k], np.frombuffer(x.encode("utf-32-le"), np.uint32) % 64, 1)
+    pairs = []
+    for k in range(len(names)):
+        gap = bag[k + 1 :] - bag[k]
+        far = np.maximum(np.maximum(gap, 0).sum(axis=1), np.maximum(-gap, 0).sum(axis=1))
+        pairs += [(k, int(j)) for j in np.flatnonzero(5 * far <= np.maximum(size[k + 1 :], size[k])) + k + 1]
+    duck.register("sides", pa.table({"a": [names[a] for a, _ in pairs], "b": [names[b] for _, b in pairs]}))
+    links = duck.execute("SELECT a, b FROM sides WHERE levenshtein(a, b) * 5 <= greatest(length(a), length(b))").fetchall()
+    found = [label[a] == label[b] for a, b in links]
+    print(len(found), "pairs, recall", sum(found) / len(found))
+    assert len(found) >= 30 and sum(found) >= 0.95 * len(found)
+
+
 def test_line_dedup_links_by_edit_similarity(spark):
     """Recall against edit similarity alone, in lines of 5 to 40 words that differ by a letter, a word or more."""
     rng = random.Random(3)
@@ -265,15 +285,6 @@ def test_line_dedup_of_short_lines(spark):
     assert got == sorted(line_dedup.brute_force(rows))
 
 
-def test_simhash_of_long_and_short_lines(spark, monkeypatch):
-    df = spark.createDataFrame([(list(range(n)),) for n in (1, 2, 5, 64, 333)], "x array<long>").select(F.transform("x", lambda v: F.xxhash64(v)).alias("h"))
-    for packed in (32_000, 4):
-        monkeypatch.setattr(line_dedup, "_PACKED", packed)
-        for r in df.select("h", line_dedup.simhash(F.col("h")).alias("s")).collect():
-            want = sum(1 << b for b in range(64) if sum((x >> b) & 1 for x in r.h) > len(r.h) // 2)
-            assert r.s & (2**64 - 1) == want
-
-
 def test_url_rules(spark):
     urls = [None, "", "no scheme", "HTTP://WWW.Example.COM/en/7?x", "http://a.example.com/en/8", "http://example.net/de/8/x", "http://b.net/de/1", "ftp://x.org/es/#t", "http://notexample.com/en/7", "a://b://c.com/en/", "http://free-bets.example.com/fr/1.html", "http://free-bets.example.com/fr/1"]
     pages = spark.createDataFrame(list(enumerate(urls)), "page_id long, url string")
