@@ -139,11 +139,15 @@ def _search(phrases: Phrases):
     return run
 
 
-def _remove(phrases: Phrases):
+def _remove(parts: list[Phrases]):
+    """Removal under all blocks of items at once, so that it does not matter how they are dealt."""
+
     def run(batches):
         for batch in slices(batches):
             words = Words(batch.column("text"), "alnum", lower=True)
-            hit, _, _ = find(words, phrases)
+            hit = np.zeros(words.n, bool)
+            for p in parts:
+                hit |= find(words, p)[0]
             start, stop = _spans(hit, words)
             texts = batch.column("text").to_pylist()
             rows = words.row[start]
@@ -197,10 +201,11 @@ def contamination(docs: DataFrame, benchmark: DataFrame, spark: SparkSession, wi
 
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, spark: SparkSession, window: int = WINDOW) -> DataFrame:
-    """The documents without the text from the first to the last word of each hit span; a space stays."""
-    for p in blocks(benchmark, window):
-        docs = docs.mapInArrow(_remove(p), docs.schema)
-    return docs
+    """The documents without the text from the first to the last word of each hit span; a space stays.
+
+    A row is judged by itself, so repeated rows are fine; all columns stay.
+    """
+    return docs.mapInArrow(_remove(blocks(benchmark, window)), docs.schema)
 
 
 def report(hits: DataFrame) -> DataFrame:

@@ -41,7 +41,10 @@ def _grams(column) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     if not len(low):
         return np.zeros(0, np.int64), at, np.zeros(0, bool)
     padded = np.concatenate([low, np.full(2, 0x20, np.uint32)])
-    one, two = padded[1:-1], padded[2:]
+    one, two = padded[1:-1].copy(), padded[2:].copy()
+    # a text's last grams end in spaces, whatever row comes next
+    last = at[1:][np.diff(at) > 0] - 1
+    one[last] = two[last] = two[np.maximum(last - 1, 0)] = 0x20
     code = (low << np.uint32(16)) | (one << np.uint32(8)) | two
     bucket = ((code * np.uint32(2654435761)) >> np.uint32(18)).astype(np.int64)
     letters = ((low != 0x20).astype(np.int8) + (one != 0x20) + (two != 0x20)) >= 2
@@ -130,17 +133,23 @@ def identify(docs: DataFrame, model: Model) -> DataFrame:
     """The documents with lang_pred, score (0 to 1) and ambiguous.
 
     ``und`` with score 0 for a null text and for one without a letter, and for every text if
-    nothing was learned.
+    nothing was learned. Columns of docs that have one of the three names are replaced; all others
+    stay as they are. A row is judged by itself, so repeated rows and ids are fine.
     """
     kind = "lang_pred string, score double, ambiguous boolean"
-    flag = "has_letter_"
+    own = [c.split()[0] for c in kind.split(", ")]
+    kept = [f for f in docs.schema.fields if f.name.lower() not in own]
 
     def run(batches):
         for batch in slices(batches):
-            lang, score, unsure = model.predict(batch.column("text"), batch.column(flag).to_pylist())
-            keep = [c for c in batch.schema.names if c != flag]
-            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in keep), pa.array(lang, pa.string()), pa.array(score), pa.array(unsure)], [*keep, "lang_pred", "score", "ambiguous"])
-
-    marked = docs.withColumn(flag, F.coalesce(F.col("text").rlike(r"\p{L}"), F.lit(False)))
-    schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema.fields), kind])
+            # the last column is the flag, whatever the others are called
+            lang, score, unsure = model.predict(batch.column("text"), batch.column(len(kept)).to_pylist())
+            columns = [*(batch.column(k) for k in range(len(kept))), pa.array(lang, pa.string()), pa.array(score), pa.array(unsure)]
+            yield pa.RecordBatch.from_arrays(columns, [*(f.name for f in kept), *own])
+
+    flag = "letter"
+    while flag in {f.name.lower() for f in kept}:
+        flag += "_"
+    marked = docs.select(*(F.col(f"`{f.name}`") for f in kept), F.coalesce(F.col("text").rlike(r"\p{L}"), F.lit(False)).alias(flag))
+    schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in kept), kind])
     return marked.mapInArrow(run, schema)

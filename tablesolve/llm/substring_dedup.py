@@ -10,8 +10,8 @@ suffixes is repeated, and its occurrences are located by sampled suffix position
 Input slices are the unit of exchange: a slice sends each of its distinct pieces once and gets
 back, for each, the windows that start in an earlier document, so a passage that a third of
 all documents share costs one piece for each slice. The texts themselves are read again at the
-end, so the input must give the same partitions each time, as files do; a slice that is not
-found again stops the job.
+end. A slice is known again by its content; input that need not be dealt alike each time, as it
+comes from a shuffle, is written to the shared folder first.
 """
 
 from __future__ import annotations
@@ -21,11 +21,12 @@ import pickle
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 import zstandard
 from pyspark.sql import DataFrame, SparkSession
 
 from tablesolve.llm._fm import FMIndex, expand
-from tablesolve.llm._session import partitions
+from tablesolve.llm._session import cut, partitions
 from tablesolve.llm._text import Words, binary_column, mix, run_hashes, slices, take_ranges, text_bytes
 
 #: Words of a window, and of the runs whose least fingerprint is its minimizer.
@@ -75,9 +76,10 @@ class Pieces:
         return take_ranges(w.data, w.starts[self.start[which]], w.ends[self.stop[which] - 1])
 
 
-def _key(ids: np.ndarray) -> int:
-    """Names a slice by its documents."""
-    return int(mix(ids.view(np.uint64)).sum().astype(np.int64)) if len(ids) else 0
+def _key(ids: np.ndarray, batch: pa.RecordBatch) -> int:
+    """Names a slice by its ids and texts; slices of one name hold the same rows and get the same hits."""
+    data, at = text_bytes(batch.column("text"))
+    return xxhash.xxh64_intdigest(ids.tobytes() + at.tobytes() + data.tobytes(), seed=11) - (1 << 63)
 
 
 def _spread(window: int, shards: int):
@@ -102,7 +104,7 @@ def _spread(window: int, shards: int):
                 own = order[edge[s] : edge[s + 1]]
                 data, at = pieces.text(pieces.first[own])
                 blobs.append(press.compress(pickle.dumps((own.astype(np.uint32), least[own], most[own], np.diff(at).astype(np.uint32), data.tobytes()), protocol=5)))
-            yield pa.RecordBatch.from_arrays([pa.array(full, pa.int64()), pa.array([_key(ids)] * len(full), pa.int64()), pa.array(blobs, pa.binary())], ["shard", "slice", "blob"])
+            yield pa.RecordBatch.from_arrays([pa.array(full, pa.int64()), pa.array([_key(ids, batch)] * len(full), pa.int64()), pa.array(blobs, pa.binary())], ["shard", "slice", "blob"])
 
     return run
 
@@ -199,7 +201,7 @@ def _texts(batches):
         ids = batch.column("doc_id").cast(pa.int64()).to_numpy(zero_copy_only=False)
         data, at = text_bytes(batch.column("text"))
         blob = press.compress(pickle.dumps((ids, at, data.tobytes()), protocol=5))
-        yield pa.RecordBatch.from_arrays([pa.array([_key(ids)], pa.int64()), pa.array([True]), pa.array([blob], pa.binary())], ["slice", "texts", "blob"])
+        yield pa.RecordBatch.from_arrays([pa.array([_key(ids, batch)], pa.int64()), pa.array([True]), pa.array([blob], pa.binary())], ["slice", "texts", "blob"])
 
 
 def _kept(window: int, with_text: bool):
@@ -239,33 +241,48 @@ def _kept(window: int, with_text: bool):
 
     def run(batches):
         plain = zstandard.ZstdDecompressor()
-        texts, found = {}, {}
+        texts: dict[int, list[bytes]] = {}
+        found: dict[int, list[bytes]] = {}
         for batch in batches:
             for key, whole, blob in zip(*(batch.column(c).to_pylist() for c in ("slice", "texts", "blob")), strict=True):
                 if whole:
-                    texts[key] = blob
+                    texts.setdefault(key, []).append(blob)
                 else:
                     found.setdefault(key, []).append(blob)
         while texts:
-            key, blob = texts.popitem()
-            yield finish(blob, found.pop(key, []), plain)
+            key, blobs = texts.popitem()
+            hits = found.pop(key, [])
+            for blob in blobs:
+                yield finish(blob, hits, plain)
         if found:
             raise RuntimeError("the documents were partitioned differently when they were read again")
 
     return run
 
 
+def _dealt_alike(docs: DataFrame) -> bool:
+    """Whether reading again gives the same rows in the same order: files or given rows, projected and filtered."""
+    plan = docs._jdf.queryExecution().optimizedPlan()
+    while plan.nodeName() in ("Project", "Filter"):
+        plan = plan.children().head()
+    return plan.children().isEmpty() and plan.nodeName() != "LogicalRDD"
+
+
 def remove_repeats(docs: DataFrame, spark: SparkSession, window: int = WINDOW, with_text: bool = False) -> DataFrame:
     """doc_id, n_words, n_removed and kept_sha256 (or the kept text) for each document.
 
     A word goes if a window over it also starts in a document of a smaller doc_id. Null, empty
     and blank texts have no words; texts shorter than a window stay whole; an empty table gives
-    no rows; further columns are ignored. Words are compared by 64-bit fingerprints.
+    no rows; further columns are ignored. Rows are judged one by one, so repeated rows and ids are
+    fine: rows of one doc_id do not make each other's windows repeated. Words are compared by
+    64-bit fingerprints.
     """
     parts = partitions(spark)
     shards = 4 * parts
     last = "kept string" if with_text else "kept_sha256 string"
-    docs, kind = docs.select("doc_id", "text"), "slice long, texts boolean, blob binary"
+    docs = docs.select("doc_id", "text")
+    docs = docs if _dealt_alike(docs) else cut(docs, spark)
+    kind = "slice long, texts boolean, blob binary"
     pieces = docs.mapInArrow(_spread(window, shards), "shard long, slice long, blob binary")
     hits = pieces.repartition(parts, "shard").mapInArrow(_search(window), kind)
     both = docs.mapInArrow(_texts, kind).unionByName(hits)

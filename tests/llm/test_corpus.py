@@ -116,6 +116,15 @@ def test_substring_dedup(spark, docs, hard):
         assert got == sorted(substring_dedup.brute_force(rows))
 
 
+def test_substring_dedup_of_repeated_rows(spark):
+    long = " ".join(f"w{k}" for k in range(30))
+    rows = [(1, "a b c"), (1, "a b c"), (2, long), (2, long), (2, "x " + long), (3, long), (3, long)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    for own in (df.repartition(2), df.coalesce(1), spark.createDataFrame(df.rdd.coalesce(2), df.schema)):
+        got = sorted((r.doc_id, r.n_words, r.n_removed) for r in substring_dedup.remove_repeats(own, spark).collect())
+        assert got == [(1, 3, 0), (1, 3, 0), (2, 30, 0), (2, 30, 0), (2, 31, 0), (3, 30, 30), (3, 30, 30)]
+
+
 def test_substring_text(spark, hard):
     kept = {r.doc_id: r.kept for r in substring_dedup.remove_repeats(frame(spark, hard), spark, with_text=True).collect()}
     want = {r[0]: r[3] for r in substring_dedup.brute_force(hard)}
@@ -164,6 +173,17 @@ def test_decontamination(spark, docs, hard, most, monkeypatch):
     assert got == sorted(decontaminate.brute_force(rows, items))
 
 
+@pytest.mark.parametrize("most", [1 << 20, 1])
+def test_removal_does_not_depend_on_blocks(spark, most, monkeypatch):
+    """Two items whose spans overlap, in one block and in one each."""
+    monkeypatch.setattr(decontaminate, "blocks", lambda b, window, f=decontaminate.blocks: f(b, window, most))
+    word = [f"w{k}" for k in range(1, 26)]
+    items = spark.createDataFrame([("a", " ".join(word[:12])), ("b", " ".join(word[7:20]))], "item_id string, text string")
+    df = frame(spark, [(1, " ".join(["before", *word[:20], "after"])), (1, " ".join(word[20:])), (2, None)])
+    got = sorted((r.doc_id, " ".join((r.text or "null").split())) for r in decontaminate.decontaminate(df, items, spark).collect())
+    assert got == [(1, "before after"), (1, " ".join(word[20:])), (2, "null")]
+
+
 def test_decontaminated_texts_are_clean(spark, docs):
     bench = spark.read.parquet(f"{SMALL}/benchmark.parquet")
     items = [tuple(r) for r in bench.select("item_id", "text").collect()]
@@ -203,6 +223,59 @@ def test_language_id_edges(spark):
     assert {r.lang_pred for r in none.collect()} == {"und"}
 
 
+def test_language_id_columns_that_clash(spark, docs):
+    df = frame(spark, docs[:30]).withColumn("has_letter_", F.lit(1)).withColumn("score", F.lit("s")).withColumn("Lang_Pred", F.lit(2)).withColumn("letter", F.lit(3)).withColumn("letter_", F.lit(4))
+    out = language_id.identify(df, language_id.train(df))
+    assert out.columns == ["doc_id", "text", "lang", "source", "n_chars", "rank_", "norm", "has_letter_", "letter", "letter_", "lang_pred", "score", "ambiguous"]
+    rows = out.collect()
+    assert len(rows) == 30 and all(r.has_letter_ == 1 and r.letter == 3 and r.letter_ == 4 and 0 <= r.score <= 1 for r in rows)
+
+
+def test_language_id_equals_plain_reference(spark, docs):
+    """Counts, weights and decoding again in plain Python, from the text's bytes."""
+    import math
+
+    df = frame(spark, docs[:80]).withColumn("lang", F.element_at(F.array(F.lit("en"), F.lit("fr"), F.lit("de")), (F.col("doc_id") % 3 + 1).cast("int")))
+    rows = df.select("doc_id", "text", "lang").collect()
+
+    def grams(text):
+        low = bytes(b + 32 if 65 <= b <= 90 else b if b >= 128 or 97 <= b <= 122 else 32 for b in (text or "").encode())
+        low += b"  "
+        three = [low[k : k + 3] for k in range(len(low) - 2)]
+        return [((int.from_bytes(g, "big") * 2654435761) & 0xFFFFFFFF) >> 18 for g in three if sum(b != 32 for b in g) >= 2]
+
+    import zlib
+
+    names = ["de", "en", "fr"]
+    count = {n: [0] * language_id.BUCKETS for n in names}
+    for r in rows:
+        if r.text is not None and zlib.crc32(str(r.doc_id).encode()) % 4 != 2:
+            for g in grams(r.text):
+                count[r.lang][g] += 1
+    total = {n: sum(count[n]) + 0.5 * language_id.BUCKETS for n in names}
+    share = {n: [(c + 0.5) / total[n] for c in count[n]] for n in names}
+    code = language_id.codewords(3)
+    bits = []
+    for j in range(code.shape[1]):
+        pro, con = ([n for n, c in zip(names, code[:, j]) if c == side] for side in (1, -1))
+        w = [math.log(sum(share[n][g] for n in pro) / len(pro)) - math.log(sum(share[n][g] for n in con) / len(con)) for g in range(language_id.BUCKETS)] if pro and con else [0.0] * language_id.BUCKETS
+        trust = max(0.05, min(1.0, min(sum(x * y for x, y in zip(share[n], w)) * c for n, c in zip(names, code[:, j])))) if pro and con else 1.0
+        bits.append((w, trust))
+    got = {r.doc_id: r for r in language_id.identify(df.select("doc_id", "text"), language_id.train(df)).collect()}
+    for r in rows:
+        own = grams(r.text)
+        n = max(1, len(own))
+        loss = []
+        for k in range(3):
+            loss.append(sum(t * math.log1p(math.exp(-4 * int(code[k, j]) * sum(w[g] for g in own) / n)) for j, (w, t) in enumerate(bits)))
+        like = [math.exp(-(x - min(loss)) * math.sqrt(n) / 4) for x in loss]
+        best = max(range(3), key=lambda k: like[k])
+        letters = any(c.isalpha() for c in r.text or "")
+        near = sorted(like)[-2] / max(like) > 1 - 1e-3
+        assert near or got[r.doc_id].lang_pred == (names[best] if letters else "und")
+        assert abs(got[r.doc_id].score - (max(like) / sum(like) if letters else 0)) < 1e-3
+
+
 def test_codewords_differ():
     for n in (2, 4, 7, 12):
         m = language_id.codewords(n)
