@@ -20,7 +20,6 @@ for each row that stays apart.
 from __future__ import annotations
 
 import itertools
-import pickle
 
 import numpy as np
 import pandas as pd
@@ -29,13 +28,12 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from tablesolve.llm._deal import BLOBS, DOC, MEMBER, PAIR, ROWS, SAME, deal, match
 from tablesolve.llm._fm import expand
 from tablesolve.llm._graph import components, pivot_pairs, split_buckets
 from tablesolve.llm._session import cut, partitions, release
 from tablesolve.llm._text import Words, mix, slices
 
-#: Members up to which all pairs of a signature are compared at once.
-SMALL = 4
 #: Parts that a set may have with an empty signature without emitting it.
 SPARE = 2
 #: Sub-parts for a single part in which up to k elements may differ.
@@ -44,8 +42,6 @@ _SINGLE = {1: 3, 2: 5, 3: 6}
 PAIRS, BLOCK, SKETCH_BLOCK = 64, 500, 1000
 #: Buckets of a sketch at most; larger sets have fewer than one bucket an element.
 SKETCH_BITS = 1 << 16
-_DOC, _SAME, _PAIR, _MEMBER = 0, 1, 2, 3
-_ROWS = "kind int, key long, a long, b long"
 
 
 class Shingles:
@@ -123,20 +119,6 @@ def linked(a: np.ndarray, b: np.ndarray, num: int, den: int) -> bool:
     return den * same >= num * (len(a) + len(b) - same)
 
 
-def _groups(key: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Order by key, and the start and size of each group in that order."""
-    order = np.argsort(key, kind="stable")
-    ranked = key[order]
-    start = np.flatnonzero(np.concatenate([[True], ranked[1:] != ranked[:-1]])) if len(key) else np.zeros(0, np.int64)
-    return order, start, np.diff(np.append(start, len(key)))
-
-
-def _row_batch(kind, key, a, b) -> pa.RecordBatch:
-    n = len(a)
-    full = lambda x, t: np.broadcast_to(np.asarray(x, t), n)
-    return pa.RecordBatch.from_arrays([pa.array(full(kind, np.int32)), pa.array(full(key, np.int64)), pa.array(np.asarray(a, np.int64)), pa.array(full(b, np.int64))], ["kind", "key", "a", "b"])
-
-
 def _sign(n: int, num: int, den: int, shards: int):
     """Signatures of a slice, in one blob for each shard, and the rows that are known already."""
 
@@ -145,7 +127,7 @@ def _sign(n: int, num: int, den: int, shards: int):
         for batch in slices(batches, most=2 << 20):
             ids = batch.column("doc_id").cast(pa.int64()).to_numpy(zero_copy_only=False)
             sets = cutter.sets(batch.column("text"))
-            rows = [(_DOC, np.zeros(len(ids)), ids, np.array([len(u) for u in sets]))]
+            rows = [(DOC, np.zeros(len(ids)), ids, np.array([len(u) for u in sets]))]
             first: dict = {}
             same: list = []
             for k in np.argsort(ids, kind="stable"):
@@ -156,89 +138,10 @@ def _sign(n: int, num: int, den: int, shards: int):
                         same.append((ids[rep], ids[k]))
                         sets[k] = u[:0]
             if same:
-                rows.append((_SAME, 0, *np.array(same).T))
+                rows.append((SAME, 0, *np.array(same).T))
             own = [enum.signatures(u) if len(u) else u for u in sets]
             sig = np.concatenate([np.zeros(0, np.uint64), *own])
-            doc = np.repeat(np.arange(len(ids)), [len(x) for x in own])
-            shard = (((sig >> np.uint64(32)) * np.uint64(shards)) >> np.uint64(32)).astype(np.int64)
-            key = (shard << 32) | (sig & np.uint64(0xFFFFFFFF)).astype(np.int64)
-            order, start, size = _groups(key)
-            key, doc = key[order], doc[order]
-            group = np.repeat(np.arange(len(start)), size)
-            large = np.repeat(size > SMALL, size)
-            rep = np.zeros(len(start), np.int64)
-            if len(start):
-                low = np.minimum.reduceat(ids[doc], start)
-                rep = low[group]
-            lead = np.ones(len(key), bool)
-            if large.any():
-                spots = np.flatnonzero(large & (ids[doc] == rep))
-                _, once = np.unique(group[spots], return_index=True)
-                lead[large] = False
-                lead[spots[once]] = True
-                member = large
-                rows.append((_MEMBER, key[member], ids[doc[member]], 0))
-                pair = np.unique(np.stack([rep[member], ids[doc[member]]]), axis=1)
-                rows.append((_PAIR, 0, *pair[:, pair[0] != pair[1]]))
-            # the low bit of the place tells that the key has members that stay here
-            place = 2 * doc + large
-            key, place = key[lead], place[lead]
-            edge = np.searchsorted(key, np.arange(shards + 1, dtype=np.int64) << 32)
-            full = np.flatnonzero(np.diff(edge))
-            blobs = []
-            for s in full:
-                p = place[edge[s] : edge[s + 1]]
-                used, at = np.unique(p >> 1, return_inverse=True)
-                used = np.diff(ids[used], prepend=0).tobytes()
-                small = np.uint16 if len(ids) < 1 << 15 else np.uint32
-                blobs.append(pickle.dumps((key[edge[s] : edge[s + 1]].astype(np.uint32), (2 * at + (p & 1)).astype(small), press.compress(used)), protocol=5))
-            blobs.append(pickle.dumps(rows, protocol=5))
-            lot = int(ids.sum() % shards)
-            yield pa.RecordBatch.from_arrays([pa.array([*full.tolist(), lot], pa.int32()), pa.array([*full.tolist(), -1], pa.int32()), pa.array(blobs, pa.binary())], ["lot", "shard", "blob"])
-
-    return run
-
-
-def _match():
-    """Candidate pairs of each shard, and the members of keys whose pairs are not all among them."""
-
-    def shard(number: int, blobs: list[bytes]):
-        parts = [pickle.loads(x) for x in blobs]
-        sig = np.concatenate([p[0] for p in parts])
-        plain = zstandard.ZstdDecompressor()
-        doc = np.concatenate([np.cumsum(np.frombuffer(plain.decompress(p[2]), np.int64))[p[1] >> 1] for p in parts])
-        held = np.concatenate([(p[1] & 1).astype(bool) for p in parts])
-        order, start, size = _groups(sig)
-        keep = np.repeat(size > 1, size)
-        order = order[keep]
-        if not len(order):
-            return
-        sig, doc, held = sig[order], doc[order], held[order]
-        _, start, size = _groups(sig)
-        low = np.minimum.reduceat(doc, start)
-        open_ = (size > SMALL) | np.logical_or.reduceat(held, start)
-        pairs = [np.stack([np.repeat(low, size), doc])]
-        for k in range(2, SMALL + 1):
-            for x in start[~open_ & (size == k)][None, :] if k > 2 else ():
-                pairs += [np.sort(np.stack([doc[x + i], doc[x + j]]), axis=0) for i in range(k) for j in range(i)]
-        pair = np.unique(np.concatenate(pairs, axis=1), axis=1)
-        pair = pair[:, pair[0] != pair[1]]
-        yield _row_batch(_PAIR, 0, *pair)
-        wide = np.repeat(open_, size)
-        if wide.any():
-            yield _row_batch(_MEMBER, (number << 32) | sig[wide].astype(np.int64), doc[wide], 0)
-
-    def run(batches):
-        held: dict[int, list[bytes]] = {}
-        for batch in batches:
-            for s, blob in zip(batch.column("shard").to_pylist(), batch.column("blob").to_pylist(), strict=True):
-                if s < 0:
-                    for row in pickle.loads(blob):
-                        yield _row_batch(*row)
-                else:
-                    held.setdefault(s, []).append(blob)
-        while held:
-            yield from shard(*held.popitem())
+            yield deal(ids, sig, np.repeat(np.arange(len(ids)), [len(x) for x in own]), rows, shards, press)
 
     return run
 
@@ -324,12 +227,12 @@ def jaccard_components(docs: DataFrame, spark: SparkSession, n: int = 5, num: in
     """
     parts = partitions(spark)
     shards = 3 * parts
-    signed = docs.select("doc_id", "text").mapInArrow(_sign(n, num, den, shards), "lot int, shard int, blob binary")
-    rows = cut(signed.repartition(parts, "lot").select("shard", "blob").mapInArrow(_match(), _ROWS), spark)
+    signed = docs.select("doc_id", "text").mapInArrow(_sign(n, num, den, shards), BLOBS)
+    rows = cut(signed.repartition(parts, "lot").select("shard", "blob").mapInArrow(match(), ROWS), spark)
     release(spark)
-    edges = rows.filter(f"kind = {_SAME}").select("a", "b")
-    tried = cut(rows.filter(f"kind = {_PAIR}").select("a", "b").distinct(), spark)
-    member = rows.filter(f"kind = {_MEMBER}").select("key", F.col("a").alias("id"))
+    edges = rows.filter(f"kind = {SAME}").select("a", "b")
+    tried = cut(rows.filter(f"kind = {PAIR}").select("a", "b").distinct(), spark)
+    member = rows.filter(f"kind = {MEMBER}").select("key", F.col("a").alias("id"))
     known = member.select("id").union(tried.select("a")).union(tried.select("b")).distinct()
     # the texts of all that is ever compared, read once
     texts = docs.select("doc_id", "text").mapInArrow(_packed(n), "id long, size long, sketch binary, packed binary").join(known, "id")
@@ -359,7 +262,7 @@ def jaccard_components(docs: DataFrame, spark: SparkSession, n: int = 5, num: in
             older, labels = labels, components(edges, spark)
             release(spark, older)
     release(spark, texts)
-    out = rows.filter(f"kind = {_DOC}").select(F.col("a").alias("doc_id"), F.col("b").alias("n_shingles"))
+    out = rows.filter(f"kind = {DOC}").select(F.col("a").alias("doc_id"), F.col("b").alias("n_shingles"))
     return out.join(labels.withColumnRenamed("id", "doc_id"), "doc_id", "left").select("doc_id", "n_shingles", F.coalesce("label", "doc_id").alias("component_id"))
 
 

@@ -300,9 +300,8 @@ def test_line_dedup(spark, docs):
 
 def test_line_dedup_recall_on_documents(spark, duck, docs):
     """Of all pairs of different lines, whole and of any size, the share that lies in one class."""
-    rows = [r.asDict() for r in line_dedup._lines(frame(spark, docs)).collect()]
     of = {(r.doc_id, r.line_no): (r.class_doc, r.class_line) for r in line_dedup.line_classes(frame(spark, docs), spark).collect()}
-    label = {r["norm"]: of[r["doc_id"], r["line_no"]] for r in rows if len(r["norm"]) >= line_dedup.LEAST_CHARS}
+    label = {x: of[d, k] for d, t in docs for k, x in enumerate(line_dedup.normalised(t)) if len(x) >= line_dedup.LEAST_CHARS}
     names = list(label)
     size = np.array([len(x) for x in names])
     bag = np.zeros((len(names), 64), np.int32)
@@ -351,6 +350,18 @@ def test_line_dedup_links_by_edit_similarity(spark):
     assert all(x >= 0.65 for (_, kind), x in share.items() if kind in ("word", "tenth of letters"))
 
 
+def test_edit_distances(duck):
+    rng = random.Random(8)
+    words = ["ab", "a", "the", "cdé", "xyz", "of", "abc", "漢字"]
+    pairs = [tuple(" ".join(rng.choice(words) for _ in range(rng.randrange(0, 14))) for _ in "ab") for _ in range(400)]
+    duck.register("distances", pa.table({"a": [a for a, _ in pairs], "b": [b for _, b in pairs]}))
+    for *both, want in duck.execute("SELECT a, b, levenshtein(a, b) FROM distances").fetchall():
+        a, b = (x.encode().decode("latin-1") for x in both)  # the other engine counts bytes
+        assert line_dedup.edit_distance(a, b, 1000) == want
+        assert line_dedup.aligned(a.split(" "), b.split(" ")) >= want
+        assert all((line_dedup.edit_distance(a, b, k) <= k) == (want <= k) for k in (0, 2, 5, 9))
+
+
 def test_line_dedup_of_short_lines(spark):
     rows = [(1, "Read more\n\n---\n版权所有\nOK"), (2, "read more!\n\n---\n版权所有。\nok\n保留所有权利请勿转载本文内容"), (3, "保留所有权利请勿转载本文内容")]
     got = sorted(map(tuple, line_dedup.line_classes(frame(spark, rows), spark).collect()))
