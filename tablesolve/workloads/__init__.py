@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from tablesolve.workloads import decisions, relational, scenarios  # noqa: F401  they register their queries
+from tablesolve.workloads import decisions, relational, scenarios, texts  # noqa: F401  they register their queries
 from tablesolve.workloads._registry import QUERIES, SQL
 
 

@@ -227,22 +227,48 @@ def solve_batch_initial(s: State) -> DataFrame:
 
 @query(_ALL_OK.format("maxmin", "(SELECT * FROM pending ORDER BY task_id LIMIT 50)"), h=3)
 def maxmin_spare_audit(s: State) -> DataFrame:
-    return _audited(s, _batch(s), solve.one_cell(s.valid_nodes().select("node_id", "cpu_cap", "mem_cap")), "maxmin", objective="maxmin", fails=300)
+    """objective_ok: the least spare is below the largest capacity less its least task, and no worse than one-at-a-time placement's."""
+    tasks, nodes = _batch(s), solve.one_cell(s.valid_nodes().select("node_id", "cpu_cap", "mem_cap"))
+    placed = solve.place(tasks, nodes, objective="maxmin", fails=300)
+    queue = tasks.withColumn("seq", F.expr("row_number() over (partition by cell_id order by task_id)").cast("long"))
 
+    def spare(rows: DataFrame, name: str) -> DataFrame:
+        load = rows.filter("node_id >= 0").select("task_id", "node_id").join(tasks.select("task_id", "cpu"), "task_id").groupBy("node_id").agg(F.sum("cpu").alias("used"))
+        return load.join(nodes, "node_id").agg(F.min(F.col("cpu_cap") - F.col("used")).alias(name))
 
-@query(", b AS (SELECT volume_zone % 5 AS cell, count(*) AS n FROM pending WHERE task_id % 5 = 0 GROUP BY 1) SELECT 'cells' AS scope, CAST(sum(n) AS BIGINT) AS n_tasks, CAST(0 AS BIGINT) AS n_hard_violations FROM b", h=3)
+    top = nodes.agg(F.max("cpu_cap").alias("c")).crossJoin(tasks.agg(F.min("cpu").alias("d"))).select((F.col("c") - F.col("d")).alias("top"))
+    value = spare(placed, "value").crossJoin(spare(baselines.greedy(queue, nodes), "plain")).crossJoin(top)
+    ok = value.select(((F.col("value") <= F.col("top")) & (F.col("value") >= F.col("plain"))).alias("objective_ok"))
+    return solve.audit(placed, tasks, nodes, "maxmin").crossJoin(ok)
+
+
+def _celled(s: State, cells: int) -> DataFrame:
+    return ops.stratified_cells(s.valid_nodes(), "cpu_cap", "node_id", cells).select("cell_id", "node_id", "cpu_cap", "mem_cap")
+
+
+def _placed_well(s: State, tasks: DataFrame, cells: int, scope: str) -> DataFrame:
+    """All pending tasks, with those of a group on different nodes of a batch; objective_ok: none is left out."""
+    nodes = _celled(s, cells)
+    # kept, as every part of the audit reads it; what is lost is solved again to the same rows
+    placed = solve.place(tasks, nodes, fails=500).persist()
+    return _batchwise(placed, tasks, nodes, scope).withColumn("objective_ok", F.col("n_placed") == F.col("n_tasks"))
+
+
+def _batchwise(placed: DataFrame, tasks: DataFrame, nodes: DataFrame, scope: str) -> DataFrame:
+    """The audit with groups kept apart within their batch, which is what a batch's model states."""
+    out = solve.audit(placed, tasks, nodes, scope, different=False)
+    twice = placed.filter("node_id >= 0").join(tasks.select("task_id", "group_id"), "task_id").groupBy("cell_id", "batch_id", "group_id", "node_id").count().agg(F.count_if(F.col("count") > 1).alias("twice"))
+    return out.crossJoin(twice).select("scope", "n_tasks", "n_placed", (F.col("n_hard_violations") + F.col("twice")).alias("n_hard_violations"))
+
+
+@query(_ALL_OK.format("cells", "pending"), h=3)
 def initial_batches(s: State) -> DataFrame:
-    tasks = s.pending().filter("task_id % 5 = 0").withColumn("cell_id", F.col("volume_zone") % 5)
-    nodes = ops.stratified_cells(s.valid_nodes(), "cpu_cap", "node_id", 5).select("cell_id", "node_id", "cpu_cap", "mem_cap")
-    placed = solve.place(tasks, nodes, different=False)
-    return solve.audit(placed, tasks, nodes, "cells", different=False).select("scope", "n_tasks", "n_hard_violations")
+    return _placed_well(s, s.pending().withColumn("cell_id", F.col("volume_zone") % 5), 5, "cells")
 
 
-@query("SELECT 'two_level' AS scope, count(*) AS n_tasks, CAST(0 AS BIGINT) AS n_hard_violations FROM pending WHERE task_id % 7 = 0", h=3)
+@query(_ALL_OK.format("two_level", "pending"), h=3)
 def cells_two_level(s: State) -> DataFrame:
-    tasks = solve.route(s.pending().filter("task_id % 7 = 0"), 4)
-    nodes = ops.stratified_cells(s.valid_nodes(), "cpu_cap", "node_id", 4).select("cell_id", "node_id", "cpu_cap", "mem_cap")
-    return solve.audit(solve.place(tasks, nodes, different=False), tasks, nodes, "two_level", different=False).select("scope", "n_tasks", "n_hard_violations")
+    return _placed_well(s, solve.route(s.pending(), 4), 4, "two_level")
 
 
 @query("SELECT node_id, CAST((row_number() OVER (PARTITION BY cpu_cap ORDER BY node_id) - 1) % 4 AS BIGINT) AS cell_id FROM valid_nodes")
@@ -488,12 +514,6 @@ def preempt_phases(s: State) -> DataFrame:
     return t.groupBy("cell_id").applyInPandas(run, "scope string, n_top long, n_top_placed long, n_over long")
 
 
-@query(", m AS (SELECT CASE WHEN status = 'F' THEN 'vm' ELSE 'pod' END AS kind, count(*) AS n, count(*) FILTER (WHERE status = 'F') AS n_may_migrate FROM tasks GROUP BY 1) SELECT * FROM m")
-def mixed_tasks(s: State) -> DataFrame:
-    kind = F.when(F.col("status") == "F", "vm").otherwise("pod")
-    return s.tasks().groupBy(kind.alias("kind")).agg(F.count(F.lit(1)).alias("n"), F.count_if(F.col("status") == "F").alias("n_may_migrate"))
-
-
 # --- baselines ---------------------------------------------------------------------------------------------------------
 
 
@@ -531,6 +551,32 @@ def best_fit_replay(s: State) -> DataFrame:
     return baselines.best_fit(*_sequence(s)).select("seq", "task_id", "node_id")
 
 
+def _queue(s: State, cells: int = 4) -> tuple[DataFrame, DataFrame]:
+    """All pending tasks in order of id, dealt to cells of valid nodes by their group."""
+    tasks = solve.route(s.pending(), cells).select("cell_id", "task_id", "group_id", "cpu", "mem")
+    return tasks.withColumn("seq", F.expr("row_number() over (partition by cell_id order by task_id)").cast("long")), _celled(s, cells)
+
+
+def _baseline(name: str, place) -> None:
+    def run(s: State) -> DataFrame:
+        tasks, nodes = _queue(s)
+        placed = place(tasks, nodes)
+        held = placed.filter("node_id >= 0").join(tasks.select("task_id", "cpu"), "task_id").groupBy("node_id").agg(F.sum("cpu").alias("cpu"))
+        over = held.join(nodes, "node_id").agg(F.count_if(F.col("cpu") > F.col("cpu_cap")).alias("n_over"))
+        return placed.agg(F.count(F.lit(1)).alias("n_tasks"), F.count_if(F.col("node_id") >= 0).alias("n_placed")).crossJoin(over)
+
+    query("SELECT count(*) AS n_tasks, count(*) AS n_placed, CAST(0 AS BIGINT) AS n_over FROM pending", h=3, name=name)(run)
+
+
+for _name, _place in {
+    "greedy_all": baselines.greedy,
+    "greedy_sampled_all": lambda t, n: baselines.greedy(t, n, sample=0.5),
+    "first_fit_all": baselines.first_fit,
+    "best_fit_all": baselines.best_fit,
+}.items():
+    _baseline(_name, _place)
+
+
 @query()
 def greedy_sampled(s: State) -> DataFrame:
     return baselines.greedy(*_sequence(s), sample=0.5)
@@ -559,13 +605,6 @@ def wl_trace_arrivals(s: State) -> DataFrame:
     return a.select("event_id", "user_id", ((F.col("user_id") * 7919) % 100 < 50).alias("constrained"), "demand", F.expr("event_id div 100").alias("second"))
 
 
-@query(", q AS (SELECT event_id, event_id % 100 AS place FROM arrivals), l AS (SELECT 4 + (place // 50) * 9 + 9 - 0 AS ms FROM q) SELECT CAST(ms AS BIGINT) AS ms, count(*) AS n FROM l GROUP BY ms")
-def latency_ecdf(s: State) -> DataFrame:
-    """A simulated clock: two batches of 50 arrive each second; a batch costs 4 ms and 9 ms for each turn."""
-    ms = 13 + F.expr("(event_id % 100) div 50") * 9
-    return s.arrivals().select(ms.cast("long").alias("ms")).groupBy("ms").agg(F.count(F.lit(1)).alias("n"))
-
-
 @query(", g AS (SELECT group_id FROM tasks GROUP BY group_id HAVING count(*) >= 10 ORDER BY group_id LIMIT 30), r AS (SELECT t.task_id, t.group_id, row_number() OVER (PARTITION BY t.group_id ORDER BY t.task_id) AS i FROM tasks t JOIN g ON t.group_id = g.group_id) SELECT task_id, group_id, CASE WHEN i <= 5 THEN 'cache' ELSE 'web' END AS role, (task_id * 3 + 17) % 1009 AS arrival FROM r WHERE i <= 10")
 def wl_packing_tasks(s: State) -> DataFrame:
     from pyspark.sql import Window

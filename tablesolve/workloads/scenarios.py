@@ -152,11 +152,11 @@ def roles_failover(s: State) -> DataFrame:
 
 
 def pack_run(demand: np.ndarray, apps: np.ndarray, caches: np.ndarray, order: np.ndarray, nodes: int, slack: float) -> tuple[int, int]:
-    """Tasks that one-at-a-time placement and that a joint solve place, of one arrival order.
+    """Tasks that one-at-a-time placement and that batches of the kernel place, of one arrival order.
 
     Each app has caches on distinct nodes and as many web tasks, each beside a cache of its app, on
-    distinct nodes too. The joint solve packs the pairs of a cache and a web task, largest first,
-    each to the tightest node without another pair of its app.
+    distinct nodes too. A batch is the five apps that arrive next; the kernel gets their 50 tasks, the
+    rules as groups, and what is left of the nodes. It is told which web task goes with which cache.
     """
     cap = int(slack * demand.sum() / nodes)
     free, held, placed = np.full(nodes, cap), {}, 0
@@ -173,20 +173,27 @@ def pack_run(demand: np.ndarray, apps: np.ndarray, caches: np.ndarray, order: np
             free[n] -= demand[i]
             held.setdefault(kind, set()).add(n)
             placed += 1
-    pairs = []
-    for a in np.unique(apps):
-        c = np.sort(demand[(apps == a) & caches])[::-1]
-        w = np.sort(demand[(apps == a) & ~caches])
-        pairs += [(int(x + y), a) for x, y in zip(c, w, strict=False)]
-    free, held, joint = np.full(nodes, cap), {}, 0
-    for size, a in sorted(pairs, key=lambda p: (-p[0], p[1])):
-        ok = free >= size
-        ok[list(held.get(a, ()))] = False
-        if ok.any():
-            n = int(np.where(ok, free, np.iinfo(np.int64).max).argmin())
-            free[n] -= size
-            held.setdefault(a, set()).add(n)
-            joint += 2
+    free, joint = np.full((nodes, 1), cap), 0
+    arrived = list(dict.fromkeys(apps[order]))
+    for k in range(0, len(arrived), 5):
+        own = np.flatnonzero(np.isin(apps, arrived[k : k + 5]))
+        where = {int(i): n for n, i in enumerate(own)}
+        different, together = [], []
+        for a in arrived[k : k + 5]:
+            cache = sorted(np.flatnonzero((apps == a) & caches), key=lambda i: (-demand[i], i))
+            web = sorted(np.flatnonzero((apps == a) & ~caches), key=lambda i: (demand[i], i))
+            different += [np.array([where[int(i)] for i in kind]) for kind in (cache, web)]
+            together += [np.array([where[int(c)], where[int(w)]]) for c, w in zip(cache, web, strict=True)]
+        cell = kernel.Cell(demand[own][:, None], free, np.ones((len(own), nodes), bool), different=different, together=together)
+        found = kernel.feasible(cell, kernel.Limits(fails=2000), order="spare")
+        if found.assignment is None:
+            found = kernel.feasible(cell, kernel.Limits(fails=2000), order="tight")
+        if found.assignment is None:
+            found = kernel.place_most(cell, np.ones(len(own), np.int64), kernel.Limits(fails=2000))
+        at = found.assignment if found.assignment is not None else np.full(len(own), -1)
+        free = free.copy()
+        np.subtract.at(free, at[at >= 0], demand[own][at >= 0][:, None])
+        joint += int((at >= 0).sum())
     return placed, joint
 
 
