@@ -178,7 +178,9 @@ class Model:
         tasks, nodes = self.tables[self.table], self.tables[self.over].select(F.col(self.value).alias("value_"), *(["cell_id"] if "cell_id" in self.tables[self.over].columns else []))
         rows = tasks.drop(self.decision)
         rows = rows.join(nodes, "cell_id") if "cell_id" in nodes.columns and "cell_id" in rows.columns else rows.crossJoin(nodes)
-        return rows.withColumn(self.decision, F.col("value_").cast("long")).drop("value_").withMetadata(self.decision, {_MARK: True}).withMetadata(self.key, {_KEY: True})
+        # marked in one projection, so that nothing below reads what is marked
+        kept = [F.col(c) for c in rows.columns if c not in (self.key, "value_")]
+        return rows.select(F.col(self.key).alias(self.key, metadata={_KEY: True}), *kept, F.col("value_").cast("long").alias(self.decision, metadata={_MARK: True}))
 
     def _views(self, known: dict[str, DataFrame]) -> dict[str, DataFrame]:
         """The relations with the specification's views; a view without unknowns reads the decision table as it is."""
@@ -293,6 +295,7 @@ def _shape(spark: SparkSession, r: spec.Rule, known: dict[str, DataFrame]) -> En
         return Encoded(r.name, "hard", "domain", "values that the predicate allows")
     if len(outer) > 1:
         raise spec.SpecError(f"rule {r.name}: an aggregate of aggregates over unknowns")
+    _pair(spark, r.name, outer[0].child())
     kinds = sorted({_bound(r.name, c, outer[0])[0] for c in _conjuncts(check)})
     return Encoded(r.name, "hard", "+".join(kinds), f"{len(_conjuncts(check))} predicates")
 
@@ -389,7 +392,7 @@ def _grouped(spark: SparkSession, aggregate, function, cap: str) -> DataFrame:
     keys = [(f"k{n}_", x) for n, x in enumerate(_seq(aggregate.groupingExpressions()))]
     named = {e.name(): e for e in _seq(aggregate.aggregateExpressions()) if _called(e) is None}
     out = rows.select(
-        *_pair(spark, str(cap), aggregate.child()), value.cast("long").alias("val_"),
+        *_pair(spark, "", aggregate.child()), value.cast("long").alias("val_"),
         *(_column(spark, x).cast("string").alias(n) for n, x in keys),
         *(_column(spark, _unwrapped(x) if _kind(x) == "Alias" else x).alias(n) for n, x in named.items()),
     )
@@ -466,7 +469,9 @@ class Cell:
                 return at, True
             if alive:
                 weight = np.max([np.abs(v[left]).max(axis=1) for _, v, _ in self.sums], axis=0) if self.sums else np.zeros(len(left))
-                i = int(left[np.lexsort((left, -weight, dom[left].sum(axis=1)))[0]])
+                # small tasks first where scores count, so that many find room
+                weight = weight / np.maximum(1, self.score[left].max(axis=1)) if self.scored else -weight
+                i = int(left[np.lexsort((left, weight, dom[left].sum(axis=1)))[0]])
                 n = np.flatnonzero(dom[i])
                 slack = np.min([np.where(g[i, n] >= 0, f[np.maximum(g[i, n], 0)] - v[i, n], np.iinfo(np.int64).max // 4) for (g, v, _), f in zip(self.sums, free, strict=True) if len(f)] or [np.zeros(len(n))], axis=0)
                 stack.append((state, i, list(n[np.lexsort((n, slack if tight else -slack, -self.score[i, n]))])))

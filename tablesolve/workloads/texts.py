@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tablesolve import baselines, model, solve, spec
+from tablesolve import baselines, ladder, model, solve, spec
 from tablesolve.scenario import State
 from tablesolve.workloads._registry import query
 
@@ -122,6 +122,83 @@ def mixed_tasks(s: State) -> DataFrame:
     return _audited(m, m.solve().tables["tasks"], "mixed")
 
 
+# --- preemption and de-scheduling from their text -------------------------------------------------------------------
+
+_EVICT = (TEXTS / "evict.sql").read_text()
+
+
+def _evict_sql() -> str:
+    """All 729 plans of six tasks on two nodes or the null node; three sit on node 0 or 1, at most two may go."""
+    node = lambda i: f"(v // {3 ** (6 - i)} % 3 - 1)"
+    load = lambda n: " + ".join(f"CASE WHEN {node(i)} = {n} THEN d[{i}] ELSE 0 END" for i in range(1, 7))
+    stay = " AND ".join(f"{node(i)} IN (-1, {i % 2})" for i in range(4, 7))
+    gone = " + ".join(f"CASE WHEN {node(i)} = -1 THEN 1 ELSE 0 END" for i in range(4, 7))
+    value = " + ".join(f"CASE WHEN {node(i)} = -1 THEN 0 ELSE {1000 if i < 4 else 1} END" for i in range(1, 7))
+    return f""", t AS (SELECT list(cpu ORDER BY task_id) AS d FROM (SELECT task_id, cpu FROM pending ORDER BY task_id LIMIT 6))
+SELECT CAST(max({value}) AS BIGINT) AS value, 'OPTIMAL' AS status FROM range(0, 729) AS r(v), t
+WHERE {load(0)} <= 260 AND {load(1)} <= 240 AND {stay} AND {gone} <= 2"""
+
+
+@query(_evict_sql())
+def preempt_from_text(s: State) -> DataFrame:
+    """Three urgent tasks that arrive where three others run: the best plan with at most two evictions, proved."""
+    own = s.smallest_pending(6).select("task_id", "cpu").withColumn("i", F.expr("row_number() over (order by task_id)"))
+    bound = F.col("i") > 3
+    tasks = own.select("task_id", F.when(bound, 1).otherwise(5).cast("long").alias("priority"), "cpu", F.when(bound, F.col("i") % 2).cast("long").alias("current_node"), F.when(bound, 1).otherwise(1000).cast("long").alias("weight"), F.lit(None).cast("long").alias("node_id"))
+    nodes = s.spark.createDataFrame([(0, 260, 10), (1, 240, 10), (-1, 10**9, 2)], "node_id long, cpu_cap long, most_evicted long")
+    done = model.compile_text(s.spark, _EVICT).bind({"tasks": tasks, "nodes": nodes}).solve(fails=100_000)
+    return done.status.select(F.col("objective").alias("value"), "status")
+
+
+_HOT = ", l AS (SELECT current_node, sum(cpu) AS cpu FROM running GROUP BY 1), hot AS (SELECT node_id, cpu_cap * 8 // 10 AS cap FROM nodes JOIN l ON current_node = node_id WHERE l.cpu * 10 > cpu_cap * 8)"
+
+
+@query(_HOT + """, o AS (SELECT node_id, cap, sum(cpu) OVER (PARTITION BY node_id ORDER BY cpu, task_id) AS upto FROM running JOIN hot ON current_node = node_id)
+SELECT count(*) AS n_tasks, count(*) FILTER (WHERE upto <= cap) AS n_kept, CAST(0 AS BIGINT) AS n_over FROM o""")
+def deschedule_from_text(s: State) -> DataFrame:
+    """Nodes above four fifths of their CPU end as few tasks as it takes; a cell for each hot node."""
+    r = s.running().select("task_id", "priority", "cpu", "current_node")
+    load = r.groupBy("current_node").agg(F.sum("cpu").alias("load"))
+    hot = s.nodes().join(load, F.col("current_node") == F.col("node_id")).filter(F.col("load") * 10 > F.col("cpu_cap") * 8)
+    hot = hot.select("node_id", F.expr("cpu_cap * 8 div 10").alias("cpu_cap"))
+    null = hot.select(F.col("node_id").alias("cell_id"), F.lit(-1).cast("long").alias("node_id"), F.lit(10**9).cast("long").alias("cpu_cap"))
+    nodes = hot.select(F.col("node_id").alias("cell_id"), "node_id", "cpu_cap").unionByName(null).withColumn("most_evicted", F.lit(10**6).cast("long"))
+    tasks = r.join(F.broadcast(hot.select(F.col("node_id").alias("current_node"))), "current_node", "left_semi")
+    tasks = tasks.select(F.col("current_node").alias("cell_id"), "task_id", "priority", "cpu", "current_node", F.lit(1).cast("long").alias("weight"), F.lit(None).cast("long").alias("node_id"))
+    filled = model.compile_text(s.spark, _EVICT).bind({"tasks": tasks, "nodes": nodes}).solve(fails=20).tables["tasks"].persist()
+    kept = filled.filter("node_id >= 0").groupBy("node_id").agg(F.sum("cpu").alias("cpu")).join(hot, "node_id")
+    over = kept.agg(F.count_if(F.col("cpu") > F.col("cpu_cap")).alias("n_over"))
+    return filled.agg(F.count(F.lit(1)).alias("n_tasks"), F.count_if(F.col("node_id") >= 0).alias("n_kept")).crossJoin(over)
+
+
+# --- the encoding ladder, solved ------------------------------------------------------------------------------------
+
+_LADDER = [150, 260, 270, 300]
+
+
+def _ladder_sql() -> str:
+    digit = lambda i: f"(v // {4 ** (5 - i)} % 4)"
+    spare = [f"{c} - ({' + '.join(f'CASE WHEN {digit(i)} = {n} THEN d[{i}] ELSE 0 END' for i in range(1, 6))})" for n, c in enumerate(_LADDER)]
+    names = ", ".join(f"('{x}')" for x in ladder.LEVELS)
+    return f""", t AS (SELECT list(cpu ORDER BY task_id) AS d FROM (SELECT task_id, cpu FROM pending ORDER BY task_id LIMIT 5)),
+b AS (SELECT max(least({', '.join(spare)})) AS value FROM range(0, 1024) AS r(v), t)
+SELECT level, CAST(CASE WHEN value >= 0 THEN value ELSE -1 END AS BIGINT) AS value FROM b, (VALUES {names}) AS l(level)"""
+
+
+@query(_ladder_sql())
+def ladder_solved(s: State) -> DataFrame:
+    """One instance at each level of encoding, solved as the level writes it: the same best value."""
+    rows = s.smallest_pending(5).select("task_id", "cpu").crossJoin(s.spark.createDataFrame([(x,) for x in ladder.LEVELS], "level string"))
+
+    def run(key, own):
+        import pandas as pd
+
+        value, _, _ = ladder.solve(key[0], own.sort_values("task_id")["cpu"].to_numpy(), _LADDER)
+        return pd.DataFrame({"level": [key[0]], "value": [value]})
+
+    return rows.groupBy("level").applyInPandas(run, "level string, value long")
+
+
 # --- latency by replay -------------------------------------------------------------------------------------------
 
 #: Microseconds of a batch, of each of its tasks, and of each task of a constrained group in the one-at-a-time queue.

@@ -105,3 +105,18 @@ def test_preemption_places_the_top_set(slack):
 def test_deadline_stops():
     hard = _cell([7] * 12, [20] * 4)
     assert kernel.feasible(hard, kernel.Limits(deadline=0.0, fails=10**9)).status in (kernel.UNKNOWN, kernel.INFEASIBLE)
+
+
+def test_ladder_levels_agree_and_shrink():
+    from itertools import product
+
+    from tablesolve import ladder
+
+    rng = np.random.default_rng(4)
+    for _ in range(6):
+        demand, capacity = rng.integers(1, 60, 4), rng.integers(40, 120, 3)
+        want = max((min(int(c) - sum(int(d) for d, x in zip(demand, at, strict=True) if x == n) for n, c in enumerate(capacity)) for at in product(range(3), repeat=4)), default=-1)
+        got = [ladder.solve(level, demand, capacity) for level in ladder.LEVELS]
+        assert {v for v, _, _ in got} == {want if want >= 0 else -1}
+        assert [v for _, v, _ in got] == sorted((v for _, v, _ in got), reverse=True)
+        assert [c for _, _, c in got] == sorted((c for _, _, c in got), reverse=True)
