@@ -37,9 +37,14 @@ HEADLINE = [
     "win_range_load",
     "str_session_users",
     "greedy_replay",
+    "greedy_all",
+    "ladder_solved",
     "incr_counters_equal_full",
 ]
 
+#: Queries that place all pending tasks: the whole job's milliseconds a task, reading and checking included.
+PLACED = ["initial_batches", "cells_two_level", "greedy_all"]
+
 
 def kernel_figures() -> dict[str, float]:
     """Milliseconds per batch of 50 tasks in pairs that repel, by number of nodes; and packing of apps."""
@@ -60,6 +65,13 @@ def kernel_figures() -> dict[str, float]:
             assert found.assignment is not None
         out[f"kernel_batch_ms_{n}"] = round(float(np.median(times)), 3)
         out[f"kernel_task_ms_{n}"] = round(float(np.median(times)) / 50, 4)
+    from tablesolve import ladder
+
+    demand, capacity = rng.integers(20, 90, 7), rng.integers(120, 220, 6)
+    for level in ladder.LEVELS:
+        begun = time.perf_counter()
+        ladder.solve(level, demand, capacity)
+        out[f"ladder_ms_{level}"] = round((time.perf_counter() - begun) * 1000, 3)
     return out
 
 
@@ -83,11 +95,18 @@ def main() -> None:
     queries = workloads.queries()
     queries["op_task_projection"](spark, folder).write.format("noop").mode("overwrite").save()  # starts the JVM's compilers
     took: dict[str, float] = {}
+    per_task: dict[str, float] = {}
     for name in HEADLINE:
         begun = time.perf_counter()
-        queries[name](spark, folder).write.format("noop").mode("overwrite").save()
+        df = queries[name](spark, folder)
+        if name in PLACED:
+            n = df.first()["n_tasks"]
+        else:
+            df.write.format("noop").mode("overwrite").save()
         took[name] = round(time.perf_counter() - begun, 3)
-    print(json.dumps({"metric": "total_query_time", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "kernel": kernel_figures(), "sf": Path(folder).name}))
+        if name in PLACED:
+            per_task[name] = round(took[name] * 1000 / max(1, n), 4)
+    print(json.dumps({"metric": "total_query_time", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "job_ms_per_task": per_task, "kernel": kernel_figures(), "sf": Path(folder).name}))
 
 
 if __name__ == "__main__":
