@@ -1,11 +1,15 @@
-"""BPE encoding and decoding with tree concatenation for long unsplit text.
-
-White space always splits, so each distinct word of a slice is encoded once. A long word is
-split where the library itself would split it; a single stretch that it would not split is
-cut into leaves, the leaves are encoded in parallel, and neighbours are joined in a tree: a
-window around each join is encoded again, and grows until it shares a token with either
-side. Every pair of neighbouring tokens of the joined sequence then stands side by side
-in some encoding made by the library, which makes the sequence the encoding of the whole.
+"""BPE encoding and decoding by tree concatenation.
+
+A text is cut where an added token stands, and what lies between is normalised as a whole. Such a
+stretch is cut into leaves of LEAF characters wherever they fall, the leaves are encoded in
+parallel, and neighbours are joined in a tree: a window around each join is encoded again, and
+grows until it shares a token with either side. Every pair of neighbouring tokens of the joined
+sequence then stands side by side in some encoding made by the library, which makes the sequence
+the encoding of the whole. Stretches up to a leaf are one leaf and have no joins.
+
+The library's splits are found from left to right and depend on what follows alone, except that an
+apostrophe may begin a split or belong to the signs before it; so no leaf and no window begins
+with an apostrophe before a letter. Vocabularies must split at white space, which is checked.
 """
 
 from __future__ import annotations
@@ -14,34 +18,67 @@ import bisect
 import functools
 import hashlib
 import re
+from typing import NamedTuple
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from tablesolve.llm._fm import expand
-from tablesolve.llm._text import Words, slices, take_ranges
+from tablesolve.llm._text import slices, take_ranges
 
-#: Characters of a word from which it is encoded in parts, and of a part.
-LEAF = 1 << 12
-#: Words whose ids a worker keeps from slice to slice.
-KEPT = 1 << 19
+#: Characters of a leaf.
+LEAF = 1 << 10
 #: Characters on either side of a join in the first window.
 WINDOW = 32
+#: Leaves that are encoded at once.
+BATCH = 128
+
+
+class Settled:
+    """Offsets of many tokens in arrays, in place of the library's larger records."""
+
+    def __init__(self, limits: np.ndarray):
+        self.starts, self.ends = np.ascontiguousarray(limits[:, 0]), np.ascontiguousarray(limits[:, 1])
+
+    def char_to_token(self, at: int) -> int | None:
+        i = int(np.searchsorted(self.starts, at))
+        return i if i < len(self.starts) and self.starts[i] == at else None
+
+    def token_to_chars(self, i: int) -> tuple[int, int]:
+        return int(self.starts[i]), int(self.ends[i])
+
+
+class Piece(NamedTuple):
+    """The tokens first..last of an encoding whose text begins at base; the first of them begins at begin."""
+
+    begin: int
+    base: int
+    made: object
+    ids: np.ndarray
+    first: int
+    last: int
+
+
+class Node(NamedTuple):
+    """The characters lo..hi of a stretch and the pieces of their encoding."""
+
+    lo: int
+    hi: int
+    pieces: list[Piece]
 
 
 class TreeEncoder:
     def __init__(self, path: str, leaf: int = LEAF, window: int = WINDOW):
         self.path = path
         self.whole = self._tokenizer()
+        coded = [self.whole.encode(x, add_special_tokens=False).ids for x in ("a b", "a", "b")]
+        if coded[0] != coded[1] + coded[2]:
+            raise ValueError("the vocabulary joins white space with words")
         self.normalise = (lambda s, f=self.whole.normalizer: f.normalize_str(s)) if self.whole.normalizer else (lambda s: s)
         added = [(t.content, i) for i, t in self.whole.get_added_tokens_decoder().items()]
         self.special = dict(added)
         self.marks = re.compile("|".join(re.escape(x) for x, _ in sorted(added, key=lambda t: -len(t[0])))) if added else None
         self.leaf, self.window = leaf, window
-
-        self.known = np.zeros(0, np.uint64)
-        self.ids, self.at = np.zeros(0, np.uint32), np.zeros(1, np.int64)
         tokens = [self.whole.id_to_token(i) or "" for i in range(max(self.whole.get_vocab().values()) + 1)]
         self.joined = self.whole.decoder is None and self.whole.decode([0, 1, 0], skip_special_tokens=False) == " ".join(tokens[i] for i in (0, 1, 0))
         self.token_at = np.cumsum([0, *(len(t.encode()) + 1 for t in tokens)])
@@ -57,7 +94,7 @@ class TreeEncoder:
 
     @functools.cached_property
     def part(self):
-        """For parts of normalised text; only long words need it."""
+        """For parts of normalised text."""
         from tokenizers import normalizers
 
         tok = self._tokenizer()
@@ -65,118 +102,80 @@ class TreeEncoder:
         tok.encode_special_tokens = True
         return tok
 
-    def encode(self, column) -> tuple[np.ndarray, np.ndarray]:
-        """Ids of all texts one after another and the texts' limits among them.
-
-        Words are told apart by 64-bit fingerprints.
-        """
-        words = Words(column)
-        own, first, word = np.unique(words.hashes(), return_index=True, return_inverse=True)
-        if len(self.known) > KEPT:
-            self.known, self.ids, self.at = self.known[:0], self.ids[:0], self.at[:1]
-        new = np.flatnonzero(~np.isin(own, self.known, assume_unique=True))
-        if len(new):
-            view = words.data.tobytes()
-            parts = self._words([view[s:e].decode() for s, e in zip(words.starts[first[new]], words.ends[first[new]], strict=True)])
-            size = np.concatenate([np.diff(self.at), [len(p) for p in parts]])
-            known = np.concatenate([self.known, own[new]])
-            start = np.cumsum(size) - size
-            order = np.argsort(known)
-            place, _ = expand(start[order], (start + size)[order])
-            self.ids = np.concatenate([self.ids, *parts])[place]
-            self.known, self.at = known[order], np.concatenate([[0], np.cumsum(size[order])])
-        spot = np.searchsorted(self.known, own)[word]
-        place, _ = expand(self.at[spot], self.at[spot + 1])
-        total = np.concatenate([[0], np.cumsum(self.at[spot + 1] - self.at[spot])])
-        return self.ids[place], total[words.first]
-
-    def _words(self, words: list[str]) -> list[np.ndarray]:
-        """Ids of each word. Ordinary words share one text, with an added token between them."""
-        out: list = [None] * len(words)
-        plain = [i for i, w in enumerate(words) if len(w) <= self.leaf and self.marks and not self.marks.search(w)]
-        mark, code = next(iter(self.special.items()), ("", -1))
-        for k in range(0, len(plain), 256):
-            group = plain[k : k + 256]
-            ids = np.array(self.whole.encode(mark.join(words[i] for i in group), add_special_tokens=False).ids, np.uint32)
-            parts = np.split(ids, np.flatnonzero(ids == code))
-            if len(parts) == len(group):
-                for j, (i, p) in enumerate(zip(group, parts, strict=True)):
-                    out[i] = p[1:] if j else p
-        for i, w in enumerate(words):
-            if out[i] is None:
-                out[i] = self._long(w) if len(w) > self.leaf else np.array(self.whole.encode(w, add_special_tokens=False).ids, np.uint32)
-        return out
-
-    def _long(self, text: str) -> np.ndarray:
-        ids, done = [np.zeros(0, np.uint32)], 0
-        for m in self.marks.finditer(text) if self.marks else ():
-            ids += [self._plain(text[done : m.start()]), np.array([self.special[m[0]]], np.uint32)]
-            done = m.end()
-        return np.concatenate([*ids, self._plain(text[done:])])
-
-    def _plain(self, text: str) -> np.ndarray:
-        """A stretch without added tokens: chunks that end where the library splits."""
-        text = self.normalise(text)
-        chunks: list[tuple[int, int]] = []
-        lo = 0
-        while lo < len(text):
-            hi = len(text) if len(text) - lo <= self.leaf else text.rfind(" ", lo, lo + self.leaf) + 1
-            if hi <= lo:  # no space within a leaf
-                hi = text.find(" ", lo)
-                hi = len(text) if hi < 0 else hi
-                chunks += self._unspaced(text, lo, hi)
-            else:
-                chunks.append((lo, hi))
-            lo = hi
-        out: list = []
-        for k in range(0, len(chunks), 64):
-            group = chunks[k : k + 64]
-            done = self.part.encode_batch_fast([text[a:b] if b - a <= self.leaf else "" for a, b in group], add_special_tokens=False)
-            out += [np.array(e.ids, np.uint32) if b - a <= self.leaf else self._tree(text[a:b]) for e, (a, b) in zip(done, group, strict=True)]
-        return np.concatenate([np.zeros(0, np.uint32), *out])
-
-    def _unspaced(self, text: str, lo: int, hi: int) -> list[tuple[int, int]]:
-        out: list[tuple[int, int]] = []
-        for _, (a, b) in self.part.pre_tokenizer.pre_tokenize_str(text[lo:hi]):
-            if out and lo + b - out[-1][0] <= self.leaf:
-                out[-1] = (out[-1][0], lo + b)
-            else:
-                out.append((lo + a, lo + b))
-        return out
-
-    def _tree(self, word: str) -> np.ndarray:
-        """One stretch that the library does not split: leaves, then joins of neighbours."""
-        cuts = [*range(0, len(word), self.leaf), len(word)]
-        nodes = [self._node(e, a) for e, a in zip(self.part.encode_batch([word[a:b] for a, b in zip(cuts, cuts[1:], strict=False)], add_special_tokens=False), cuts, strict=False)]
+    def encode(self, column) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Ids of all texts one after another, the texts' limits among them, and each text's joins."""
+        stretches: list[str] = []
+        parts: list[tuple[int, int]] = []  # text, and the added token or -1 for the next stretch
+        for k, text in enumerate(column.to_pylist()):
+            text, done = text or "", 0
+            for m in self.marks.finditer(text) if self.marks else ():
+                stretches.append(self.normalise(text[done : m.start()]))
+                parts += [(k, -1), (k, self.special[m[0]])]
+                done = m.end()
+            stretches.append(self.normalise(text[done:]))
+            parts.append((k, -1))
+        coded = self._stretches(stretches)
+        size, joins = np.zeros(len(column), np.int64), np.zeros(len(column), np.int64)
+        out = [np.zeros(0, np.uint32)]
+        for k, code in parts:
+            ids, n = next(coded) if code < 0 else (np.array([code], np.uint32), 0)
+            out.append(ids)
+            size[k] += len(ids)
+            joins[k] += n
+        return np.concatenate(out), np.concatenate([[0], np.cumsum(size)]), joins
+
+    def _cut(self, text: str, at: int) -> int:
+        """A place at which a part may begin, at most one before the given one."""
+        return at - (text[at : at + 1] == "'" and text[at + 1 : at + 2].isalpha()) if at else 0
+
+    def _stretches(self, texts: list[str]):
+        """Ids and number of joins of each stretch, in order."""
+        cuts = [[0, *(self._cut(t, a) for a in range(self.leaf, len(t), self.leaf)), len(t)] for t in texts]
+        leaves = ((k, a, b) for k, own in enumerate(cuts) for a, b in zip(own, own[1:], strict=False))
+        blocks: list[Node] = []
+        nodes: list[Node] = []
+        for group in _batches(leaves, BATCH):
+            done = self.part.encode_batch([texts[k][a:b] for k, a, b in group], add_special_tokens=False)
+            for (k, a, b), e in zip(group, done, strict=True):
+                if a == 0 and b == len(texts[k]):
+                    yield np.array(e.ids, np.uint32), 0
+                    continue
+                nodes.append(Node(a, b, _pieces(e, a, 0, len(e))))
+                if b == len(texts[k]):
+                    whole = self._tree(texts[k], blocks + nodes)
+                    yield np.concatenate([np.zeros(0, np.uint32), *(p.ids[p.first : p.last] for p in whole.pieces)]), len(cuts[k]) - 2
+                    blocks, nodes = [], []
+                elif len(nodes) == BATCH:
+                    blocks.append(_settled(self._tree(texts[k], nodes)))
+                    nodes = []
+
+    def _tree(self, text: str, nodes: list[Node]) -> Node:
         while len(nodes) > 1:
-            nodes = [self._join(word, *nodes[k : k + 2]) if k + 1 < len(nodes) else nodes[k] for k in range(0, len(nodes), 2)]
-        return np.array(nodes[0][0], np.uint32)
-
-    @staticmethod
-    def _node(encoding, base: int) -> tuple[list[int], list[int], list[int]]:
-        return encoding.ids, [base + a for a, _ in encoding.offsets], [base + b for _, b in encoding.offsets]
-
-    @staticmethod
-    def _shared(a: tuple, b: tuple, lo: int, hi: int, last: bool) -> tuple[int, int] | None:
-        """Indexes of a token in a and b that is the same and starts at a character of its own in lo..hi."""
-        begin, end = bisect.bisect_left(b[1], lo), bisect.bisect_left(b[1], hi)
-        for j in range(end - 1, begin - 1, -1) if last else range(begin, end):
-            i = bisect.bisect_left(a[1], b[1][j])
-            own = j == 0 or b[2][j - 1] <= b[1][j]
-            if own and i < len(a[1]) and a[1][i] == b[1][j] and a[0][i] == b[0][j] and a[2][i] == b[2][j] and (i == 0 or a[2][i - 1] <= a[1][i]):
-                return i, j
-        return None
+            nodes = [self._join(text, *nodes[k : k + 2]) if k + 1 < len(nodes) else nodes[k] for k in range(0, len(nodes), 2)]
+        return nodes[0]
 
-    def _join(self, word: str, left: tuple, right: tuple) -> tuple:
-        start, at, stop = left[1][0], right[1][0], right[2][-1]
-        reach = self.window
+    def _join(self, text: str, left: Node, right: Node) -> Node:
+        at, reach = right.lo, self.window
         while True:
-            a, b = max(start, at - reach), min(stop, at + reach)
-            mid = self._node(self.part.encode(word[a:b], add_special_tokens=False), a)
-            head = (0, 0) if a == start else self._shared(left, mid, a + 1, at, False)
-            tail = (len(right[0]), len(mid[0])) if b == stop else self._shared(right, mid, at + 1, b, True)
+            a, b = max(left.lo, self._cut(text, max(left.lo, at - reach))), min(right.hi, at + reach)
+            mid = self.part.encode(text[a:b], add_special_tokens=False)
+            limits, ids = mid.offsets, mid.ids
+            # the first token of the left half, and the last of the right one, that the window has too
+            own = [(j, a + x, a + y) for j, (x, y) in enumerate(limits) if j == 0 or limits[j - 1][1] <= x]
+            head = (left.pieces[:0], 0) if a == left.lo else None
+            tail = (right.pieces[:0], len(ids)) if b == right.hi else None
+            for j, x, y in own if head is None else ():
+                if a < x < at and (found := _same(left.pieces, x, y, ids[j])):
+                    k, i = found
+                    head = ([*left.pieces[:k], left.pieces[k]._replace(last=i)], j)
+                    break
+            for j, x, y in reversed(own) if tail is None else ():
+                if at < x < b and (found := _same(right.pieces, x, y, ids[j])):
+                    k, i = found
+                    tail = ([right.pieces[k]._replace(begin=x, first=i), *right.pieces[k + 1 :]], j)
+                    break
             if head and tail and head[1] <= tail[1]:
-                return tuple(x[: head[0]] + m[head[1] : tail[1]] + y[tail[0] :] for x, m, y in zip(left, mid, right, strict=True))
+                return Node(left.lo, right.hi, [*head[0], *_pieces(mid, a, head[1], tail[1]), *tail[0]])
             reach *= 2
 
     def decode(self, ids: np.ndarray, at: np.ndarray) -> list[bytes]:
@@ -188,16 +187,51 @@ class TreeEncoder:
         return [view[a : max(a, b - 1)] for a, b in zip(limit[:-1], limit[1:], strict=True)]
 
 
+def _pieces(made, base: int, first: int, last: int) -> list[Piece]:
+    return [Piece(base + made.token_to_chars(first)[0], base, made, np.array(made.ids, np.uint32), first, last)] if last > first else []
+
+
+def _same(pieces: list[Piece], start: int, end: int, code: int) -> tuple[int, int] | None:
+    """The piece, and the place in its encoding, of the token that stands for the characters start..end."""
+    k = bisect.bisect_right(pieces, start, key=lambda p: p.begin) - 1
+    if k < 0:
+        return None
+    p = pieces[k]
+    i = p.made.char_to_token(start - p.base)
+    same = i is not None and p.first <= i < p.last and p.made.token_to_chars(i) == (start - p.base, end - p.base) and p.ids[i] == code
+    return (k, i) if same else None
+
+
+def _settled(node: Node) -> Node:
+    live = [(p, np.array(p.made.offsets[p.first : p.last], np.int64).reshape(-1, 2) + p.base) for p in node.pieces if p.last > p.first]
+    if not live:
+        return node._replace(pieces=[])
+    limits = np.concatenate([x for _, x in live])
+    ids = np.concatenate([p.ids[p.first : p.last] for p, _ in live])
+    return node._replace(pieces=[Piece(int(limits[0, 0]), 0, Settled(limits), ids, 0, len(ids))])
+
+
+def _batches(rows, n: int):
+    group = []
+    for row in rows:
+        group.append(row)
+        if len(group) == n:
+            yield group
+            group = []
+    if group:
+        yield group
+
+
 def _coded(path: str, digest: bool):
     def run(batches):
         coder = TreeEncoder(path)
         for batch in slices(batches):
-            ids, at = coder.encode(batch.column("text"))
+            ids, at, joins = coder.encode(batch.column("text"))
             doc, size = batch.column("doc_id").cast(pa.int64()), pa.array(np.diff(at))
             if digest:
                 raw = [ids[a:b].astype("<u4").tobytes() for a, b in zip(at[:-1], at[1:], strict=True)]
                 sha = [pa.array([hashlib.sha256(x).hexdigest() for x in xs], pa.string()) for xs in (raw, coder.decode(ids, at))]
-                yield pa.RecordBatch.from_arrays([doc, size, *sha], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
+                yield pa.RecordBatch.from_arrays([doc, size, *sha, pa.array(joins)], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256", "n_joins"])
             else:
                 yield pa.RecordBatch.from_arrays([doc, size, pa.ListArray.from_arrays(at.astype(np.int32), ids.astype(np.int32))], ["doc_id", "n_tokens", "ids"])
 
@@ -210,8 +244,12 @@ def encode(docs: DataFrame, path: str) -> DataFrame:
 
 
 def round_trip(docs: DataFrame, path: str) -> DataFrame:
-    """doc_id, n_tokens and the digests of the ids and of the decoded text."""
-    return docs.select("doc_id", "text").mapInArrow(_coded(path, True), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+    """doc_id, n_tokens, the digests of the ids and of the decoded text, and n_joins, the joins of its tree.
+
+    A null text is an empty one; repeated rows and ids give a row each; an empty table gives none;
+    further columns are ignored.
+    """
+    return docs.select("doc_id", "text").mapInArrow(_coded(path, True), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string, n_joins long")
 
 
 def vocabulary_path(name: str = "word_bpe_49k.json") -> str:

@@ -141,19 +141,47 @@ def test_bpe_equals_library(sizes):
     texts += ["".join(rng.choice(letters) for _ in range(n)) for n in (300, 9000)] + ["".join(rng.choice(letters + odd * 2) for _ in range(n)) for n in (300, 9000)]
     library = Tokenizer.from_file(bpe.vocabulary_path())
     coder = bpe.TreeEncoder(bpe.vocabulary_path(), **sizes)
-    ids, at = coder.encode(pa.array(texts))
+    ids, at, joins = coder.encode(pa.array(texts))
+    assert joins.sum() > 0
     for text, a, b, decoded in zip(texts, at[:-1], at[1:], coder.decode(ids, at), strict=True):
         want = library.encode(text, add_special_tokens=False).ids
         assert ids[a:b].tolist() == want
         assert decoded.decode() == library.decode(want, skip_special_tokens=False)
 
 
+def test_bpe_tree_on_every_cut(spark, docs):
+    """Leaves of few characters, so that joins fall on every kind of place of real and of odd texts."""
+    from tokenizers import Tokenizer
+
+    library = Tokenizer.from_file(bpe.vocabulary_path())
+    rng = random.Random(7)
+    texts = [t[:3000] for _, t in docs[:40] if t]
+    texts += ["".join(rng.choice(["'", "'s", "'re", "'ll", "st", "!", "''", " ", "x", "7", "é", "lla", "\n"]) for _ in range(400)) for _ in range(60)]
+    want = [library.encode(t, add_special_tokens=False).ids for t in texts]
+    for leaf, window in ((5, 1), (11, 2), (16, 3), (33, 8)):
+        ids, at, joins = bpe.TreeEncoder(bpe.vocabulary_path(), leaf, window).encode(pa.array(texts))
+        assert [ids[a:b].tolist() for a, b in zip(at[:-1], at[1:], strict=True)] == want
+        assert joins.sum() > sum(map(len, texts)) // leaf // 2
+
+
+def test_bpe_refuses_vocabularies_that_join_white_space(tmp_path):
+    from tokenizers import Tokenizer, models
+
+    path = str(tmp_path / "joins.json")
+    Tokenizer(models.BPE(vocab={"a": 0, "b": 1, " ": 2}, merges=[])).save(path)
+    with pytest.raises(ValueError, match="white space"):
+        bpe.TreeEncoder(path)
+
+
 def test_bpe_query(spark, docs, hard):
     from tokenizers import Tokenizer
 
     library = Tokenizer.from_file(bpe.vocabulary_path())
     rows = docs[:50] + [(10**5 + d, t) for d, t in hard]
-    got = sorted(map(tuple, bpe.round_trip(frame(spark, rows), bpe.vocabulary_path()).collect()))
+    rows += [(10**6, docs[3][1]), (10**6, docs[3][1])]
+    found = [tuple(r) for r in bpe.round_trip(frame(spark, rows), bpe.vocabulary_path()).collect()]
+    assert all(j == 0 or n > 0 for _, n, _, _, j in found) and sum(j > 0 for *_, j in found) >= 20
+    got = sorted(r[:4] for r in found)
     want = []
     for d, t in rows:
         ids = library.encode(t or "", add_special_tokens=False).ids
