@@ -15,8 +15,8 @@ with an apostrophe before a letter. Vocabularies must split at white space, whic
 from __future__ import annotations
 
 import bisect
-import functools
 import hashlib
+import os
 import re
 from typing import NamedTuple
 
@@ -69,38 +69,26 @@ class Node(NamedTuple):
 
 class TreeEncoder:
     def __init__(self, path: str, leaf: int = LEAF, window: int = WINDOW):
-        self.path = path
-        self.whole = self._tokenizer()
-        coded = [self.whole.encode(x, add_special_tokens=False).ids for x in ("a b", "a", "b")]
+        from tokenizers import Tokenizer, normalizers
+
+        self.path, self.leaf, self.window = path, leaf, window
+        self.library = tok = Tokenizer.from_file(path)
+        tok.no_truncation()
+        tok.no_padding()
+        coded = [tok.encode(x, add_special_tokens=False).ids for x in ("a b", "a", "b")]
         if coded[0] != coded[1] + coded[2]:
             raise ValueError("the vocabulary joins white space with words")
-        self.normalise = (lambda s, f=self.whole.normalizer: f.normalize_str(s)) if self.whole.normalizer else (lambda s: s)
-        added = [(t.content, i) for i, t in self.whole.get_added_tokens_decoder().items()]
+        self.normalise = (lambda s, f=tok.normalizer: f.normalize_str(s)) if tok.normalizer else (lambda s: s)
+        added = [(t.content, i) for i, t in tok.get_added_tokens_decoder().items()]
         self.special = dict(added)
         self.marks = re.compile("|".join(re.escape(x) for x, _ in sorted(added, key=lambda t: -len(t[0])))) if added else None
-        self.leaf, self.window = leaf, window
-        tokens = [self.whole.id_to_token(i) or "" for i in range(max(self.whole.get_vocab().values()) + 1)]
-        self.joined = self.whole.decoder is None and self.whole.decode([0, 1, 0], skip_special_tokens=False) == " ".join(tokens[i] for i in (0, 1, 0))
+        tokens = [tok.id_to_token(i) or "" for i in range(max(tok.get_vocab().values()) + 1)]
+        self.joined = tok.decoder is None and tok.decode([0, 1, 0], skip_special_tokens=False) == " ".join(tokens[i] for i in (0, 1, 0))
         self.token_at = np.cumsum([0, *(len(t.encode()) + 1 for t in tokens)])
         self.token_bytes = np.frombuffer("".join(t + " " for t in tokens).encode(), np.uint8)
-
-    def _tokenizer(self):
-        from tokenizers import Tokenizer
-
-        tok = Tokenizer.from_file(self.path)
-        tok.no_truncation()
-        tok.no_padding()
-        return tok
-
-    @functools.cached_property
-    def part(self):
-        """For parts of normalised text."""
-        from tokenizers import normalizers
-
-        tok = self._tokenizer()
+        # from here on it encodes parts of normalised text
         tok.normalizer = normalizers.Sequence([])
         tok.encode_special_tokens = True
-        return tok
 
     def encode(self, column) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Ids of all texts one after another, the texts' limits among them, and each text's joins."""
@@ -135,7 +123,7 @@ class TreeEncoder:
         blocks: list[Node] = []
         nodes: list[Node] = []
         for group in _batches(leaves, BATCH):
-            done = self.part.encode_batch([texts[k][a:b] for k, a, b in group], add_special_tokens=False)
+            done = self.library.encode_batch([texts[k][a:b] for k, a, b in group], add_special_tokens=False)
             for (k, a, b), e in zip(group, done, strict=True):
                 if a == 0 and b == len(texts[k]):
                     yield np.array(e.ids, np.uint32), 0
@@ -158,7 +146,7 @@ class TreeEncoder:
         at, reach = right.lo, self.window
         while True:
             a, b = max(left.lo, self._cut(text, max(left.lo, at - reach))), min(right.hi, at + reach)
-            mid = self.part.encode(text[a:b], add_special_tokens=False)
+            mid = self.library.encode(text[a:b], add_special_tokens=False)
             limits, ids = mid.offsets, mid.ids
             # the first token of the left half, and the last of the right one, that the window has too
             own = [(j, a + x, a + y) for j, (x, y) in enumerate(limits) if j == 0 or limits[j - 1][1] <= x]
@@ -181,7 +169,7 @@ class TreeEncoder:
     def decode(self, ids: np.ndarray, at: np.ndarray) -> list[bytes]:
         """The library's decoding of each text's ids; without a decoder it is tokens and spaces."""
         if not self.joined:
-            return [self.whole.decode(ids[a:b].tolist(), skip_special_tokens=False).encode() for a, b in zip(at[:-1], at[1:], strict=True)]
+            return [self.library.decode(ids[a:b].tolist(), skip_special_tokens=False).encode() for a, b in zip(at[:-1], at[1:], strict=True)]
         data, limit = take_ranges(self.token_bytes, self.token_at[ids], self.token_at[ids.astype(np.int64) + 1])
         view, limit = data.tobytes(), limit[at]
         return [view[a : max(a, b - 1)] for a, b in zip(limit[:-1], limit[1:], strict=True)]
@@ -224,6 +212,8 @@ def _batches(rows, n: int):
 
 def _coded(path: str, digest: bool):
     def run(batches):
+        # tasks run side by side already: threads of the library beside them only wait for each other
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"
         coder = TreeEncoder(path)
         for batch in slices(batches):
             ids, at, joins = coder.encode(batch.column("text"))
