@@ -1,21 +1,24 @@
 """BPE encoding and decoding by tree concatenation.
 
 A text is cut where an added token stands, and what lies between is normalised as a whole. Such a
-stretch is cut into leaves of LEAF characters wherever they fall, the leaves are encoded in
-parallel, and neighbours are joined in a tree: a window around each join is encoded again, and
+stretch is cut into leaves of LEAF characters wherever they fall, the leaves are encoded side by
+side, and neighbours are joined in a tree: a window around each join is encoded again, and
 grows until it shares a token with either side. Every pair of neighbouring tokens of the joined
 sequence then stands side by side in some encoding made by the library, which makes the sequence
 the encoding of the whole. Stretches up to a leaf are one leaf and have no joins.
 
 The library's splits are found from left to right and depend on what follows alone, except that an
 apostrophe may begin a split or belong to the signs before it; so no leaf and no window begins
-with an apostrophe before a letter. Vocabularies must split at white space, which is checked.
+with an apostrophe before a letter. Vocabularies must drop spaces and split there, which is checked; so
+a leaf is encoded as its words, and a worker keeps the library's ids of short words.
 """
 
 from __future__ import annotations
 
 import bisect
+import functools
 import hashlib
+import itertools
 import os
 import re
 from typing import NamedTuple
@@ -29,35 +32,54 @@ from tablesolve.llm._text import slices, take_ranges
 #: Characters of a leaf.
 LEAF = 1 << 10
 #: Characters on either side of a join in the first window.
-WINDOW = 32
-#: Leaves that are encoded at once.
-BATCH = 128
-
+WINDOW = 16
+#: Leaves that are encoded at once, and words that the library encodes at once.
+BATCH, WORDS = 128, 32
+#: Words whose ids a worker keeps, and the characters of the longest of them.
+KEPT, SHORT = 1 << 19, 48
+
+
+class Leaf:
+    """The tokens of a leaf as those of its words; where they stand is found when asked for."""
+
+    def __init__(self, text: str, known: list[bytes], library):
+        self.text, self.known, self.library = text, known, library
+        self.ids = np.frombuffer(b"".join(known), np.uint32)
+
+    def token(self, at: int) -> tuple[int, int] | None:
+        """The first token that begins at a character, and the character at which it ends."""
+        begin, end = self.text.rfind(" ", 0, at + 1) + 1, self.text.find(" ", at)
+        limits = self.library.encode(self.text[begin : end if end >= 0 else len(self.text)], add_special_tokens=False).offsets
+        for i, (x, y) in enumerate(limits):
+            if begin + x == at:
+                return sum(map(len, self.known[: self.text.count(" ", 0, begin)])) // 4 + i, begin + y
+        return None
 
-class Settled:
-    """Offsets of many tokens in arrays, in place of the library's larger records."""
 
-    def __init__(self, limits: np.ndarray):
-        self.starts, self.ends = np.ascontiguousarray(limits[:, 0]), np.ascontiguousarray(limits[:, 1])
+class Window:
+    """The tokens of a window around a join."""
 
-    def char_to_token(self, at: int) -> int | None:
-        i = int(np.searchsorted(self.starts, at))
-        return i if i < len(self.starts) and self.starts[i] == at else None
+    def __init__(self, ids: list[int], limits: list[tuple[int, int]]):
+        self.ids, self.limits = np.array(ids, np.uint32), limits
 
-    def token_to_chars(self, i: int) -> tuple[int, int]:
-        return int(self.starts[i]), int(self.ends[i])
+    def token(self, at: int) -> tuple[int, int] | None:
+        i = bisect.bisect_left(self.limits, (at, 0))
+        return (i, self.limits[i][1]) if i < len(self.limits) and self.limits[i][0] == at else None
 
 
 class Piece(NamedTuple):
-    """The tokens first..last of an encoding whose text begins at base; the first of them begins at begin."""
+    """The tokens first..last of an encoding whose text begins at base; none of them begins before begin."""
 
     begin: int
     base: int
-    made: object
-    ids: np.ndarray
+    made: Leaf | Window
     first: int
     last: int
 
+    @property
+    def ids(self) -> np.ndarray:
+        return self.made.ids[self.first : self.last]
+
 
 class Node(NamedTuple):
     """The characters lo..hi of a stretch and the pieces of their encoding."""
@@ -75,9 +97,6 @@ class TreeEncoder:
         self.library = tok = Tokenizer.from_file(path)
         tok.no_truncation()
         tok.no_padding()
-        coded = [tok.encode(x, add_special_tokens=False).ids for x in ("a b", "a", "b")]
-        if coded[0] != coded[1] + coded[2]:
-            raise ValueError("the vocabulary joins white space with words")
         self.normalise = (lambda s, f=tok.normalizer: f.normalize_str(s)) if tok.normalizer else (lambda s: s)
         added = [(t.content, i) for i, t in tok.get_added_tokens_decoder().items()]
         self.special = dict(added)
@@ -89,6 +108,10 @@ class TreeEncoder:
         # from here on it encodes parts of normalised text
         tok.normalizer = normalizers.Sequence([])
         tok.encode_special_tokens = True
+        one, other, *spaced = (tok.encode(x, add_special_tokens=False).ids for x in ("a", "b", "a b", " a  b "))
+        if any(x != one + other for x in spaced):
+            raise ValueError("the vocabulary joins white space with words")
+        self.kept: dict[str, bytes] = {}
 
     def encode(self, column) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Ids of all texts one after another, the texts' limits among them, and each text's joins."""
@@ -116,25 +139,37 @@ class TreeEncoder:
         """A place at which a part may begin, at most one before the given one."""
         return at - (text[at : at + 1] == "'" and text[at + 1 : at + 2].isalpha()) if at else 0
 
+    def _leaves(self, texts: list[str]) -> list[Leaf]:
+        cut = [t.split(" ") for t in texts]
+        if len(self.kept) > KEPT:
+            self.kept.clear()
+        new = list(set().union(*cut).difference(self.kept))
+        for group in _batches(new, WORDS):
+            made = self.library.encode(" ".join(group), add_special_tokens=False)
+            begin = list(itertools.accumulate([len(w) + 1 for w in group], initial=0))
+            place = np.searchsorted([x for x, _ in made.offsets], begin).tolist()
+            ids = np.array(made.ids, np.uint32).tobytes()
+            self.kept.update(zip(group, [ids[4 * i : 4 * j] for i, j in itertools.pairwise(place)], strict=True))
+        out = [Leaf(t, [self.kept[w] for w in words], self.library) for t, words in zip(texts, cut, strict=True)]
+        for w in new:
+            if len(w) > SHORT:
+                del self.kept[w]
+        return out
+
     def _stretches(self, texts: list[str]):
         """Ids and number of joins of each stretch, in order."""
         cuts = [[0, *(self._cut(t, a) for a in range(self.leaf, len(t), self.leaf)), len(t)] for t in texts]
-        leaves = ((k, a, b) for k, own in enumerate(cuts) for a, b in zip(own, own[1:], strict=False))
-        blocks: list[Node] = []
+        leaves = ((k, a, b) for k, own in enumerate(cuts) for a, b in itertools.pairwise(own))
         nodes: list[Node] = []
         for group in _batches(leaves, BATCH):
-            done = self.library.encode_batch([texts[k][a:b] for k, a, b in group], add_special_tokens=False)
-            for (k, a, b), e in zip(group, done, strict=True):
+            for (k, a, b), made in zip(group, self._leaves([texts[k][a:b] for k, a, b in group]), strict=True):
                 if a == 0 and b == len(texts[k]):
-                    yield np.array(e.ids, np.uint32), 0
+                    yield made.ids, 0
                     continue
-                nodes.append(Node(a, b, _pieces(e, a, 0, len(e))))
+                nodes.append(Node(a, b, _pieces(made, a, a, 0, len(made.ids))))
                 if b == len(texts[k]):
-                    whole = self._tree(texts[k], blocks + nodes)
-                    yield np.concatenate([np.zeros(0, np.uint32), *(p.ids[p.first : p.last] for p in whole.pieces)]), len(cuts[k]) - 2
-                    blocks, nodes = [], []
-                elif len(nodes) == BATCH:
-                    blocks.append(_settled(self._tree(texts[k], nodes)))
+                    whole = self._tree(texts[k], nodes)
+                    yield np.concatenate([np.zeros(0, np.uint32), *(p.ids for p in whole.pieces)]), len(cuts[k]) - 2
                     nodes = []
 
     def _tree(self, text: str, nodes: list[Node]) -> Node:
@@ -163,7 +198,8 @@ class TreeEncoder:
                     tail = ([right.pieces[k]._replace(begin=x, first=i), *right.pieces[k + 1 :]], j)
                     break
             if head and tail and head[1] <= tail[1]:
-                return Node(left.lo, right.hi, [*head[0], *_pieces(mid, a, head[1], tail[1]), *tail[0]])
+                middle = _pieces(Window(ids, limits), a + limits[head[1]][0], a, head[1], tail[1]) if head[1] < tail[1] else []
+                return Node(left.lo, right.hi, [*head[0], *middle, *tail[0]])
             reach *= 2
 
     def decode(self, ids: np.ndarray, at: np.ndarray) -> list[bytes]:
@@ -175,8 +211,8 @@ class TreeEncoder:
         return [view[a : max(a, b - 1)] for a, b in zip(limit[:-1], limit[1:], strict=True)]
 
 
-def _pieces(made, base: int, first: int, last: int) -> list[Piece]:
-    return [Piece(base + made.token_to_chars(first)[0], base, made, np.array(made.ids, np.uint32), first, last)] if last > first else []
+def _pieces(made: Leaf | Window, begin: int, base: int, first: int, last: int) -> list[Piece]:
+    return [Piece(begin, base, made, first, last)] if last > first else []
 
 
 def _same(pieces: list[Piece], start: int, end: int, code: int) -> tuple[int, int] | None:
@@ -185,18 +221,11 @@ def _same(pieces: list[Piece], start: int, end: int, code: int) -> tuple[int, in
     if k < 0:
         return None
     p = pieces[k]
-    i = p.made.char_to_token(start - p.base)
-    same = i is not None and p.first <= i < p.last and p.made.token_to_chars(i) == (start - p.base, end - p.base) and p.ids[i] == code
-    return (k, i) if same else None
-
-
-def _settled(node: Node) -> Node:
-    live = [(p, np.array(p.made.offsets[p.first : p.last], np.int64).reshape(-1, 2) + p.base) for p in node.pieces if p.last > p.first]
-    if not live:
-        return node._replace(pieces=[])
-    limits = np.concatenate([x for _, x in live])
-    ids = np.concatenate([p.ids[p.first : p.last] for p, _ in live])
-    return node._replace(pieces=[Piece(int(limits[0, 0]), 0, Settled(limits), ids, 0, len(ids))])
+    found = p.made.token(start - p.base)
+    if found is None:
+        return None
+    i, stop = found
+    return (k, i) if p.first <= i < p.last and stop == end - p.base and p.made.ids[i] == code else None
 
 
 def _batches(rows, n: int):
@@ -210,11 +239,17 @@ def _batches(rows, n: int):
         yield group
 
 
+@functools.lru_cache(maxsize=1)
+def _coder(path: str) -> TreeEncoder:
+    """One a worker, which keeps it from task to task."""
+    return TreeEncoder(path)
+
+
 def _coded(path: str, digest: bool):
     def run(batches):
         # tasks run side by side already: threads of the library beside them only wait for each other
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        coder = TreeEncoder(path)
+        coder = _coder(path)
         for batch in slices(batches):
             ids, at, joins = coder.encode(batch.column("text"))
             doc, size = batch.column("doc_id").cast(pa.int64()), pa.array(np.diff(at))
