@@ -18,17 +18,17 @@ import time
 from dataclasses import dataclass, field
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
 
-from tablesolve import kernel, spec
+from tablesolve import kernel, solve, spec
 
 #: Modelling aggregates as Spark SQL; more can be registered.
 AGGREGATES = {"all_different": "count(distinct {0}) = count({0})", "all_equal": "count(distinct {0}) <= 1"}
 SOLVED = "cell_id long, task long, node long, status string, objective long, n_terms long, seconds double"
-TERMS = "cell_id long, kind string, rule string, task long, node long, grp string, val long, cap long"
+TERMS = "cell_id long, kind string, rule string, task long, node long, grp string, val long, cap long, part long"
 _MARK, _KEY = "unknown", "unknown_of"
 
 
@@ -182,6 +182,13 @@ class Model:
         kept = [F.col(c) for c in rows.columns if c not in (self.key, "value_")]
         return rows.select(F.col(self.key).alias(self.key, metadata={_KEY: True}), *kept, F.col("value_").cast("long").alias(self.decision, metadata={_MARK: True}))
 
+    def _relations(self) -> dict[str, DataFrame]:
+        """The tables as rules read them: a value that several cells share, as the null node, is one row."""
+        nodes = self.tables[self.over]
+        if "cell_id" not in nodes.columns or "cell_id" in self.parts.tables[self.over]:
+            return self.tables
+        return {**self.tables, self.over: nodes.select(*self.parts.tables[self.over]).distinct()}
+
     def _views(self, known: dict[str, DataFrame]) -> dict[str, DataFrame]:
         """The relations with the specification's views; a view without unknowns reads the decision table as it is."""
         plain, known = dict(known), dict(known)
@@ -196,20 +203,23 @@ class Model:
 
     def terms(self) -> DataFrame:
         """All terms of the model, as rows of ``TERMS``."""
-        known = self._views(self.tables)
+        known = self._views(self._relations())
         cells = "cell_id" in self.tables[self.table].columns
         cell = F.col("cell_id").cast("long") if cells else F.lit(0).cast("long")
         of = self.tables[self.table].select(F.col(self.key).alias("task"), cell.alias("cell_id"))
-        out = known[self.table].select(cell.alias("cell_id"), F.lit("pair").alias("kind"), F.lit("").alias("rule"), F.col(self.key).cast("long").alias("task"), F.col(self.decision).alias("node"), *(F.lit(None).cast(t).alias(c) for c, t in (("grp", "string"), ("val", "long"), ("cap", "long"))))
+        out = known[self.table].select(cell.alias("cell_id"), F.lit("pair").alias("kind"), F.lit("").alias("rule"), F.col(self.key).cast("long").alias("task"), F.col(self.decision).alias("node"), *(F.lit(None).cast(t).alias(c) for c, t in (("grp", "string"), ("val", "long"), ("cap", "long"), ("part", "long"))))
+        part = 0
         for r, e in zip([r for r in self.parts.rules if r.kind != "view"], self.rules, strict=True):
             for kind, rows in _encode(self.spark, r, e, known):
-                rows = rows.withColumn("kind", F.lit(kind)).withColumn("rule", F.lit(r.name)).join(of, "task")
-                out = out.unionByName(rows.select("cell_id", "kind", "rule", *(F.col(c).cast("string" if c == "grp" else "long").alias(c) if c in rows.columns else F.lit(None).cast("string" if c == "grp" else "long").alias(c) for c in ("task", "node", "grp", "val", "cap"))))
+                # a rule may bound several sums of the same group; part tells their terms apart
+                part += 1
+                rows = rows.withColumn("kind", F.lit(kind)).withColumn("rule", F.lit(r.name)).withColumn("part", F.lit(part)).join(of, "task")
+                out = out.unionByName(rows.select("cell_id", "kind", "rule", *(F.col(c).cast("string" if c == "grp" else "long").alias(c) if c in rows.columns else F.lit(None).cast("string" if c == "grp" else "long").alias(c) for c in ("task", "node", "grp", "val", "cap", "part"))))
         return out
 
     def ground_violations(self) -> DataFrame:
         """rule and n_violations of the rules without unknowns: data that no decision can mend."""
-        known, out = self._views(self.tables), None
+        known, out = self._views(self._relations()), None
         for r, e in zip([r for r in self.parts.rules if r.kind != "view"], self.rules, strict=True):
             if r.kind == "hard" and e.shape == "ground":
                 one = spec._run(self.spark, f"select '{r.name}' as rule, count(*) as n_violations from ({r.rows}) as v where not coalesce({r.check}, true)", known)
@@ -219,7 +229,7 @@ class Model:
     def solve(self, timeout: float | None = None, fails: int = 2_000) -> Result:
         """The decision table with its column filled in (null where a cell has no solution), and a status for each cell."""
         terms = self.terms()
-        solved = terms.groupBy("cell_id").applyInPandas(_search(timeout, fails), SOLVED)
+        solved = solved_terms(terms, timeout, fails)
         chosen = solved.select(F.col("task").alias(self.key), F.col("node").alias(self.decision))
         filled = self.tables[self.table].drop(self.decision).join(chosen, self.key, "left")
         status = solved.groupBy("cell_id").agg(F.max("status").alias("status"), F.max("objective").alias("objective"), F.count(F.lit(1)).alias("n_tasks"), F.count("node").alias("n_placed"), F.max("n_terms").alias("n_terms"), F.max("seconds").alias("seconds"))
@@ -228,7 +238,7 @@ class Model:
     def audit(self, filled: DataFrame) -> DataFrame:
         """rule, n_rows and n_violations of every hard rule over a filled decision table, as plain SQL."""
         parts = spec.SpecParts(rules=[spec.Rule(r.name, r.kind, _expanded(r.rows), r.check and _expanded(r.check)) for r in self.parts.rules])
-        return spec.audit_hard(self.spark, parts, {**self.tables, self.table: filled})
+        return spec.audit_hard(self.spark, parts, {**self._relations(), self.table: filled})
 
 
 def compile_text(spark: SparkSession, text: str, over: str = "nodes") -> Model:
@@ -403,42 +413,108 @@ def _grouped(spark: SparkSession, aggregate, function, cap: str) -> DataFrame:
 
 
 class Cell:
-    """The terms of one cell as arrays over (task, value)."""
-
-    def __init__(self, terms: pd.DataFrame):
-        pair = terms[terms["kind"] == "pair"]
-        self.tasks, self.nodes = np.unique(pair["task"].to_numpy(np.int64)), np.unique(pair["node"].dropna().to_numpy(np.int64))
-        shape = (len(self.tasks), len(self.nodes))
-        self.dom = np.zeros(shape, bool)
+    """The terms of one cell as arrays over (task, value), filled as its rows come: pairs first, then a kind and part at a time."""
 
-        def at(rows: pd.DataFrame) -> tuple[np.ndarray, np.ndarray]:
-            return np.searchsorted(self.tasks, rows["task"].to_numpy(np.int64)), np.searchsorted(self.nodes, rows["node"].to_numpy(np.int64))
-
-        self.dom[at(pair)] = True
-        self.dom[at(terms[terms["kind"] == "forbid"])] = False
+    def __init__(self, tasks: np.ndarray, nodes: np.ndarray):
+        self.tasks, self.nodes = tasks, nodes
+        self.dom = np.zeros((len(tasks), len(nodes)), bool)
         self.sums: list[list[np.ndarray]] = []  # group, share and bound of each rule
+        self.most: list[np.ndarray] = []  # the largest share of each task
         self.spare: list[int] = []
-        for (kind, _), rows in terms[terms["kind"].isin(["bounded", "spare"])].groupby(["kind", "rule"], sort=True):
-            # a rule may bound several sums of the same group
-            turn = rows.groupby(["task", "node"]).cumcount().to_numpy()
-            for k in range(int(turn.max()) + 1):
-                own = rows[turn == k]
-                code, names = pd.factorize(own["grp"])
-                group, share, bound = np.full(shape, -1), np.zeros(shape, np.int64), np.zeros(len(names), np.int64)
-                group[at(own)], share[at(own)] = code, own["val"].to_numpy(np.int64)
-                bound[code] = own["cap"].to_numpy(np.int64)
-                if kind == "spare":
-                    self.spare.append(len(self.sums))
-                self.sums.append([group, share, bound])
-        self.classes: list[tuple[str, np.ndarray, np.ndarray]] = []
-        for (kind, _), rows in terms[terms["kind"].isin(["different", "together"])].groupby(["kind", "grp"], sort=True):
-            value = np.full(shape, np.iinfo(np.int64).min)
-            value[at(rows)] = rows["val"].to_numpy(np.int64)
-            self.classes.append((kind, np.unique(at(rows)[0]), value))
-        score = terms[terms["kind"] == "score"]
-        self.score = np.zeros(shape, np.int64)
-        np.add.at(self.score, at(score), score["val"].to_numpy(np.int64))
-        self.scored = len(score) > 0
+        self.classes: list[tuple[str, np.ndarray, np.ndarray]] = []  # kind, members, and the members' values
+        self.of: dict[int, list[tuple[int, int]]] = {}  # the classes of a task, and its place there
+        self.score = np.zeros(self.dom.shape, np.int64)
+        self.scored = False
+        self.n_terms = 0
+        self.now: tuple[int, int] | None = None
+        self.held: list = []
+
+    def at(self, rows: dict) -> tuple[np.ndarray, np.ndarray]:
+        return np.searchsorted(self.tasks, rows["task"]), np.searchsorted(self.nodes, rows["node"])
+
+    def add(self, kind: str, part: int, rows: dict) -> None:
+        """Some terms of a kind and part; those of one part come together."""
+        self.n_terms += len(rows["task"])
+        if self.now != (kind, part):
+            self.end()
+            self.now = (kind, part)
+            if kind in ("bounded", "spare"):
+                self.held = [np.zeros(self.dom.shape, bool), *(np.zeros(self.dom.shape, np.int64) for _ in range(3))]
+        if kind == "pair":
+            self.dom[self.at(rows)] = True
+        elif kind == "forbid":
+            self.dom[self.at(rows)] = False
+        elif kind == "score":
+            np.add.at(self.score, self.at(rows), rows["val"])
+            self.scored = True
+        elif kind in ("bounded", "spare"):
+            known, group, share, cap, *_ = self.held
+            i, n = self.at(rows)
+            fits = ~known[i, n] | (group[i, n] == rows["grp"])
+            group[i[fits], n[fits]] = rows["grp"][fits]
+            fits &= group[i, n] == rows["grp"]
+            known[i[fits], n[fits]], cap[i[fits], n[fits]] = True, rows["cap"][fits]
+            np.add.at(share, (i[fits], n[fits]), rows["val"][fits])
+            if not fits.all():  # a value that counts in several groups
+                self.held.append({c: x[~fits] for c, x in rows.items()})
+        else:
+            self.held.append((*self.at(rows), rows["grp"], rows["val"]))
+
+    def end(self) -> None:
+        """Takes in what the last part has held."""
+        kind, held, self.held, self.now = self.now[0] if self.now else "", self.held, [], None
+        if kind in ("bounded", "spare"):
+            known, group, share, cap, *more = held
+            spot = np.flatnonzero(known)
+            names, code = np.unique(group.ravel()[spot], return_inverse=True)
+            bound = np.zeros(len(names), np.int64)
+            bound[code] = cap.ravel()[spot]
+            named = np.full(self.dom.shape, -1, np.int32)
+            named.ravel()[spot] = code
+            if kind == "spare":
+                self.spare.append(len(self.sums))
+            self.sums.append([named, share, bound])
+            self.most.append(np.abs(share).max(axis=1))
+            for rows in more:
+                self.n_terms -= len(rows["task"])
+                self.add(kind, -1, rows)
+            self.end() if more else None
+        elif kind in ("different", "together"):
+            i, n, group, val = (np.concatenate(x) for x in zip(*held, strict=True))
+            order = np.argsort(group, kind="stable")
+            for own in np.split(order, np.flatnonzero(np.diff(group[order])) + 1):
+                members, row = np.unique(i[own], return_inverse=True)
+                if len(members) < 2:
+                    continue
+                value = np.full((len(members), len(self.nodes)), np.iinfo(np.int64).min)
+                value[row, n[own]] = val[own]
+                for k, m in enumerate(members):
+                    self.of.setdefault(int(m), []).append((len(self.classes), k))
+                self.classes.append((kind, members, value))
+
+    def _most_score(self, dom: np.ndarray, left: np.ndarray, free: list[np.ndarray]) -> int:
+        """No less than what the open tasks can still score: what lies above a task's least score takes room in the groups that give it."""
+        score = np.where(dom[left], self.score[left], np.iinfo(np.int64).min // 4)
+        best = score.max(axis=1)
+        out = int(best.sum())
+        base = np.where(dom[left], self.score[left], np.iinfo(np.int64).max // 4).min(axis=1)
+        gain = best - base
+        better = dom[left] & (self.score[left] > base[:, None])
+        for (g, v, _), f in zip(self.sums, free, strict=True):
+            if not len(f) or not better.any() or (better & (g[left] < 0)).any():
+                continue
+            used = np.unique(g[left][better])
+            room = int(np.maximum(f[used], 0).sum())
+            need = np.maximum(np.where(better, v[left], np.iinfo(np.int64).max // 4).min(axis=1), 0)
+            own = np.flatnonzero(gain > 0)
+            own = own[np.argsort(need[own] / gain[own], kind="stable")]
+            upto = np.cumsum(need[own])
+            k = int(np.searchsorted(upto, room, side="right"))
+            value = int(base.sum()) + int(gain[own[:k]].sum())
+            if k < len(own):
+                value += int((room - (int(upto[k - 1]) if k else 0)) * int(gain[own[k]]) // int(need[own[k]]))
+            out = min(out, value)
+        return out
 
     def search(self, floor: int | None, least: int | None, limits: kernel.Limits, tight: bool = False) -> tuple[np.ndarray | None, bool]:
         """An assignment with each spare sum at floor or more and a score above least; and whether the search ended.
@@ -459,7 +535,7 @@ class Cell:
             done = int(self.score[np.flatnonzero(at >= 0), at[at >= 0]].sum()) if self.scored else 0
             alive = bool(dom[left].any(axis=1).all())
             if alive and least is not None:
-                alive = done + int(np.where(dom[left], self.score[left], np.iinfo(np.int64).min // 4).max(axis=1).sum() if len(left) else 0) > least
+                alive = done + (self._most_score(dom, left, free) if len(left) else 0) > least
             for (g, v, _), f in zip(self.sums, free, strict=True) if alive and len(left) else ():
                 if len(f) and not (dom[left] & (g[left] < 0)).any():  # all of them need room somewhere
                     used = np.zeros(len(f), bool)
@@ -468,7 +544,7 @@ class Cell:
             if alive and not len(left):
                 return at, True
             if alive:
-                weight = np.max([np.abs(v[left]).max(axis=1) for _, v, _ in self.sums], axis=0) if self.sums else np.zeros(len(left))
+                weight = np.max([m[left] for m in self.most], axis=0) if self.sums else np.zeros(len(left))
                 # small tasks first where scores count, so that many find room
                 weight = weight / np.maximum(1, self.score[left].max(axis=1)) if self.scored else -weight
                 i = int(left[np.lexsort((left, weight, dom[left].sum(axis=1)))[0]])
@@ -497,10 +573,11 @@ class Cell:
             if own >= 0:
                 f[own] -= v[i, n]
                 dom[left] &= (g[left] != own) | (v[left] <= f[own])
-        for kind, members, value in self.classes:
-            if i in members:
-                peers = members[at[members] < 0]
-                dom[peers] &= (value[peers] != value[i, n]) if kind == "different" else (value[peers] == value[i, n])
+        for c, k in self.of.get(i, ()):
+            kind, members, value = self.classes[c]
+            open_ = at[members] < 0
+            peers, theirs = members[open_], value[open_]
+            dom[peers] &= (theirs != value[k, n]) if kind == "different" else (theirs == value[k, n])
         return dom, free, at
 
     def value(self, at: np.ndarray) -> int:
@@ -550,12 +627,68 @@ def optimise(cell: Cell, limits: kernel.Limits) -> tuple[np.ndarray | None, str]
     return best, kernel.OPTIMAL if proved else kernel.FEASIBLE
 
 
+#: Kinds of terms in the order in which a cell takes them.
+KINDS = ["pair", "forbid", "bounded", "spare", "different", "together", "score"]
+#: Stands for a bound that is unknown, which passes.
+_NO_CAP = 1 << 60
+#: Stands for a value that is null: no value.
+_NO_NODE = -(1 << 63)
+
+
+def _runs(batches):
+    """cell_id, kind, part and rows of terms sorted by these, in pieces."""
+    for batch in batches:
+        own = {c: batch.column(c).to_numpy(zero_copy_only=False) for c in ("cell_id", "kind", "part", "task", "node", "grp", "val", "cap")}
+        if not batch.num_rows:
+            continue
+        turn = (np.diff(own["cell_id"]) != 0) | (np.diff(own["kind"]) != 0) | (np.diff(own["part"]) != 0)
+        edge = [0, *(np.flatnonzero(turn) + 1).tolist(), batch.num_rows]
+        for lo, hi in zip(edge, edge[1:], strict=False):
+            yield int(own["cell_id"][lo]), KINDS[own["kind"][lo]], int(own["part"][lo]), {c: own[c][lo:hi] for c in ("task", "node", "grp", "val", "cap")}
+
+
 def _search(timeout: float | None, fails: int):
-    def run(terms: pd.DataFrame) -> pd.DataFrame:
-        begun = time.perf_counter()
-        cell = Cell(terms)
+    schema = pa.schema([("cell_id", pa.int64()), ("task", pa.int64()), ("node", pa.int64()), ("status", pa.string()), ("objective", pa.int64()), ("n_terms", pa.int64()), ("seconds", pa.float64())])
+
+    def solved(key: int, cell: Cell, begun: float) -> pa.RecordBatch:
+        cell.end()
         at, status = optimise(cell, kernel.Limits(fails=fails, deadline=timeout))
-        node = pd.array(cell.nodes[at] if at is not None else [None] * len(cell.tasks), dtype="Int64")
-        return pd.DataFrame({"cell_id": int(terms["cell_id"].iloc[0]), "task": cell.tasks, "node": node, "status": status, "objective": pd.array([cell.value(at) if at is not None else None] * len(cell.tasks), dtype="Int64"), "n_terms": len(terms), "seconds": time.perf_counter() - begun})
+        n = len(cell.tasks)
+        full = lambda x, t: pa.array([x] * n, t)
+        node = pa.array(cell.nodes[at]) if at is not None else pa.nulls(n, pa.int64())
+        value = cell.value(at) if at is not None else None
+        return pa.RecordBatch.from_arrays([full(key, pa.int64()), pa.array(cell.tasks), node, full(status, pa.string()), full(value, pa.int64()), full(cell.n_terms, pa.int64()), full(time.perf_counter() - begun, pa.float64())], schema=schema)
+
+    def run(batches):
+        last, cell, pairs, begun = None, None, [], 0.0
+
+        def opened() -> Cell:
+            task, node = (np.concatenate([p[c] for p in pairs]) for c in ("task", "node"))
+            real = node != _NO_NODE
+            own = Cell(np.unique(task), np.unique(node[real]))
+            own.add("pair", 0, {"task": task[real], "node": node[real]})
+            pairs.clear()
+            return own
+
+        for key, kind, part, rows in _runs(batches):
+            if key != last:
+                if last is not None:
+                    yield solved(last, cell or opened(), begun)
+                last, cell, begun = key, None, time.perf_counter()
+            if kind == "pair":
+                pairs.append(rows)
+            else:
+                cell = cell or opened()
+                cell.add(kind, part, rows)
+        if last is not None:
+            yield solved(last, cell or opened(), begun)
 
     return run
+
+
+def solved_terms(terms: DataFrame, timeout: float | None, fails: int) -> DataFrame:
+    """``SOLVED`` rows of all cells; a worker reads a cell's terms piece by piece."""
+    order = F.array_position(F.array(*map(F.lit, KINDS)), F.col("kind")) - 1
+    own = terms.select("cell_id", order.cast("int").alias("kind"), F.coalesce("part", F.lit(0)).cast("int").alias("part"), "task", F.coalesce("node", F.lit(_NO_NODE)).alias("node"), F.xxhash64("grp").alias("grp"), F.coalesce("val", F.lit(0)).cast("long").alias("val"), F.coalesce("cap", F.lit(_NO_CAP)).cast("long").alias("cap"))
+    # by number, as few bytes of terms can be much search, which adaptive execution would put into one task
+    return own.repartition(solve.spread(terms), "cell_id").sortWithinPartitions("cell_id", "kind", "part").mapInArrow(_search(timeout, fails), SOLVED)
