@@ -90,3 +90,19 @@ def test_missing_columns_are_named(spark):
     m = model.compile_text(spark, HEAD + CAPACITY)
     with pytest.raises(spec.SpecError, match="nodes has no column zone"):
         m.bind({"tasks": spark.createDataFrame([], "task_id long, cpu long, grp long"), "nodes": spark.createDataFrame([], "node_id long, cap long")})
+
+
+def test_cells_that_share_the_null_node(spark):
+    """Each cell's terms name the null node once, a scored bound proves the best plan, and values in 40 cells stay in theirs."""
+    from tablesolve import spec
+
+    text = (spec.POLICIES / "solve" / "evict.sql").read_text()
+    tasks = spark.createDataFrame([(c, 10 * c + k, 1, 3 + k, c, 1, None) for c in range(40) for k in range(5)], "cell_id long, task_id long, priority long, cpu long, current_node long, weight long, node_id long")
+    nodes = spark.createDataFrame([(c, n, 12 if n >= 0 else 10**9, 10**6) for c in range(40) for n in (c, -1)], "cell_id long, node_id long, cpu_cap long, most_evicted long")
+    m = model.compile_text(spark, text).bind({"tasks": tasks, "nodes": nodes})
+    done = m.solve(fails=20)
+    assert done.terms.filter("kind = 'bounded'").groupBy("cell_id").count().select("count").distinct().collect() == [(20,)]
+    assert {(r.objective, r.status) for r in done.status.collect()} == {(3, "OPTIMAL")}
+    kept = done.tables["tasks"].filter("node_id >= 0")
+    assert kept.count() == 120 and kept.filter("node_id <> cell_id").count() == 0
+    assert {r.n_violations for r in m.audit(done.tables["tasks"]).collect()} == {0}
