@@ -5,7 +5,7 @@ from __future__ import annotations
 import pytest
 from conftest import SF, same_rows
 
-from tablesolve import plans, workloads
+from tablesolve import operators, plans, workloads
 from tablesolve.scenario import State
 
 QUERIES, SQL = workloads.queries(), workloads.oracle_sql()
@@ -37,3 +37,37 @@ def test_compact_encodings_have_no_cross_product(spark):
 
 def test_or_join_has_no_nested_loop(spark):
     assert "NestedLoop" not in plans.physical(QUERIES["or_join_union"](spark, SF))
+
+
+@pytest.mark.parametrize("name", ["compile_catalog", "encsize_cse", "join_access_report", "model_size_by_nodes", "preempt_fig3", "spec_dependency_rows"])
+def test_reads_a_given_table(spark, name):
+    assert any(f.endswith(".parquet") for f in QUERIES[name](spark, SF).inputFiles())
+
+
+def test_join_report_counts_rows(spark):
+    s = State(spark, SF)
+    t, n = s.pending(), s.valid_nodes()
+    want = {"key": t.join(n, t.volume_zone == n.zone).count(), "band": t.join(n, t.cpu <= n.cpu_cap).count()}
+    assert {r.name: r.n_rows for r in QUERIES["join_access_report"](spark, SF).collect()} == want
+
+
+def test_or_join_of_repeated_ids(spark):
+    left = spark.createDataFrame([(1, 5, 7), (1, 5, 8), (2, 5, 9), (2, None, 9), (3, 6, None), (4, 5, 10)], "a long, x long, y long")
+    right = spark.createDataFrame([(10, 5), (10, 6), (7, 5), (9, 6), (8, None)], "b long, z long")
+    got = sorted((r.a, r.b) for r in operators.split_or_join(left, right, [("x", "z"), ("y", "b")], ["a", "b"]).collect())
+    assert got == sorted({(p.a, q.b) for p in left.collect() for q in right.collect() if (p.x is not None and p.x == q.z) or (p.y is not None and p.y == q.b)})
+
+
+def test_unique_ids_of_an_or_join_are_not_deduplicated(spark):
+    left, right = spark.range(50).selectExpr("id as a", "id % 7 as x", "id as y"), spark.range(40).selectExpr("id as b", "id % 7 as z")
+    out = operators.split_or_join(left, right, [("x", "z"), ("y", "b")], ["a", "b"])
+    assert out.count() == sum(p % 7 == q % 7 or p == q for p in range(50) for q in range(40))
+
+
+@pytest.mark.parametrize("name", ["initial_batches", "cells_two_level"])
+def test_more_nodes_make_more_cells(spark, duck, name, monkeypatch):
+    from tablesolve.workloads import decisions
+
+    monkeypatch.setattr(decisions, "CELL_NODES", 8)
+    assert decisions._cells(State(spark, SF, 3), 4) == 12  # of 72 valid nodes
+    same_rows(QUERIES[name](spark, SF), duck, SQL[name])
