@@ -103,6 +103,12 @@ def _frame(spark: SparkSession, plan) -> DataFrame:
     return DataFrame(spark._jvm.org.apache.spark.sql.classic.Dataset.ofRows(spark._jsparkSession, plan), spark)
 
 
+def held(df: DataFrame) -> DataFrame:
+    """The same rows, kept once they are read; a plan over them ends here, however they came about."""
+    kept = _frame(df.sparkSession, _plan(df.persist()))
+    return _frame(df.sparkSession, kept._jdf.queryExecution().withCachedData())
+
+
 def _column(spark: SparkSession, expr) -> Column:
     return Column(spark._jvm.org.apache.spark.sql.classic.ExpressionUtils.column(expr))
 
@@ -411,6 +417,9 @@ def _grouped(spark: SparkSession, aggregate, function, cap: str) -> DataFrame:
 
 # --- search --------------------------------------------------------------------------------------------------------
 
+#: More than any sum, yet sums of many of them fit.
+_FAR = np.iinfo(np.int64).max // 4
+
 
 class Cell:
     """The terms of one cell as arrays over (task, value), filled as its rows come: pairs first, then a kind and part at a time."""
@@ -494,10 +503,10 @@ class Cell:
 
     def _most_score(self, dom: np.ndarray, left: np.ndarray, free: list[np.ndarray]) -> int:
         """No less than what the open tasks can still score: what lies above a task's least score takes room in the groups that give it."""
-        score = np.where(dom[left], self.score[left], np.iinfo(np.int64).min // 4)
+        score = np.where(dom[left], self.score[left], -_FAR)
         best = score.max(axis=1)
         out = int(best.sum())
-        base = np.where(dom[left], self.score[left], np.iinfo(np.int64).max // 4).min(axis=1)
+        base = np.where(dom[left], self.score[left], _FAR).min(axis=1)
         gain = best - base
         better = dom[left] & (self.score[left] > base[:, None])
         for (g, v, _), f in zip(self.sums, free, strict=True):
@@ -505,7 +514,7 @@ class Cell:
                 continue
             used = np.unique(g[left][better])
             room = int(np.maximum(f[used], 0).sum())
-            need = np.maximum(np.where(better, v[left], np.iinfo(np.int64).max // 4).min(axis=1), 0)
+            need = np.maximum(np.where(better, v[left], _FAR).min(axis=1), 0)
             own = np.flatnonzero(gain > 0)
             own = own[np.argsort(need[own] / gain[own], kind="stable")]
             upto = np.cumsum(need[own])
@@ -526,31 +535,63 @@ class Cell:
         for (g, v, _), b in zip(self.sums, bound, strict=True):
             if len(b):
                 dom &= (g < 0) | (v <= b[np.maximum(g, 0)])
+        # what holds for the whole search: sums in which every value needs room, values whose group has room for all tasks, and the order of the tasks
+        full = [len(b) > 0 and not (dom & (g < 0)).any() for (g, _, _), b in zip(self.sums, bound, strict=True)]
+        ample = [np.zeros(dom.shape, bool) if not len(b) or v.min() < 0 else (g >= 0) & (b >= v.max(axis=1).sum())[g] for (g, v, _), b in zip(self.sums, bound, strict=True)]
+        tied_up = [not bool((a | ~dom | (g < 0)).all()) for (g, _, _), a in zip(self.sums, ample, strict=True)]  # sums that can rule out a value
+        in_turn = np.zeros(len(self.tasks), bool)  # tasks whose value says something of other tasks' values
+        in_turn[list(self.of)] = True
+        in_turn |= any(v.size and v.min() < 0 for _, v, _ in self.sums)
+        weight = np.max(self.most, axis=0) if self.sums else np.zeros(len(self.tasks))
+        # small tasks first where scores count, so that many find room
+        weight = weight / np.maximum(1, self.score.max(axis=1)) if self.scored else -weight
         begun, fails = time.monotonic(), 0
         stack: list[tuple] = []
         state = (dom, [b.copy() for b in bound], np.full(len(self.tasks), -1))
         while True:
             dom, free, at = state
             left = np.flatnonzero(at < 0)
-            done = int(self.score[np.flatnonzero(at >= 0), at[at >= 0]].sum()) if self.scored else 0
-            alive = bool(dom[left].any(axis=1).all())
+            own = dom[left]
+            count = np.count_nonzero(own, axis=1)
+            alive = bool(count.all())
+            forced = left[(count == 1) & ~in_turn[left]] if alive else left[:0]
+            if len(forced):  # all at once, as no other value of theirs is left to come back to
+                n = own[count == 1].argmax(axis=1)[~in_turn[left[count == 1]]]
+                at[forced] = n
+                left = np.flatnonzero(at < 0)
+                for (g, v, _), f, tied in zip(self.sums, free, tied_up, strict=True):
+                    group = g[forced, n]
+                    np.subtract.at(f, group[group >= 0], v[forced, n][group >= 0])
+                    if tied:
+                        alive &= bool((f[group[group >= 0]] >= 0).all())
+                        dom[left] &= (g[left] < 0) | (v[left] <= f[g[left]])
+                if alive and len(left):
+                    continue
+                own, count = dom[left], np.count_nonzero(dom[left], axis=1)
             if alive and least is not None:
+                done = int(self.score[np.flatnonzero(at >= 0), at[at >= 0]].sum()) if self.scored else 0
                 alive = done + (self._most_score(dom, left, free) if len(left) else 0) > least
-            for (g, v, _), f in zip(self.sums, free, strict=True) if alive and len(left) else ():
-                if len(f) and not (dom[left] & (g[left] < 0)).any():  # all of them need room somewhere
+            for (g, v, _), f, whole, a, tied in zip(self.sums, free, full, ample, tied_up, strict=True) if alive and len(left) else ():
+                if not len(f) or not tied or (own & a[left]).any():
+                    continue
+                groups = g[left]
+                if whole or not (own & (groups < 0)).any():  # all of them need room somewhere
                     used = np.zeros(len(f), bool)
-                    used[g[left][dom[left]]] = True
-                    alive &= np.where(dom[left], v[left], np.iinfo(np.int64).max // 4).min(axis=1).sum() <= np.maximum(f[used], 0).sum()
+                    used[groups[own]] = True
+                    alive &= bool(np.where(own, v[left], _FAR).min(axis=1).sum() <= np.maximum(f[used], 0).sum())
             if alive and not len(left):
                 return at, True
             if alive:
-                weight = np.max([m[left] for m in self.most], axis=0) if self.sums else np.zeros(len(left))
-                # small tasks first where scores count, so that many find room
-                weight = weight / np.maximum(1, self.score[left].max(axis=1)) if self.scored else -weight
-                i = int(left[np.lexsort((left, weight, dom[left].sum(axis=1)))[0]])
+                tied = np.flatnonzero(count == count.min())
+                i = int(left[tied[weight[left[tied]].argmin()]])
                 n = np.flatnonzero(dom[i])
-                slack = np.min([np.where(g[i, n] >= 0, f[np.maximum(g[i, n], 0)] - v[i, n], np.iinfo(np.int64).max // 4) for (g, v, _), f in zip(self.sums, free, strict=True) if len(f)] or [np.zeros(len(n))], axis=0)
-                stack.append((state, i, list(n[np.lexsort((n, slack if tight else -slack, -self.score[i, n]))])))
+                value = self.score[i, n]
+                if len(n) > 1 and len(set(value.tolist())) == len(n):
+                    n = n[value.argsort()[::-1]]
+                elif len(n) > 1:
+                    slack = np.min([np.where(g[i, n] >= 0, f[np.maximum(g[i, n], 0)] - v[i, n], _FAR) for (g, v, _), f in zip(self.sums, free, strict=True) if len(f)] or [np.zeros(len(n))], axis=0)
+                    n = n[np.lexsort((n, slack if tight else -slack, -value))]
+                stack.append((state, i, n.tolist()))
             else:
                 fails += 1
             while stack and not stack[-1][2]:
@@ -561,17 +602,18 @@ class Cell:
             if fails > limits.fails or (limits.deadline is not None and time.monotonic() - begun > limits.deadline):
                 return None, False
             (dom, free, at), i, values = stack[-1]
-            state = self._take(dom.copy(), [f.copy() for f in free], at.copy(), i, int(values.pop(0)))
+            state = self._take(dom.copy(), [f.copy() for f in free], at.copy(), i, int(values.pop(0)), tied_up)
 
-    def _take(self, dom: np.ndarray, free: list[np.ndarray], at: np.ndarray, i: int, n: int) -> tuple:
+    def _take(self, dom: np.ndarray, free: list[np.ndarray], at: np.ndarray, i: int, n: int, tied_up: list[bool]) -> tuple:
         at[i] = n
         dom[i] = False
         dom[i, n] = True
         left = np.flatnonzero(at < 0)
-        for (g, v, _), f in zip(self.sums, free, strict=True):
+        for (g, v, _), f, tied in zip(self.sums, free, tied_up, strict=True):
             own = g[i, n]
             if own >= 0:
                 f[own] -= v[i, n]
+            if own >= 0 and tied:
                 dom[left] &= (g[left] != own) | (v[left] <= f[own])
         for c, k in self.of.get(i, ()):
             kind, members, value = self.classes[c]

@@ -106,3 +106,42 @@ def test_cells_that_share_the_null_node(spark):
     kept = done.tables["tasks"].filter("node_id >= 0")
     assert kept.count() == 120 and kept.filter("node_id <> cell_id").count() == 0
     assert {r.n_violations for r in m.audit(done.tables["tasks"]).collect()} == {0}
+
+
+def test_descheduling_keeps_what_its_rules_read(spark, monkeypatch):
+    """The rules' terms come from kept rows and read none of the given tables again."""
+    from conftest import SMALL
+
+    from tablesolve import workloads
+
+    seen, terms = [], model.Model.terms
+
+    def noted(self):
+        seen.append(terms(self))
+        return seen[-1]
+
+    monkeypatch.setattr(model.Model, "terms", noted)
+    workloads.queries()["deschedule_from_text"](spark, SMALL)
+    leaves = seen[0]._jdf.queryExecution().withCachedData().collectLeaves()
+    assert {leaves.apply(k).getClass().getSimpleName() for k in range(leaves.size())} == {"InMemoryRelation"}
+
+
+def test_values_without_a_choice_are_taken_at_once(monkeypatch):
+    """Ten tasks have a choice and forty none; the forty take no step of the search each."""
+    import numpy as np
+
+    from tablesolve import kernel
+
+    cell = model.Cell(np.arange(50), np.array([-1, 0]))
+    task, node = np.repeat(np.arange(50), 2), np.tile([-1, 0], 50)
+    own = {"task": task, "node": node, "grp": node, "val": np.where(task < 10, 1 + task % 3, 99), "cap": np.where(node < 0, 10**9, 12)}
+    cell.add("pair", 0, own)
+    cell.add("bounded", 1, own)
+    cell.add("score", 2, {**own, "val": (node == 0).astype(np.int64)})
+    cell.end()
+    steps, take = [], model.Cell._take
+    monkeypatch.setattr(model.Cell, "_take", lambda *a: steps.append(1) or take(*a))
+    at, status = model.optimise(cell, kernel.Limits(fails=20))
+    best = max(n for n in range(11) if sum(sorted(1 + k % 3 for k in range(10))[:n]) <= 12)
+    assert (cell.value(at), status) == (best, kernel.OPTIMAL)
+    assert len(steps) <= 10
