@@ -16,6 +16,7 @@ class WaveletMatrix:
         self.n, self.sigma = len(seq), sigma
         self.depth = max(1, int(sigma - 1).bit_length())
         self.words, self.ones, self.zeros = [], [], []
+        seq = seq.astype(np.int32 if sigma < 1 << 31 else np.int64)
         for level in range(self.depth - 1, -1, -1):
             bit = ((seq >> level) & 1).astype(bool)
             packed = np.packbits(bit, bitorder="little")
@@ -58,28 +59,33 @@ def suffix_order(seq: np.ndarray) -> np.ndarray:
     """Start positions of all suffixes in order; each 0 differs from every other 0 by its place."""
     n = len(seq)
     gap = seq == 0
-    rank = np.where(gap, np.cumsum(gap) - 1, seq.astype(np.int64) + int(gap.sum()))
-    order = np.argsort(rank, kind="stable")
-    step = 1
     shift = max(1, int(n).bit_length())
+    low = np.uint64((1 << shift) - 1)
+    rank = np.where(gap, np.cumsum(gap) - 1, seq.astype(np.int64) + int(gap.sum()))
+
+    def ranked(key: np.ndarray, bits: int, own: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The places by their keys, and the keys in order."""
+        if bits + shift <= 64:  # the place fits beside the key: sort it without an index
+            packed = (key.astype(np.uint64) << np.uint64(shift)) | own.astype(np.uint64)
+            packed.sort()
+            return (packed & low).astype(np.int64), packed >> np.uint64(shift)
+        turn = np.argsort(key, kind="stable")
+        return own[turn], key[turn]
+
+    own, key = ranked(rank, int(rank.max()).bit_length() if n else 1, np.arange(n))
+    order, slot, step = own.copy(), np.arange(n), 1
     while True:
-        key = rank[order]
-        fresh = np.concatenate([[True], key[1:] != key[:-1]]) if n else np.zeros(0, bool)
-        dense = np.cumsum(fresh) - 1
-        rank = np.empty(n, np.int64)
-        rank[order] = dense
-        if n == 0 or dense[-1] == n - 1:
+        # a group of equal keys has the rank of its first slot; those of one suffix are settled
+        fresh = np.ones(len(slot) + 1, bool)
+        fresh[1:-1] = key[1:] != key[:-1]
+        rank[own] = slot[np.maximum.accumulate(np.where(fresh[:-1], np.arange(len(slot)), 0))]
+        slot = slot[~(fresh[:-1] & fresh[1:])]
+        if not len(slot):
             return order
-        after = np.full(n, -1, np.int64)
-        after[: n - step] = rank[step:]
-        key = (rank << shift) | (after + 1)
-        if 3 * shift < 63:  # the place fits into the key: sort it without an index
-            packed = (key << shift) | np.arange(n)
-            packed.sort()
-            order = packed & ((1 << shift) - 1)
-        else:
-            order = np.argsort(key, kind="stable")
-        rank = key
+        own = order[slot]
+        after = np.where(own + step < n, rank[np.minimum(own + step, n - 1)] + 1, 0)
+        own, key = ranked((rank[own] << shift) | after, 2 * shift, own)
+        order[slot] = own
         step *= 2
 
 

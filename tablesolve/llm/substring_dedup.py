@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from tablesolve.llm._fm import FMIndex, expand
 from tablesolve.llm._session import cut, partitions
-from tablesolve.llm._text import Words, binary_column, mix, run_hashes, slices, take_ranges, text_bytes
+from tablesolve.llm._text import Words, binary_column, classes, mix, run_hashes, slices, take_ranges, text_bytes
 
 #: Words of a window, and of the runs whose least fingerprint is its minimizer.
 WINDOW, INNER = 13, 3
@@ -69,7 +69,7 @@ class Pieces:
             good = inside[start]
             self.start, self.count, self.minimizer = start[good], size[good], low[start[good]]
         self.stop = self.start + self.count + window - 1
-        _, self.first, self.kind = np.unique(run_hashes(h, self.start, self.stop), return_index=True, return_inverse=True)
+        self.kind, self.first = classes(run_hashes(h, self.start, self.stop))
 
     def text(self, which: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         w = self.words
@@ -109,7 +109,7 @@ def _spread(window: int, shards: int):
     return run
 
 
-def _repeats(words: Words, least: np.ndarray, kind: np.ndarray, first: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray]:
+def _repeats(words: Words, h: np.ndarray, least: np.ndarray, kind: np.ndarray, first: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray]:
     """For each distinct piece's windows, one after another, the smallest document they start in; and their limits."""
     size = words.first[first + 1] - words.first[first]
     known = np.full(len(first), np.iinfo(np.int64).max)
@@ -117,8 +117,8 @@ def _repeats(words: Words, least: np.ndarray, kind: np.ndarray, first: np.ndarra
     limit = np.concatenate([[0], np.cumsum(size - window + 1)])
     earliest = np.repeat(known, size - window + 1)
     place, piece = expand(words.first[first], words.first[first + 1])
-    _, ids, times = np.unique(words.hashes()[place], return_inverse=True, return_counts=True)
-    ids = np.where(times[ids] > 1, ids + 1, 0)
+    ids, _ = classes(h[place])
+    ids = np.where(np.bincount(ids)[ids] > 1, ids + 1, 0) if len(ids) else ids
     # stretches of a piece without a word of its own, long enough for a window
     change = np.ones(len(ids) + 1, bool)
     change[1:-1] = ((ids[1:] > 0) != (ids[:-1] > 0)) | (piece[1:] != piece[:-1])
@@ -130,7 +130,7 @@ def _repeats(words: Words, least: np.ndarray, kind: np.ndarray, first: np.ndarra
         return earliest, limit
     spot, _ = expand(lo, hi)
     gap = np.cumsum(hi - lo)[:-1]
-    used, seq = np.unique(ids[spot], return_inverse=True)
+    seq, used = classes(ids[spot])
     seq, origin = np.insert(seq + 1, gap, 0), np.insert(spot, gap, -1)
     index = FMIndex(seq, len(used) + 1)
     begin, _ = expand(lo, hi - window + 1)
@@ -142,7 +142,7 @@ def _repeats(words: Words, least: np.ndarray, kind: np.ndarray, first: np.ndarra
     found = np.flatnonzero(high > low)
     if not len(found):
         return earliest, limit
-    _, one, same = np.unique(low[found], return_index=True, return_inverse=True)
+    same, one = classes(low[found])
     rows, _ = expand(low[found][one], high[found][one])
     holder = known[piece[origin[index.locate(rows)]]]
     size_of = (high - low)[found][one]
@@ -162,9 +162,9 @@ def _search(window: int):
         number, least, most, size = (np.concatenate([p[k] for p in parts]) for k in (1, 2, 3, 4))
         data = np.frombuffer(b"".join(p[5] for p in parts), np.uint8)
         words = Words((data, np.concatenate([[0], np.cumsum(size, dtype=np.int64)])))
-        content = run_hashes(words.hashes(), words.first[:-1], words.first[1:])
-        _, first, kind = np.unique(content, return_index=True, return_inverse=True)
-        earliest, limit = _repeats(words, least, kind, first, window)
+        h = words.hashes()
+        kind, first = classes(run_hashes(h, words.first[:-1], words.first[1:]))
+        earliest, limit = _repeats(words, h, least, kind, first, window)
         soonest = np.minimum.reduceat(earliest, limit[:-1])
         late = np.flatnonzero(soonest[kind] < most)
         spot, owner = expand(limit[kind[late]], limit[kind[late] + 1])
