@@ -232,10 +232,13 @@ class Model:
                 out = one if out is None else out.unionByName(one)
         return out if out is not None else self.spark.createDataFrame([], "rule string, n_violations long")
 
-    def solve(self, timeout: float | None = None, fails: int = 2_000) -> Result:
-        """The decision table with its column filled in (null where a cell has no solution), and a status for each cell."""
+    def solve(self, timeout: float | None = None, fails: int = 2_000, partial: bool = False) -> Result:
+        """The decision table with its column filled in (null where a cell has no solution), and a status for each cell.
+
+        partial: a cell that cannot take all of its tasks takes as many as can be found, and the others stay null.
+        """
         terms = self.terms()
-        solved = solved_terms(terms, timeout, fails)
+        solved = solved_terms(terms, timeout, fails, partial)
         chosen = solved.select(F.col("task").alias(self.key), F.col("node").alias(self.decision))
         filled = self.tables[self.table].drop(self.decision).join(chosen, self.key, "left")
         status = solved.groupBy("cell_id").agg(F.max("status").alias("status"), F.max("objective").alias("objective"), F.count(F.lit(1)).alias("n_tasks"), F.count("node").alias("n_placed"), F.max("n_terms").alias("n_terms"), F.max("seconds").alias("seconds"))
@@ -622,9 +625,70 @@ class Cell:
             dom[peers] &= (theirs != value[k, n]) if kind == "different" else (theirs == value[k, n])
         return dom, free, at
 
+    def fill(self) -> tuple[np.ndarray, bool]:
+        """An assignment of many tasks, -1 for the others, and whether no other one has more of them.
+
+        Tasks that need the least share of what is scarcest come first, each on the value that leaves most
+        of it. Shares of sums must not be negative, so that a task that finds no room never finds it later.
+        """
+        if any(v.size and v.min() < 0 for _, v, _ in self.sums):
+            raise spec.SpecError("a plan that leaves tasks out needs sums without negative shares")
+        at = np.full(len(self.tasks), -1)
+        if not self.dom.any():
+            return at, True
+        free = [b.copy() for _, _, b in self.sums]
+        taken: list[set | int | None] = [set() if kind == "different" else None for kind, _, _ in self.classes]
+        share = np.zeros(self.dom.shape)
+        for g, v, b in self.sums:
+            if len(b):
+                np.maximum(share, np.where(g >= 0, v / np.maximum(1, b)[np.maximum(g, 0)], 0), out=share)
+        for i in np.argsort(np.where(self.dom, share, np.inf).min(axis=1), kind="stable").tolist():
+            fits, slack = self.dom[i].copy(), np.ones(len(self.nodes))
+            for (g, v, b), f in zip(self.sums, free, strict=True):
+                if len(b):
+                    own = np.maximum(g[i], 0)
+                    room = f[own] - v[i]
+                    fits &= (g[i] < 0) | (room >= 0)
+                    np.minimum(slack, np.where(g[i] >= 0, room / np.maximum(1, b)[own], 1), out=slack)
+            for c, k in self.of.get(i, ()):
+                kind, _, value = self.classes[c]
+                if kind == "different":
+                    fits &= ~np.isin(value[k], list(taken[c]))
+                elif taken[c] is not None:
+                    fits &= value[k] == taken[c]
+            if not fits.any():
+                continue
+            n = at[i] = int(np.where(fits, slack, -np.inf).argmax())
+            for (g, v, _), f in zip(self.sums, free, strict=True):
+                if g[i, n] >= 0:
+                    f[g[i, n]] -= v[i, n]
+            for c, k in self.of.get(i, ()):
+                kind, _, value = self.classes[c]
+                if kind == "different":
+                    taken[c].add(int(value[k, n]))
+                else:
+                    taken[c] = int(value[k, n])
+        return at, int((at >= 0).sum()) >= self._most_tasks()
+
+    def _most_tasks(self) -> int:
+        """No less than the tasks that any plan places: for each sum, those that need no room in it and the smallest shares of the rest."""
+        open_ = self.dom.any(axis=1)
+        out = int(open_.sum())
+        for g, v, b in self.sums:
+            if not len(b):
+                continue
+            free = (self.dom & (g < 0)).any(axis=1)
+            bound = open_ & ~free
+            need = np.sort(np.where(self.dom[bound], v[bound], _FAR).min(axis=1))
+            used = np.unique(g[bound][self.dom[bound]])
+            room = int(np.maximum(b[used], 0).sum())
+            out = min(out, int(free.sum()) + int(np.searchsorted(np.cumsum(need), room, side="right")))
+        return out
+
     def value(self, at: np.ndarray) -> int:
         """The soft rules' sum: the least spare of used groups and the scores."""
-        rows = np.arange(len(at))
+        rows = np.flatnonzero(at >= 0)
+        at = at[rows]
         out = int(self.score[rows, at].sum())
         for k in self.spare:
             g, v, b = self.sums[k]
@@ -636,14 +700,20 @@ class Cell:
         return out
 
 
-def optimise(cell: Cell, limits: kernel.Limits) -> tuple[np.ndarray | None, str]:
-    """Bisection on one least spare, or improvement of the scores until none is left; both kinds together are not proved."""
+def optimise(cell: Cell, limits: kernel.Limits, partial: bool = False) -> tuple[np.ndarray | None, str]:
+    """Bisection on one least spare, or improvement of the scores until none is left; both kinds together are not proved.
+
+    partial: where no plan for all tasks is found, one for many of them, whatever the soft rules say of it.
+    """
     begun = time.monotonic()
 
     def rest() -> kernel.Limits:
         return limits if limits.deadline is None else kernel.Limits(limits.fails, max(0.0, limits.deadline - (time.monotonic() - begun)))
 
     best, ended = cell.search(None, None, rest())
+    if best is None and partial:
+        best, ended = cell.fill()
+        return best, kernel.OPTIMAL if ended and not cell.spare and not cell.scored else kernel.FEASIBLE
     if best is None:
         return None, kernel.INFEASIBLE if ended else kernel.UNKNOWN
     proved = not (cell.spare and cell.scored) and len(cell.spare) <= 1
@@ -689,15 +759,15 @@ def _runs(batches):
             yield int(own["cell_id"][lo]), KINDS[own["kind"][lo]], int(own["part"][lo]), {c: own[c][lo:hi] for c in ("task", "node", "grp", "val", "cap")}
 
 
-def _search(timeout: float | None, fails: int):
+def _search(timeout: float | None, fails: int, partial: bool):
     schema = pa.schema([("cell_id", pa.int64()), ("task", pa.int64()), ("node", pa.int64()), ("status", pa.string()), ("objective", pa.int64()), ("n_terms", pa.int64()), ("seconds", pa.float64())])
 
     def solved(key: int, cell: Cell, begun: float) -> pa.RecordBatch:
         cell.end()
-        at, status = optimise(cell, kernel.Limits(fails=fails, deadline=timeout))
+        at, status = optimise(cell, kernel.Limits(fails=fails, deadline=timeout), partial)
         n = len(cell.tasks)
         full = lambda x, t: pa.array([x] * n, t)
-        node = pa.array(cell.nodes[at]) if at is not None else pa.nulls(n, pa.int64())
+        node = pa.array(cell.nodes[at], mask=at < 0) if at is not None and len(cell.nodes) else pa.nulls(n, pa.int64())
         value = cell.value(at) if at is not None else None
         return pa.RecordBatch.from_arrays([full(key, pa.int64()), pa.array(cell.tasks), node, full(status, pa.string()), full(value, pa.int64()), full(cell.n_terms, pa.int64()), full(time.perf_counter() - begun, pa.float64())], schema=schema)
 
@@ -728,9 +798,9 @@ def _search(timeout: float | None, fails: int):
     return run
 
 
-def solved_terms(terms: DataFrame, timeout: float | None, fails: int) -> DataFrame:
+def solved_terms(terms: DataFrame, timeout: float | None, fails: int, partial: bool = False) -> DataFrame:
     """``SOLVED`` rows of all cells; a worker reads a cell's terms piece by piece."""
     order = F.array_position(F.array(*map(F.lit, KINDS)), F.col("kind")) - 1
     own = terms.select("cell_id", order.cast("int").alias("kind"), F.coalesce("part", F.lit(0)).cast("int").alias("part"), "task", F.coalesce("node", F.lit(_NO_NODE)).alias("node"), F.xxhash64("grp").alias("grp"), F.coalesce("val", F.lit(0)).cast("long").alias("val"), F.coalesce("cap", F.lit(_NO_CAP)).cast("long").alias("cap"))
     # by number, as few bytes of terms can be much search, which adaptive execution would put into one task
-    return own.repartition(solve.spread(terms), "cell_id").sortWithinPartitions("cell_id", "kind", "part").mapInArrow(_search(timeout, fails), SOLVED)
+    return own.repartition(solve.spread(terms), "cell_id").sortWithinPartitions("cell_id", "kind", "part").mapInArrow(_search(timeout, fails, partial), SOLVED)

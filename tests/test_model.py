@@ -5,6 +5,7 @@ from __future__ import annotations
 import itertools
 
 import pytest
+from pyspark.sql import functions as F
 
 from tablesolve import model, spec
 
@@ -145,3 +146,79 @@ def test_values_without_a_choice_are_taken_at_once(monkeypatch):
     best = max(n for n in range(11) if sum(sorted(1 + k % 3 for k in range(10))[:n]) <= 12)
     assert (cell.value(at), status) == (best, kernel.OPTIMAL)
     assert len(steps) <= 10
+
+
+def test_mixed_tasks_takes_every_task(spark):
+    """All pending and running tasks are tried, and as many placed as the nodes have places."""
+    from conftest import SMALL
+
+    from tablesolve import workloads
+    from tablesolve.scenario import State
+
+    s = State(spark, SMALL, 3)
+    places = s.valid_nodes().agg({"task_cap": "sum"}).first()[0]
+    (r,) = workloads.queries()["mixed_tasks"](spark, SMALL).collect()
+    n_pods, n_vms = s.pending().count(), s.running().count()
+    assert (r.n_tasks, r.n_violations) == (n_pods + n_vms, 0)
+    assert r.n_placed == min(places, n_pods + min(n_vms, 3 * s.valid_nodes().count())) > 50
+
+
+def test_mixed_cells_split_nodes_and_tasks_alike(spark):
+    from conftest import SF
+
+    from tablesolve.scenario import State
+    from tablesolve.workloads import texts
+
+    s = State(spark, SF, 3)
+    tasks = s.pending().select("task_id").selectExpr("task_id", "'pod' as kind").unionAll(s.running().selectExpr("task_id", "'vm' as kind"))
+    dealt, nodes = texts._mixed_cells(s, tasks)
+    assert dealt.count() == tasks.count() == dealt.select("task_id").distinct().count()
+    places = {r.cell_id: (r.n, r.p) for r in nodes.groupBy("cell_id").agg(F.count(F.lit(1)).alias("n"), F.sum("task_cap").alias("p")).collect()}
+    assert len(places) == 9 and max(n for n, _ in places.values()) <= texts.MIXED_NODES
+    assert sum(n for n, _ in places.values()) == s.valid_nodes().count()
+    total = sum(p for _, p in places.values())
+    for kind in ("pod", "vm"):
+        own = {r.cell_id: r["count"] for r in dealt.filter(F.col("kind") == kind).groupBy("cell_id").count().collect()}
+        for c, (_, p) in places.items():
+            assert abs(own[c] - sum(own.values()) * p / total) <= 1
+
+
+@pytest.mark.parametrize("name", ["bounded", "different", "together", "both"])
+def test_what_does_not_fit_is_left_out(spark, name):
+    """More tasks than find room: the rules hold for those that are placed, and none of the others could be added."""
+    rules = {**{k: CASES[k][0] for k in ("bounded", "different", "together")}, "both": CAPACITY + CASES["different"][0]}[name]
+    m = model.compile_text(spark, HEAD + rules)
+    rows = [(10 * g + k, 1 + k, g) for g in range(2) for k in range(5)]
+    tasks = spark.createDataFrame([(*t, None) for t in rows], "task_id long, cpu long, grp long, node_id long")
+    m = m.bind({"tasks": tasks, "nodes": spark.createDataFrame(NODES, "node_id long, cap long, zone long")})
+    done = m.solve(fails=50, partial=True)
+    filled = done.tables["tasks"]
+    assert {r.n_violations for r in m.audit(filled.filter("node_id is not null")).collect()} == {0}
+    at = {r.task_id: r.node_id for r in filled.collect()}
+    assert len(at) == 10
+
+    def good(plan):
+        placed = [(t, c, g, plan[t]) for t, c, g in rows if plan[t] is not None]
+        room = "bounded" not in name and name != "both" or all(sum(c for _, c, _, n in placed if n == k) <= cap for k, cap, _ in NODES)
+        apart = name not in ("different", "both") or len({(g, n) for _, _, g, n in placed}) == len(placed)
+        one = name != "together" or all(len({zone(n) for _, _, g, n in placed if g == x}) <= 1 for x in (0, 1))
+        return room and apart and one
+
+    assert good(at)
+    assert not any(good({**at, t: n}) for t in at if at[t] is None for n in range(3))
+    status = {r.status for r in done.status.collect()}
+    n = sum(x is not None for x in at.values())
+    # sizes 1, 1, 2, 2, 3 and 3 are all that 15 hold; three nodes hold three of a group
+    assert name == "both" or (n, status) == ({"bounded": 6, "different": 6, "together": 10}[name], {"OPTIMAL" if name != "different" else "FEASIBLE"})
+
+
+def test_left_out_tasks_need_shares_above_zero():
+    import numpy as np
+
+    cell = model.Cell(np.arange(2), np.arange(1))
+    rows = {"task": np.arange(2), "node": np.zeros(2, np.int64), "grp": np.zeros(2, np.int64), "val": np.array([3, -1]), "cap": np.full(2, 2)}
+    cell.add("pair", 0, rows)
+    cell.add("bounded", 1, rows)
+    cell.end()
+    with pytest.raises(spec.SpecError):
+        cell.fill()
