@@ -64,6 +64,22 @@ def test_unique_ids_of_an_or_join_are_not_deduplicated(spark):
     assert out.count() == sum(p % 7 == q % 7 or p == q for p in range(50) for q in range(40))
 
 
+def test_keys_of_an_or_join_are_met_as_arrays(spark, monkeypatch):
+    """Many ids of a key are several arrays that together hold each id once, and rows without a key or an id are kept apart."""
+    monkeypatch.setattr(operators, "PACK", 8)
+    left = spark.range(30).selectExpr("id as a", "if(id % 10 = 0, null, id % 3) as x", "id * 2 as y")
+    right = spark.range(100).selectExpr("if(id = 50, null, id) as b", "if(id % 11 = 0, null, id % 3) as z")
+    packs = operators.packed(right, "z", "b").collect()
+    assert sorted(v for p in packs for v in p.values_) == sorted(i for i in range(100) if i % 11 and i != 50)
+    assert all(v % 3 == p.key_ for p in packs for v in p.values_) and len(packs) >= 12
+    out = operators.split_or_join(left, right, [("x", "z"), ("y", "b")], ["a", "b"])
+    assert out.columns == ["a", "x", "y", "b", "z"] and "Generate explode" in plans.physical(out)
+    l, r = left.collect(), right.collect()
+    want = [(p.a, p.x, p.y, q.b, q.z) for p in l for q in r if (p.x is not None and p.x == q.z) or p.y == q.b]
+    assert sorted(map(tuple, out.collect()), key=repr) == sorted(want, key=repr)
+    assert any(w[3] is None for w in want)
+
+
 @pytest.mark.parametrize("name", ["initial_batches", "cells_two_level"])
 def test_more_nodes_make_more_cells(spark, duck, name, monkeypatch):
     from tablesolve.workloads import decisions
